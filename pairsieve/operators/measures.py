@@ -152,7 +152,9 @@ def copy_share(selection: DataFrame) -> DataFrame:
 
 
 def lexicon_accuracy(table: DataFrame, truth: DataFrame) -> DataFrame:
-    """One row: words and the share of those whose best translation is the planted one (truth: f, e)."""
-    best = table.where("f != ''").groupBy("f").agg(F.max_by("e", F.struct("t", "e")).alias("best"))
+    """One row: words and the share of those whose best translation is the planted one (truth: f, e).
+
+    Probabilities equal to nine places are ties, which go to the last word in byte order."""
+    best = table.where("f != ''").groupBy("f").agg(F.max_by("e", F.struct(F.round("t", 9), "e")).alias("best"))
     met = best.join(truth, "f")
     return met.agg(F.count(F.lit(1)).alias("words"), F.avg((F.col("best") == F.col("e")).cast("double")).alias("accuracy"))
