@@ -31,11 +31,11 @@ _WORD = (
 
 #: Largest size of the word table that is sent to the executors. Words beyond it (the rarest) are
 #: encoded in the task that meets them, so results never depend on this bound.
-TABLE_BYTES = 48 << 20
+TABLE_BYTES = 10 << 20
 #: Words that a worker without a table remembers (about 100 bytes each).
-MEMO_WORDS = 1_000_000
+MEMO_WORDS = 400_000
 #: Words handled together inside a worker.
-SLICE_WORDS = 400_000
+SLICE_WORDS = 200_000
 
 
 def tokenizer_json(path: str) -> str:
@@ -82,6 +82,8 @@ class WordCoder:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_str(spec_json)
+        self.model, self.letters = self.library.model, byte_letters()
+        self.special = {x: self.library.token_to_id(x) for x in special_strings(spec_json)}
         self.remember = False
         self.place: dict[str, int] = {}
         self.ids, self.starts, self.sizes = np.zeros(0, np.uint32), np.zeros(0, np.int64), np.zeros(0, np.int64)
@@ -93,6 +95,12 @@ class WordCoder:
             self.starts, self.sizes = offsets[:-1], np.diff(offsets)
             self.place = dict(zip(known["word"].to_pylist(), range(known.num_rows)))
 
+    def encode_word(self, word: str) -> list[int]:
+        """Ids of one pre-token: the library's merge model on the letters of its bytes."""
+        if word in self.special:
+            return [self.special[word]]
+        return [t.id for t in self.model.tokenize(word.encode().decode("latin-1").translate(self.letters))]
+
     def encode_words(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids of the words one after another, and how many each word has."""
         if not len(words):
@@ -105,7 +113,7 @@ class WordCoder:
         starts[found], sizes[found] = self.starts[at[found]], self.sizes[at[found]]
         rest = np.flatnonzero(~found)
         if len(rest):
-            fresh = [e.ids for e in self.library.encode_batch([distinct[i] for i in rest], add_special_tokens=False)]
+            fresh = [self.encode_word(distinct[i]) for i in rest]
             sizes[rest] = [len(x) for x in fresh]
             starts[rest] = len(pool) + np.concatenate([[0], np.cumsum(sizes[rest])[:-1]])
             pool = np.concatenate([pool, np.array([i for x in fresh for i in x], np.uint32)])
@@ -119,11 +127,8 @@ class WordCoder:
         return pool[take], each
 
     def keep(self, words: list[str], pool: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> None:
-        """Add words to the worker's own table, which starts anew when it holds MEMO_WORDS."""
+        """Add words to the worker's own table, until it holds MEMO_WORDS."""
         if len(self.place) + len(words) > MEMO_WORDS:
-            self.place, pool = {}, np.zeros(0, np.uint32)
-            self.starts = self.sizes = np.zeros(0, np.int64)
-            self.ids = pool
             return
         self.place.update(zip(words, range(len(self.starts), len(self.starts) + len(words))))
         self.ids = pool
