@@ -116,7 +116,7 @@ def train(docs: DataFrame, labels: DataFrame, text: str = "text", held_out_share
             ids = batch.column("id").to_pylist()
             rows += zip(ids, batch.column("label").to_pylist(), (values[x:y] for x, y in zip(bounds[:-1], bounds[1:])))
         rows.sort(key=lambda r: (r[0] * 2654435761 % (1 << 32), r[0], len(r[2])))
-        model, bias = Ftrl(L1_UNIT * math.sqrt(len(rows))), np.array([1 << BITS])
+        model, bias = Ftrl(L1_UNIT * math.sqrt(len(rows))), np.array([1 << BITS], np.int32)
         docs_with = np.zeros(1 << BITS, np.int32)
         for _, _, at in rows:
             docs_with[at] += 1
