@@ -28,6 +28,8 @@ def assembled(sql: str, needs: str) -> str:
 
     for n in needs.split():
         add(n)
+    if not order:
+        return sql
     return "WITH RECURSIVE " + ",\n".join(f"{n} AS ({VIEWS[n][1]})" for n in order) + "\n" + sql
 
 
@@ -216,6 +218,16 @@ for _name in ("zipped", "turns"):
 
 greedy("parts", "", "SELECT p_partkey AS v, 0 AS side, lower(p_name) AS text FROM part")
 
+greedy("turns_loo", "turns", both_sides("turns"))
+view("page_pieces", "", f"""
+SELECT page_id, unnest(l) AS piece, generate_subscripts(l, 1) AS sn FROM (
+  SELECT page_id, string_split(regexp_replace(t, '([.!?])[ \\t]+', '\\1' || chr(10), 'g'), chr(10)) AS l FROM (
+    SELECT page_id, @UNESCAPED@ AS t FROM pages))""")
+view("page_sentences", "page_pieces", f"""
+SELECT page_id * 100000 + sn AS v, text FROM (SELECT page_id, sn, {parted("replace(piece, '#', '_')")} AS text FROM page_pieces)
+WHERE {count('text')} BETWEEN 3 AND 50""")
+greedy("pages_loo", "page_sentences", "SELECT v, 0 AS side, text FROM page_sentences")
+
 # Lexicon: five iterations over co-occurrence rows with multiplicities.
 
 
@@ -351,6 +363,10 @@ def _unescaped(text: str) -> str:
     return text
 
 
+_PLAIN = "regexp_replace(regexp_replace(coalesce(html, ''), '(?s)<(script|style)[^>]*>.*?</(script|style)>', ' ', 'g'), '<[^>]*>', chr(10), 'g')"
+VIEWS["page_pieces"] = ([], VIEWS["page_pieces"][1].replace("@UNESCAPED@", _unescaped(_PLAIN)))
+
+
 def oracle_sql() -> dict[str, str]:
     out = {
         "prep_normalize": "SELECT doc_id, md5(replace(translate(text, chr(173) || chr(8203), ''), '#', '_')) AS text_md5 FROM documents",
@@ -405,6 +421,14 @@ WHERE len(list_filter(range(1, len(t) - 1), lambda i: t[i] = t[i + 1] AND t[i] =
     add("dedup_part_names", "parts_lost", """SELECT kind, count(*) AS parts, sum((p_partkey IN (SELECT v FROM parts_lost))::BIGINT)::BIGINT AS redundant
 FROM (SELECT p_partkey, substr(p_type, 1, 8) AS kind FROM part) GROUP BY ROLLUP (kind)""")
 
+    add("dedup_turns", "turns turns_loo_lost", "SELECT pair_id, pair_id IN (SELECT v // 2 FROM turns_loo_lost) AS redundant FROM turns")
+    add("dedup_pages", "page_sentences pages_loo_lost", "SELECT v, v IN (SELECT v FROM pages_loo_lost) AS redundant FROM page_sentences")
+    words = parted("name")
+    add("star_names", "", f"""SELECT kind, r_name, n_name, count(*) AS names, sum({count(words)})::BIGINT AS tokens, sum({letters(words, chr(92) + 'p{L}')})::BIGINT AS words
+FROM (SELECT 'customer' AS kind, c_nationkey AS k, c_name AS name FROM customer UNION ALL SELECT 'supplier', s_nationkey, s_name FROM supplier)
+JOIN nation ON k = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (kind, r_name, n_name)""")
+    add("corpus_cube", "sentences", """SELECT lang, size, count(*) AS sentences, sum(n)::BIGINT AS tokens, max(n)::BIGINT AS longest FROM (
+  SELECT *, CASE WHEN n < 3 THEN 'short' WHEN n <= 50 THEN 'fit' ELSE 'long' END AS size FROM sentences) GROUP BY CUBE (lang, size)""")
     add("lm_ngram_counts", "grams5", "SELECT k::INTEGER AS k, count(*) AS types, sum(c)::BIGINT AS tokens FROM grams5 GROUP BY k")
     add("lm_discounts", "ones", "SELECT k::INTEGER AS k, n1, n2, n3, n4 FROM ones")
     add("lm_score_pairs", "lp_all_t", "SELECT pair_id, round(sum(lp), 6) AS lp, count(*) AS n_scored FROM lp_all_t GROUP BY pair_id")
@@ -425,6 +449,12 @@ FROM (SELECT p_partkey, substr(p_type, 1, 8) AS kind FROM part) GROUP BY ROLLUP
     random = f"SELECT pair_id, {count('tgt')} AS n_tgt, {hex_mod(chr(39) + '1:' + chr(39) + ' || pair_id', 1, 12)} AS score FROM planted"
     add("select_random", "planted", subsample(f"({random})", budget("planted", "0.02")))
 
+    drawn = f"(SELECT pair_id, n_tgt, {hex_mod(chr(39) + '1:' + chr(39) + ' || pair_id', 1, 12)} AS score FROM lex_scored)"
+    large = budget("noisy", "0.2")
+    add("select_agreement", "lex_scored noisy", f""", o AS ({subsample('lex_scored', large)}), t AS ({subsample(drawn, large)})
+SELECT 'both' AS selected, count(*) AS pairs FROM o WHERE pair_id IN (SELECT pair_id FROM t) UNION ALL
+SELECT 'ranked_alone', count(*) FROM o WHERE pair_id NOT IN (SELECT pair_id FROM t) UNION ALL
+SELECT 'random_alone', count(*) FROM t WHERE pair_id NOT IN (SELECT pair_id FROM o)""")
     ps = ", ".join(f"max(hit / total) FILTER (k = {k}) AS p{k}" for k in (1, 2, 3, 4))
     add("measure_bleu", "bleu_k hyps", f""", o AS (SELECT {ps} FROM bleu_k),
 z AS (SELECT CASE WHEN sum({count('hyp')}) > sum({count('ref')}) THEN 1.0 ELSE exp(1 - sum({count('ref')}) / sum({count('hyp')})) END AS bp FROM hyps)

@@ -211,6 +211,41 @@ def dedup_part_names(spark, d):
     return met.rollup("kind").agg(F.count(F.lit(1)).alias("parts"), F.sum(F.col("__lost").isNotNull().cast("long")).alias("redundant"))
 
 
+def dedup_turns(spark, d):
+    return dedup.near_dedup(views.bitext_turns(spark, d)).select("pair_id", "redundant")
+
+
+def dedup_pages(spark, d):
+    """Near-duplicates among the sentences of all pages."""
+    s = views.page_sentences(spark, d).where("n BETWEEN 3 AND 50")
+    rows = s.select((F.col("doc_id") * 100000 + F.col("sn")).alias("v"), F.lit(0).alias("side"), "text")
+    lost = dedup.greedy_losers(dedup.signatures(rows))
+    met = rows.join(lost.withColumn("__lost", F.lit(True)), "v", "left")
+    return met.select("v", F.col("__lost").isNotNull().alias("redundant"))
+
+
+def star_names(spark, d):
+    """Token statistics of customer and supplier names, rolled up by region and nation."""
+    nations = table(spark, d, "nation").join(F.broadcast(table(spark, d, "region")), F.col("n_regionkey") == F.col("r_regionkey"))
+    kinds = []
+    for kind, name in (("customer", "c"), ("supplier", "s")):
+        kinds.append(table(spark, d, kind).select(F.lit(kind).alias("kind"), F.col(f"{name}_nationkey").alias("key"), F.col(f"{name}_name").alias("name")))
+    text = tx.token_string(F.col("name"))
+    met = kinds[0].union(kinds[1]).withColumn("text", text).join(F.broadcast(nations), F.col("key") == F.col("n_nationkey"))  # 25 nations
+    counted = met.select("kind", "r_name", "n_name", tx.n_tokens(F.col("text")).alias("n"), tx.n_with_letter(F.col("text")).alias("w"))
+    return counted.rollup("kind", "r_name", "n_name").agg(
+        F.count(F.lit(1)).alias("names"), F.sum("n").cast("long").alias("tokens"), F.sum("w").cast("long").alias("words")
+    )
+
+
+def corpus_cube(spark, d):
+    """Sentences and tokens of the documents by language and length class, with all subtotals."""
+    size = F.when(F.col("n") < 3, "short").when(F.col("n") <= 50, "fit").otherwise("long")
+    return views.sentences(spark, d).withColumn("size", size).cube("lang", "size").agg(
+        F.count(F.lit(1)).alias("sentences"), F.sum("n").cast("long").alias("tokens"), F.max("n").cast("long").alias("longest")
+    )
+
+
 # Count language model
 
 
@@ -284,6 +319,40 @@ def w10_more_sources(spark, d):
     return _r(rows, "perplexity")
 
 
+def w5_noise_ablation_neural(spark, d):
+    """The same with recurrent models."""
+    from pairsieve.operators import neural_lm
+
+    key = (F.col("doc_id") * 100000 + F.col("sn")).alias("pair_id")
+    dev = views.lm_sentences(spark, d, "dev").where("lang = 'en' AND n <= 50").select(key, "text")
+    clean = prep.drop_repetitions(views.lm_sentences(spark, d, "train").where("lang = 'en' AND n <= 50").select("text"))
+    noise = prep.drop_repetitions(views.lm_sentences(spark, d, "noise").where("lang = 'en' AND n <= 50").select("text"))
+    rows = None
+    for name, corpus in {"clean": clean, "noisy": clean.union(noise)}.items():
+        corpus = written(corpus, "lm-corpus")
+        model = neural_lm.NeuralLM(neural_lm.learn_vocab(corpus, "text", 1000), emb=16, hidden=24, layers=1)
+        trained, _ = neural_lm.fit(corpus, model, rounds=2, local_steps=30, batch=32, lr=0.01)
+        one = neural_lm.perplexity(dev, trained).select(F.lit(name).alias("corpus"), "tokens", "perplexity")
+        rows = one if rows is None else rows.union(one)
+    return rows
+
+
+def w5_noise_selection(spark, d):
+    """Language models with and without noise joined to two fixed lexicon scores: how clean is what they select?"""
+    noisy = views.noisy(spark, d)
+    clean_text = views.curated(spark, d)
+    rows = None
+    for name, corpus in {"clean": clean_text.select("src", "tgt"), "noisy": clean_text.select("src", "tgt").union(noisy.select("src", "tgt"))}.items():
+        models = [count_lm.train(corpus.select(F.col(side).alias("text")), n=3) for side in ("src", "tgt")]
+        scored = count_lm.score_pairs(systems.scored(spark, d, ("lex",)), *models)
+        ranked = written(rank.combine(scored, systems.SCORES["lm"] + systems.SCORES["lex"]), "ranked")
+        chosen = rank.subsample(ranked, rank.budget_of(noisy, systems.BUDGETS["small"]))
+        share = F.avg(F.col("cls").isin("clean", "exact_dup", "near_dup").cast("double"))
+        one = chosen.agg(F.lit(name).alias("corpus"), F.count(F.lit(1)).alias("pairs"), share.alias("clean_share"))
+        rows = one if rows is None else rows.union(one)
+    return rows
+
+
 # Lexicon
 
 
@@ -380,6 +449,29 @@ def _select(budget):
     return query
 
 
+def select_agreement(spark, d):
+    """What the lexicon ranking and a random one select in common, and each alone."""
+    pool = written(_r(_lex_judged(spark, d), "score").where("rejected_by IS NULL"), "ranked")
+    tokens = rank.budget_of(views.noisy(spark, d), systems.BUDGETS["large"])
+    one = written(rank.subsample(pool, tokens).select("pair_id"), "one")
+    two = written(rank.random_subsample(pool, tokens).select("pair_id"), "two")
+    parts = {"both": one.intersect(two), "ranked_alone": one.exceptAll(two), "random_alone": two.exceptAll(one)}
+    rows = None
+    for name, part in parts.items():
+        row = part.agg(F.lit(name).alias("selected"), F.count(F.lit(1)).alias("pairs"))
+        rows = row if rows is None else rows.union(row)
+    return rows
+
+
+def w7_by_domain(spark, d):
+    """The count system's ranking evaluated per domain: pairs by the source of the document that they come from."""
+    chosen = systems.selection(spark, d, "count", "large")
+    base = views.base_origin(spark, d)
+    return chosen.join(base, "pair_id").groupBy("source").agg(
+        F.count(F.lit(1)).alias("pairs"), F.avg(F.col("cls").isin("clean", "exact_dup", "near_dup").cast("double")).alias("clean_share")
+    )
+
+
 def select_random(spark, d):
     pairs = views.bitext_planted(spark, d)
     return rank.random_subsample(pairs, rank.budget_of(pairs, 0.02)).select("pair_id")
@@ -516,7 +608,8 @@ def queries() -> dict:
         dedup_incremental, dedup_part_names, lm_ngram_counts, lm_discounts, lm_score_pairs, lm_perplexity, lm_order5_perplexity,
         lm_smoothing_variants, w5_noise_ablation, w10_more_sources, lex_train_s2t, lex_train_t2s, lex_score_pairs, lex_likelihood, lex_accuracy,
         lex_retrain, neural_lm_score, neural_tm_score, neural_lm_perplexity, rank_combine, rank_combine_normalized, rank_penalized, rank_full,
-        select_random, w6_copy_ablation, w7_submissions, w9_selected_length, w2_extrinsic, measure_bleu, measure_ter, measure_ter_no_shifts,
+        select_random, select_agreement, dedup_turns, dedup_pages, star_names, corpus_cube, w5_noise_ablation_neural, w5_noise_selection,
+        w7_by_domain, w6_copy_ablation, w7_submissions, w9_selected_length, w2_extrinsic, measure_bleu, measure_ter, measure_ter_no_shifts,
         measure_noise_pr, measure_auc, measure_selected_length,
     ]
     out = {f.__name__: f for f in found} | {k: _rule(v) for k, v in RULES.items()}
@@ -528,5 +621,5 @@ def queries() -> dict:
     out |= {"select_budget_small": _select("small"), "select_budget_large": _select("large")}
     out |= {"w2_prefix_random": _prefixes("small"), "w3_prefix_random": _prefixes("large")}
     out |= streams.queries() | {"sql_verdict": sql_verdict}
-    out |= {f"w4_{k}": _row(f"w4_{k}") for k in range(1, 15)} | {"w4_8_large": _row("w4_8", "large"), "w4_13_large": _row("w4_13", "large")}
+    out |= {f"w4_{k}": _row(f"w4_{k}") for k in range(1, 15)} | {f"w4_{k}_large": _row(f"w4_{k}", "large") for k in range(1, 15)}
     return out

@@ -75,6 +75,14 @@ def base_sentences(spark: SparkSession, sf_dir: str, lang: str) -> DataFrame:
     return once(spark, sf_dir, f"base-{lang}", build)
 
 
+def base_origin(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """pair_id, source: the domain of the document in which a German base sentence came first."""
+    base = base_sentences(spark, sf_dir, "de").select("pair_id", "text")
+    seen = sentences(spark, sf_dir).where("lang = 'de'").groupBy("text").agg(F.min("doc_id").alias("doc_id"))
+    docs = table(spark, sf_dir, "documents").select("doc_id", "source")
+    return base.join(seen, "text").join(docs, "doc_id").select("pair_id", "source")
+
+
 def vocabulary(spark: SparkSession, sf_dir: str, lang: str) -> DataFrame:
     """rank (0-based) and word of the WORDS most frequent lower-cased words of a language."""
     words = sentences(spark, sf_dir).where(F.col("lang") == lang).select(F.explode(F.split("text", " ")).alias("w"))
@@ -199,6 +207,20 @@ def heldout(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bitext_planted(spark, sf_dir).where((split_of(F.col("pair_id")) == "heldout") & (F.col("cls") == "clean")).drop("cls")
 
 
+def page_text(html: Column) -> Column:
+    """Text of a page: scripts and styles gone, a line end for every tag, entities as their symbols."""
+    plain = F.regexp_replace(html, r"(?s)<(script|style)[^>]*>.*?</(script|style)>", " ")
+    return tx.unescape_entities(F.regexp_replace(plain, "<[^>]*>", "\n"))
+
+
+def page_sentences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id (the page's id), sn, lang, text and n of the sentences of all pages."""
+    pages = table(spark, sf_dir, "pages").select(
+        F.col("page_id").alias("doc_id"), F.lit("html").alias("lang"), page_text(F.coalesce("html", F.lit(""))).alias("text")
+    )
+    return sentences_of(pages)
+
+
 def lm_sentences(spark: SparkSession, sf_dir: str, part: str = "train") -> DataFrame:
     """doc_id, sn, lang, source, text: sentences for language models.
 
@@ -215,9 +237,8 @@ def lm_sentences(spark: SparkSession, sf_dir: str, part: str = "train") -> DataF
         chosen = labelled.where(good & (F.coalesce("toxic", F.lit(0)) == 0) & ~dev)
         chosen = chosen.join(contaminated(spark, sf_dir), "doc_id", "left_anti")
     else:
-        plain = F.regexp_replace(F.regexp_replace("html", r"(?s)<(script|style)[^>]*>.*?</(script|style)>", " "), "<[^>]*>", "\n")
         pages = table(spark, sf_dir, "pages").select(
-            (-1 - F.col("page_id")).alias("doc_id"), tx.unescape_entities(plain).alias("text"),
+            (-1 - F.col("page_id")).alias("doc_id"), page_text(F.col("html")).alias("text"),
             F.regexp_extract("html", 'lang="([a-z]+)"', 1).alias("lang"), F.lit("pages").alias("source"),
         )
         chosen = labelled.where(~good & ~dev).select("doc_id", "text", "lang", "source").union(
