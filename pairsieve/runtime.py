@@ -32,9 +32,19 @@ def shared_dir(spark: SparkSession) -> str:
     return path
 
 
+_folders: dict[str, str] = {}
+
+
 def work_path(spark: SparkSession, tag: str) -> str:
-    """A fresh path in the shared folder."""
-    return f"{shared_dir(spark).rstrip('/')}/{tag}-{uuid.uuid4().hex}"
+    """A fresh path in the application's own part of the shared folder, which goes when the driver's JVM ends."""
+    app = spark.sparkContext.applicationId
+    if app not in _folders:
+        _folders[app] = f"{shared_dir(spark).rstrip('/')}/pairsieve-{app}-{uuid.uuid4().hex[:8]}"
+        path = spark._jvm.org.apache.hadoop.fs.Path(_folders[app])
+        store = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+        store.mkdirs(path)
+        store.deleteOnExit(path)
+    return f"{_folders[app]}/{tag}-{uuid.uuid4().hex}"
 
 
 def cut(df: DataFrame) -> DataFrame:
@@ -43,11 +53,18 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def written(df: DataFrame, tag: str) -> DataFrame:
-    """The frame as a Parquet table in the shared folder, read back with its own schema."""
+def written(df: DataFrame, tag: str, by: str | None = None, compact: bool = True) -> DataFrame:
+    """The frame as a Parquet table in the shared folder, read back with its own schema.
+
+    ``compact`` rebalances rows first (those of equal ``by`` stay together where they can), so that slim tables
+    become a few files of the advised size and not one small file per task. Without it rows stay where they are.
+    """
     path = work_path(df.sparkSession, tag)
+    schema = df.schema
+    if compact:
+        df = df.hint("rebalance", by) if by else df.hint("rebalance")
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(schema).parquet(path)
 
 
 def bound_arrow(spark: SparkSession) -> None:
