@@ -11,6 +11,8 @@ from __future__ import annotations
 
 import hashlib
 import json
+import sys
+import types
 from collections.abc import Iterator
 
 import numpy as np
@@ -33,9 +35,9 @@ _WORD = (
 #: encoded in the task that meets them, so results never depend on this bound.
 TABLE_BYTES = 10 << 20
 #: Words that a worker without a table remembers (about 100 bytes each).
-MEMO_WORDS = 400_000
+MEMO_WORDS = 600_000
 #: Words handled together inside a worker.
-SLICE_WORDS = 200_000
+SLICE_WORDS = 400_000
 
 
 def tokenizer_json(path: str) -> str:
@@ -99,7 +101,11 @@ class WordCoder:
         """Ids of one pre-token: the library's merge model on the letters of its bytes."""
         if word in self.special:
             return [self.special[word]]
-        return [t.id for t in self.model.tokenize(word.encode().decode("latin-1").translate(self.letters))]
+        if word.isascii() and (word.isalnum() or word[1:].isalnum() and word[0] == " "):
+            letters = word.replace(" ", self.letters[32])
+        else:
+            letters = word.encode().decode("latin-1").translate(self.letters)
+        return [t.id for t in self.model.tokenize(letters)]
 
     def encode_words(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids of the words one after another, and how many each word has."""
@@ -146,6 +152,16 @@ class WordCoder:
             row = end
 
 
+def worker_coder(spec_json: str) -> WordCoder:
+    """The remembering coder of this worker process: Spark reuses workers, so later tasks find the words of
+    earlier ones. Kept outside this module, whose functions reach workers by value."""
+    held = sys.modules.setdefault("_pairsieve_worker", types.ModuleType("_pairsieve_worker"))
+    if getattr(held, "spec", None) != spec_json:
+        held.spec, held.coder = spec_json, WordCoder(spec_json, None)
+        held.coder.remember = True
+    return held.coder
+
+
 class PieceDecoder:
     """Bytes of ids by a join with the id-to-piece table of the tokenizer."""
 

@@ -27,7 +27,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairsieve.llm.bpe import WordCoder, special_strings, split_words, tokenizer_json
+from pairsieve.llm.bpe import special_strings, split_words, tokenizer_json, worker_coder
 from pairsieve.runtime import bound_arrow, work_path, written
 
 # Fixed values of the file format.
@@ -101,9 +101,8 @@ def write_records(
     ready = ordered.select("doc_id", split_words(F.col("text"), special_strings(spec)).alias("words"))
 
     def write(batches):
-        coder = WordCoder(shared.value, None)
+        coder = worker_coder(shared.value)
         width = 2 if coder.library.get_vocab_size(with_added_tokens=True) <= 1 << 16 else 4
-        coder.remember = True
         task = TaskContext.get()
         part = task.partitionId()
         store, top = store_of(folder)
@@ -137,7 +136,7 @@ def write_records(
             out.close()
             store.move(draft, f"{top}/{file_name(part)}")
 
-    return folder, written(ready.mapInArrow(write, INDEX), "record-index")
+    return folder, written(ready.mapInArrow(write, INDEX), "record-index", by="file")
 
 
 def file_starts(index: DataFrame) -> DataFrame:
