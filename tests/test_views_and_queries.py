@@ -96,6 +96,35 @@ def test_stream_join_and_scores(spark, tmp_path):
     assert streams.lexicon_scores(pairs, table).first().lp_lex_s2t == pytest.approx(lexicon.score(pairs, table).first().lp_lex_s2t)
 
 
+def test_keyed_state_finds_first_owners(spark, tmp_path):
+    schema = "pair_id long, src string, tgt string"
+    for k, rows in enumerate(([(5, "a b c", "p q r"), (7, "a b c", "x y z")], [(3, "a b c", "m n o")])):
+        spark.createDataFrame(rows, schema).coalesce(1).write.parquet(str(tmp_path / "in" / str(k)))
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(str(tmp_path / "in"))
+    query = streams.first_owners(stream).writeStream.format("memory").queryName("owners").outputMode("update").trigger(availableNow=True).start()
+    query.awaitTermination()
+    last = spark.sql("SELECT h1, h2, min(first) AS first FROM owners GROUP BY h1, h2")
+    assert Counter(r.first for r in last.collect()) == {6: 3, 7: 3, 11: 3, 15: 3}
+
+
+@pytest.mark.parametrize(
+    "name",
+    ["w2_prefix_random", "w4_8", "w4_11_large", "w6_copy_ablation", "w9_selected_length", "w5_noise_selection", "w7_by_domain", "w7_submissions",
+     "stream_funnel", "stream_exact_dedup", "cascade_funnel_subwords", "prep_segment", "lm_smoothing_variants", "w2_extrinsic", "dedup_by_score"],
+)
+def test_query_without_sql_has_rows(spark, small, name):
+    assert workloads.queries()[name](spark, small).count() > 0
+
+
+def test_rules_help_and_models_help_more(spark, small):
+    """The behaviour that matters: rules raise the clean share of random samples, models raise it further."""
+    prefixes = {r.rules: r.clean_share for r in workloads.queries()["w3_prefix_random"](spark, small).collect()}
+    assert prefixes["unfiltered"] < prefixes["R1-R6"]
+    random = workloads.queries()["w4_1"](spark, small).first().clean_share
+    both = workloads.queries()["w4_6"](spark, small).first().clean_share
+    assert both >= random
+
+
 def test_sql_functions(spark):
     from pairsieve.functions import sql
 
