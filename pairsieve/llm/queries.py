@@ -45,7 +45,8 @@ def op4_poisson_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quality.verdicts(table(spark, sf_dir, "documents").select("doc_id", "source", "text"))
+    rows = quality.verdicts(table(spark, sf_dir, "documents").select("doc_id", "source", "text"))
+    return rows.withColumn("host_rate", F.round("host_rate", 6))
 
 
 def op6_log_bilinear(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -101,5 +102,26 @@ SELECT doc_id, source, n_copies, unnest(range(1, n_copies + 1)) AS copy, md5(tex
 """
 
 
+OP5_SQL = r"""
+WITH t AS (SELECT doc_id, source, coalesce(text, '') AS text, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+l AS (SELECT doc_id, list_filter(string_split(text, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')) AS lines FROM t),
+g AS (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, a, b, c) AS n FROM (
+  SELECT doc_id, i, w[i] AS a, w[i + 1] AS b, w[i + 2] AS c FROM (SELECT doc_id, w, unnest(range(1, len(w) - 1)) AS i FROM t))),
+r AS (SELECT doc_id, count(DISTINCT p) AS n FROM (SELECT doc_id, unnest([i, i + 1, i + 2]) AS p FROM g WHERE n > 1) GROUP BY doc_id),
+f AS (SELECT t.doc_id, source, len(w)::BIGINT AS n_words, length(regexp_replace(text, '[\x20\x09-\x0D]+', '', 'g'))::BIGINT AS word_chars,
+  (length(text) - length(translate(text, '#*$%&|<>', '')))::BIGINT AS n_symbols, (len(lines) - len(list_distinct(lines)))::BIGINT AS n_dup_lines,
+  coalesce(r.n, 0)::BIGINT AS n_repeat_words FROM t JOIN l USING (doc_id) LEFT JOIN r USING (doc_id)),
+b AS (SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed FROM f),
+h AS (SELECT source, count(*)::DOUBLE AS n, sum(base_failed::INTEGER)::DOUBLE AS failed FROM b GROUP BY source),
+m AS (SELECT sum(failed) / sum(n) AS mean, sum(n * (failed / n) * (failed / n)) / sum(n) AS square, sum(n) AS rows, count(*) AS hosts, sum(n * n) AS nn FROM h),
+v AS (SELECT mean, mean * (1 - mean) AS noise, (greatest(square - mean * mean, 0) - mean * (1 - mean) * hosts / rows)
+  / greatest(1 - nn / (rows * rows), 1e-9) AS between_hosts FROM m),
+p AS (SELECT mean, CASE WHEN between_hosts > 0 THEN least(greatest(noise / between_hosts - 1, 1), 1e6) ELSE 1e6 END AS strength FROM v),
+s AS (SELECT source, (failed + mean * strength) / (n + strength) AS rate FROM h, p)
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, round(rate, 6) AS host_rate,
+  NOT base_failed AND rate <= 0.5 AS kept FROM b JOIN s ON s.source IS NOT DISTINCT FROM b.source
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op3_grace_dedup": OP3_SQL, "op4_poisson_mixing": OP4_SQL}
+    return {"op3_grace_dedup": OP3_SQL, "op4_poisson_mixing": OP4_SQL, "op5_host_rules": OP5_SQL}
