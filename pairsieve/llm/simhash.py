@@ -1,15 +1,21 @@
 """SimHash near-duplicate detection with bit-sliced comparison.
 
-A fingerprint holds, for each of 64 bits, the majority of the bits of the hashes of all word shingles.
+A fingerprint holds, for each of its bits, the majority of the bits of the hashes of all word shingles.
 Two fingerprints are linked at ``radius`` or fewer differing bits.
 
-Candidates are exact: the bits are cut into bands, and since at most ``radius`` bands can differ, two
-linked fingerprints agree on all bands but ``radius`` of them for some choice; one table per choice
-groups the distinct fingerprints by the bands that must agree. With six bands a group differs in 22
-bits at most, so its size has a proven bound. Within a group, bits are stored as planes (one word of
-a plane holds one bit of 64 fingerprints), distances of whole blocks are added up in carry-save
-counters, and a block is left as soon as every lane is beyond the radius. A group gives a spanning
-forest of its links, never all pairs; components are the same.
+``near_copies`` uses 64 bits and finds every link. The bits are cut into bands, and since at most
+``radius`` bands can differ, two linked fingerprints agree on all bands but ``radius`` of them for some
+choice; one table per choice groups the distinct fingerprints by the bands that must agree. With six bands a
+group differs in 22 bits at most, so its size has a proven bound.
+
+``similar_texts`` is for links by similarity (five-word shingles, 0.8 or more): fingerprints of 256 bits,
+whose distance tells similarities of 0.8 from unrelated texts, and one table per band of 12 bits. Two texts
+of similarity 0.85 share a band with a probability of 98 %, of 0.9 with 99.9 %.
+
+Within a group, bits are stored as planes (one word of a plane holds one bit of 64 fingerprints),
+distances of whole blocks are added up in carry-save counters, and a block is left as soon as every lane
+is beyond the radius. A group gives a spanning forest of its links, never all pairs, and fingerprints
+that are in one tree already are not compared again; components are the same.
 
 Null texts are empty (fingerprint zero, linked like any other). Repeated rows share a component. A null
 doc_id never names a component unless all ids of it are null. Extra columns are ignored by
@@ -32,9 +38,18 @@ from pairsieve.runtime import bound_arrow, written
 #: Groups over this size are cut again by the bits on which they may still differ.
 SPLIT_OVER = 4096
 #: Groups up to this size are compared pair by pair, many groups at a time.
-SMALL = 24
+SMALL = 100
 #: Pairs of small groups compared together.
 LANES = 1 << 16
+#: Fingerprints of a group that are compared with all others before trees are counted.
+LEADERS = 64
+
+# Two odd 64-bit constants that mix a hash.
+MIX = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
+
+#: Words, bits of a band and radius for links by similarity. At 0.8 the expected distance is 39 of 256 bits with a
+#: deviation of 6; unrelated texts differ in 128 with a deviation of 8.
+WIDE, BAND_BITS, WIDE_RADIUS = 4, 12, 44
 
 
 def shingle_hashes(words, n: int):
@@ -48,34 +63,48 @@ def shingle_hashes(words, n: int):
     return F.when(F.size(words) >= n, many).when(F.size(words) > 0, one).otherwise(none)
 
 
-def fingerprints(docs: DataFrame, text: str = "text", shingle: int = 3) -> DataFrame:
-    """doc_id, code (xxhash64 of the lower-cased text) and fp (the fingerprint as a signed long)."""
+def fingerprints(docs: DataFrame, text: str = "text", shingle: int = 3, words: int = 1, once: bool = False) -> DataFrame:
+    """doc_id, code (xxhash64 of the lower-cased text) and fp0, fp1, ...: ``words`` signed longs of the fingerprint.
+
+    The first word is of the hashes themselves, each further one of the hashes mixed with a constant of its own.
+    ``once`` counts each distinct shingle once.
+    """
     bound_arrow(docs.sparkSession)
     lowered = lower_ascii(F.col(text))
-    words = docs.select("doc_id", F.xxhash64(lowered).alias("code"), words_of(lowered).alias("words"))
-    hashed = words.select("doc_id", "code", shingle_hashes(F.col("words"), shingle).alias("h"))
+    split = docs.select("doc_id", F.xxhash64(lowered).alias("code"), words_of(lowered).alias("words"))
+    hashes = shingle_hashes(F.col("words"), shingle)
+    hashed = split.select("doc_id", "code", (F.array_distinct(hashes) if once else hashes).alias("h"))
+
+    def mixed(values, k):
+        if not k:
+            return values
+        with np.errstate(over="ignore"):
+            x = (values.view(np.uint64) ^ np.uint64(MIX[0] >> k)) * np.uint64(MIX[k % 2] | 1)
+            x = (x ^ (x >> np.uint64(29))) * np.uint64(MIX[1])
+            return (x ^ (x >> np.uint64(32))).view(np.int64)
 
     def majority(batches):
         for batch in batches:
             lists = batch.column("h")
             bounds = lists.offsets.to_numpy().astype(np.int64)
             values = lists.values.to_numpy(zero_copy_only=False)
-            prints = np.zeros(len(lists), np.int64)
+            prints = np.zeros((words, len(lists)), np.int64)
             for row, (x, y) in enumerate(zip(bounds[:-1], bounds[1:])):
-                if y > x:
+                for k in range(words if y > x else 0):
                     set_bits = np.zeros(64, np.int64)
                     for at in range(x, y, 1 << 16):
-                        part = values[at : min(y, at + (1 << 16))].astype("<i8")
+                        part = mixed(values[at : min(y, at + (1 << 16))].astype("<i8"), k)
                         set_bits += np.unpackbits(part.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(
                             axis=0, dtype=np.int64
                         )
-                    prints[row] = np.packbits(2 * set_bits > y - x, bitorder="little").view("<i8")[0]
+                    prints[k, row] = np.packbits(2 * set_bits > y - x, bitorder="little").view("<i8")[0]
             yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), batch.column("code"), pa.array(prints)], ["doc_id", "code", "fp"]
+                [batch.column("doc_id"), batch.column("code"), *map(pa.array, prints)],
+                ["doc_id", "code", *[f"fp{k}" for k in range(words)]],
             )
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return hashed.mapInArrow(majority, f"doc_id {kind}, code long, fp long")
+    return hashed.mapInArrow(majority, f"doc_id {kind}, code long" + "".join(f", fp{k} long" for k in range(words)))
 
 
 def band_masks(radius: int, bands: int = 6) -> list[int]:
@@ -89,12 +118,20 @@ def band_masks(radius: int, bands: int = 6) -> list[int]:
     return masks
 
 
+def band_tables(words: int = WIDE, bits: int = BAND_BITS) -> list[tuple[int, int]]:
+    """(word, signed mask) of disjoint bands within the words of a wide fingerprint."""
+    return [(w, ((1 << bits) - 1) << at if at + bits < 64 else (((1 << bits) - 1) << at) - (1 << 64))
+            for w in range(words) for at in range(0, 64 - bits + 1, bits)]
+
+
 def planes(values: np.ndarray) -> np.ndarray:
-    """[64, words] bit planes of uint64 values: bit k of value j is bit j of plane k."""
+    """[64 * words, lanes / 64] bit planes of uint64 values [lanes, words]: bit j of plane 64 w + k is bit k of word w of value j."""
+    values = values.reshape(len(values), -1)
     pad = -len(values) % 64
     if pad:
-        values = np.concatenate([values, np.zeros(pad, np.uint64)])
-    bits = np.unpackbits(values.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+        values = np.concatenate([values, np.zeros((pad, values.shape[1]), np.uint64)])
+    flat = np.ascontiguousarray(values.astype("<u8")).view(np.uint8).reshape(len(values), -1)
+    bits = np.unpackbits(flat, axis=1, bitorder="little")
     return np.ascontiguousarray(np.packbits(bits.T, axis=1, bitorder="little")).view("<u8")
 
 
@@ -160,9 +197,9 @@ class Forest:
 
 
 def links_of_large(values: np.ndarray, bits: list[int], radius: int) -> list[tuple[int, int]]:
-    """Forest links (positions) of a group that agrees outside ``bits``."""
+    """Forest links (positions) of a group that agrees outside ``bits``. ``values``: uint64 [n] or [n, words]."""
     n, found = len(values), []
-    if n > SPLIT_OVER and len(bits) > 3 * (radius + 1):
+    if n > SPLIT_OVER and len(bits) > 3 * (radius + 1) and values.ndim == 1:
         for k in range(radius + 1):
             band = bits[k :: radius + 1]
             rest = [b for b in bits if b not in set(band)]
@@ -176,23 +213,33 @@ def links_of_large(values: np.ndarray, bits: list[int], radius: int) -> list[tup
         return found
     sliced = planes(values)[bits]
     width = sliced.shape[1]
+    table = values.reshape(n, -1)
     forest = Forest(n)
     at_once = max(1, (1 << 15) // width)
-    for first in range(0, n, at_once):
-        asked = values[first : first + at_once]
-        flips = [-((asked >> np.uint64(b)) & np.uint64(1)).astype(np.int64) for b in bits]
-        lanes = near_lanes(
-            (sliced[k][None, :] ^ flips[k].astype(np.uint64)[:, None] for k in range(len(bits))), (len(asked), width), radius
-        )
-        if lanes is None:
-            continue
-        hits = np.unpackbits(lanes.astype("<u8").view(np.uint8).reshape(len(asked), -1), axis=1, bitorder="little")[:, :n]
-        for row in range(len(asked)):
-            i = first + row
-            others = np.flatnonzero(hits[row])
-            others = others[others > i]
-            if len(others):
-                found += [(i, j) for j in forest.link(i, others)]
+
+    def ask(queries):
+        """Compare the fingerprints at these positions with the whole group."""
+        for k in range(0, len(queries), at_once):
+            part = queries[k : k + at_once]
+            flips = (-((table[part, b // 64] >> np.uint64(b % 64)) & np.uint64(1)).astype(np.int64) for b in bits)
+            differences = (sliced[j][None, :] ^ f.astype(np.uint64)[:, None] for j, f in enumerate(flips))
+            lanes = near_lanes(differences, (len(part), width), radius)
+            if lanes is None:
+                continue
+            hits = np.unpackbits(lanes.astype("<u8").view(np.uint8).reshape(len(part), -1), axis=1, bitorder="little")[:, :n]
+            for row, i in enumerate(part):
+                others = np.flatnonzero(hits[row])
+                others = others[others != i]
+                if len(others):
+                    found.extend((i, j) for j in forest.link(i, others))
+
+    # A few leaders first: they gather most of a group of copies into one tree, within which no more pairs matter.
+    ask(np.arange(min(n, LEADERS)))
+    if n > LEADERS:
+        roots = forest.roots(np.arange(n))
+        largest = np.bincount(roots).argmax()
+        rest = np.flatnonzero(roots != largest)
+        ask(rest[rest >= LEADERS])
     return found
 
 
@@ -204,53 +251,61 @@ def links_of_pairs(left: np.ndarray, right: np.ndarray, radius: int) -> np.ndarr
     return np.unpackbits(lanes.astype("<u8").view(np.uint8), bitorder="little")[: len(left)].astype(bool)
 
 
-def candidate_links(prints: DataFrame, masks: list[int], radius: int) -> DataFrame:
-    """Links (a, b) between distinct fingerprints ``fp``; per group of a table, a spanning forest."""
+def candidate_links(prints: DataFrame, tables: list[tuple[int, int]], radius: int, words: int = 1) -> DataFrame:
+    """Links (a, b) between the nodes of ``prints`` (node, fp0, ..., one row per fingerprint or text).
+
+    ``tables``: (word, mask of the bits that must agree). A group of a table gives a spanning forest.
+    """
     bound_arrow(prints.sparkSession)
-    tables = F.array(*[F.struct(F.lit(k).alias("t"), F.lit(m).cast("long").alias("m")) for k, m in enumerate(masks)])
+    names = [f"fp{k}" for k in range(words)]
+    keys = [F.struct(F.lit(t).alias("t"), F.col(f"fp{w}").bitwiseAND(F.lit(m).cast("long")).alias("key")) for t, (w, m) in enumerate(tables)]
     keyed = (
-        prints.select("fp", F.explode(tables).alias("x"))
-        .select(F.col("x.t").alias("t"), F.col("fp").bitwiseAND(F.col("x.m")).alias("key"), "fp")
+        prints.select("node", *names, F.explode(F.array(*keys)).alias("x"))
+        .select(F.col("x.t").alias("t"), F.col("x.key").alias("key"), "node", *names)
         .repartition("t", "key")
         .sortWithinPartitions("t", "key")
     )
-    free = [[b for b in range(64) if not (m >> b) & 1] for m in masks]
+    free = [[b for b in range(64 * words) if b // 64 != w or not (m >> (b % 64)) & 1] for w, m in tables]
 
     def small_links(groups):
         """Links of small groups: all their pairs together."""
-        left, right = [], []
-        for g in groups:
-            i, j = np.triu_indices(len(g), 1)
-            left.append(g[i])
-            right.append(g[j])
+        nodes, left, right, base = [], [], [], 0
+        for node, _ in groups:
+            i, j = np.triu_indices(len(node), 1)
+            left.append(i + base)
+            right.append(j + base)
+            nodes.append(node)
+            base += len(node)
+        nodes, values = np.concatenate(nodes), np.concatenate([v for _, v in groups])
         left, right = np.concatenate(left), np.concatenate(right)
-        near = links_of_pairs(left, right, radius)
-        return left[near], right[near]
+        near = links_of_pairs(values[left], values[right], radius)
+        return nodes[left[near]], nodes[right[near]]
 
     def compare(batches):
         held, held_key, waiting, lanes = [], None, [], 0
 
         def close(group_key, parts):
             nonlocal waiting, lanes
-            values = np.concatenate(parts) if len(parts) > 1 else parts[0]
-            if len(values) > SMALL:
-                pairs = links_of_large(values, free[group_key[0]], radius)
+            node = np.concatenate([p[0] for p in parts])
+            values = np.concatenate([p[1] for p in parts])
+            if len(node) > SMALL:
+                pairs = links_of_large(values[:, 0] if words == 1 else values, free[group_key[0]], radius)
                 if pairs:
                     i, j = np.array(pairs).T
-                    return values[i], values[j]
-            elif len(values) > 1:
-                waiting.append(values)
-                lanes += len(values) * (len(values) - 1) // 2
+                    return node[i], node[j]
+            elif len(node) > 1:
+                waiting.append((node, values))
+                lanes += len(node) * (len(node) - 1) // 2
             return None
 
         def out(a, b):
-            return pa.RecordBatch.from_arrays([pa.array(a.view(np.int64)), pa.array(b.view(np.int64))], ["a", "b"])
+            return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
 
         for batch in batches:
-            t, key, fp = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("t", "key", "fp"))
+            t, key, node = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("t", "key", "node"))
             if not len(t):
                 continue
-            fp = fp.view(np.uint64) if fp.flags.writeable else fp.copy().view(np.uint64)
+            fp = np.stack([batch.column(c).to_numpy(zero_copy_only=False) for c in names], axis=1).view(np.uint64)
             starts = np.flatnonzero(np.concatenate([[True], (np.diff(t) != 0) | (np.diff(key) != 0)]))
             for x, y in zip(starts, [*starts[1:], len(t)]):
                 now = (int(t[x]), int(key[x]))
@@ -258,7 +313,7 @@ def candidate_links(prints: DataFrame, masks: list[int], radius: int) -> DataFra
                     if held and (done := close(held_key, held)) is not None:
                         yield out(*done)
                     held, held_key = [], now
-                held.append(fp[x:y])
+                held.append((node[x:y], fp[x:y]))
             if lanes > LANES:
                 yield out(*small_links(waiting))
                 waiting, lanes = [], 0
@@ -270,23 +325,37 @@ def candidate_links(prints: DataFrame, masks: list[int], radius: int) -> DataFra
     return keyed.mapInArrow(compare, "a long, b long")
 
 
-def near_copies(
-    docs: DataFrame, text: str = "text", shingle: int = 3, radius: int = 2, bands: int = 6, masks: list[int] | None = None
-) -> DataFrame:
+def _grouped(rows: DataFrame, node: str, tables, radius: int, words: int) -> DataFrame:
+    """``rows`` with root and component_id; one vertex per distinct ``node``."""
+    names = [f"fp{k}" for k in range(words)]
+    prints = rows.groupBy(F.col(node).alias("node")).agg(F.min("doc_id").alias("least"), *[F.first(n).alias(n) for n in names if n != node])
+    if node in names:
+        prints = prints.withColumn(node, F.col("node"))
+    roots = components(candidate_links(prints.select("node", *names), tables, radius, words))
+    rooted = prints.select("node", "least").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    named = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
+    of_node = rooted.select("node", "root").join(named, "root")
+    return rows.join(of_node, rows[node] == of_node["node"]).select("doc_id", "code", "fp0", "root", "component_id")
+
+
+def near_copies(docs: DataFrame, text: str = "text", shingle: int = 3, radius: int = 2, bands: int = 6) -> DataFrame:
     """doc_id, code, fp, root and component_id (the least doc_id that its links reach) of every row."""
     rows = written(fingerprints(docs, text, shingle), "fingerprints")
-    prints = rows.groupBy("fp").agg(F.min("doc_id").alias("least"))
-    roots = components(candidate_links(prints.select("fp"), masks or band_masks(radius, bands), radius))
-    rooted = prints.join(roots.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
-    named = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
-    of_print = rooted.select("fp", "root").join(named, "root")
-    return rows.join(of_print, "fp").select("doc_id", "code", "fp", "root", "component_id")
+    tables = [(0, m) for m in band_masks(radius, bands)]
+    return _grouped(rows, "fp0", tables, radius, 1).withColumnRenamed("fp0", "fp")
+
+
+def similar_texts(docs: DataFrame, text: str = "text", shingle: int = 5, radius: int = WIDE_RADIUS, bits: int = BAND_BITS) -> DataFrame:
+    """The same columns for links by similarity; vertices are distinct texts. ``bits`` should grow with the logarithm
+    of the number of texts, so that unrelated texts share few bands."""
+    rows = written(fingerprints(docs, text, shingle, WIDE, once=True), "wide-fingerprints")
+    return _grouped(rows, "code", band_tables(WIDE, bits), radius, WIDE).withColumnRenamed("fp0", "fp")
 
 
-def drop_near_copies(docs: DataFrame, text: str = "text", **how) -> DataFrame:
+def drop_near_copies(docs: DataFrame, text: str = "text", find=near_copies, **how) -> DataFrame:
     """The rows that stay: of each component the one with the least doc_id (null ids last), with all
-    its columns. Of repeated rows one stays."""
-    found = written(near_copies(docs, text, **how), "near-copies")
+    its columns. Of repeated rows one stays. ``find`` is near_copies or similar_texts."""
+    found = written(find(docs, text, **how), "near-copies")
     order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "code")
     best = found.groupBy("root").agg(F.min(order).alias("x"))
     stay = best.select(F.col("x.doc_id").alias("__id"), F.col("x.code").alias("__code"))

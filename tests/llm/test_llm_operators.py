@@ -408,13 +408,51 @@ def test_large_groups_lose_no_link(monkeypatch, split):
 def test_simhash_links_through_tables(spark):
     values = close_prints(9, 600)
     signed = [v - (1 << 64) if v >> 63 else v for v in values]
-    rows = spark.createDataFrame([(v,) for v in signed], "fp long")
-    roots = components.components(simhash.candidate_links(rows, simhash.band_masks(2), 2))
+    rows = spark.createDataFrame([(v, v) for v in signed], "node long, fp0 long")
+    roots = components.components(simhash.candidate_links(rows, [(0, m) for m in simhash.band_masks(2)], 2))
     root = {r.node: r.root for r in roots.collect()}
     want = brute_components(signed, values)
     assert [root.get(v, v) for v in signed] == want
 
 
+def similarity(a, b, k=5):
+    x, y = ({tuple(w[i : i + k]) for i in range(max(1, len(w) - k + 1))} for w in (BLANKS.findall(lower(t)) for t in (a, b)))
+    return len(x & y) / len(x | y)
+
+
+def test_similar_texts_are_found_and_others_left(spark):
+    random = np.random.default_rng(3)
+    words = [f"w{k}" for k in range(3000)]
+    data, group = [], {}
+    for g in range(150):
+        base = [words[i] for i in random.integers(0, 3000, 120)]
+        for c in range(3 if g % 2 else 1):
+            own = list(base)
+            for at in random.integers(0, 120, 2 if c else 0):
+                own[at] = words[random.integers(0, 3000)]
+            group[len(data)] = g
+            data.append((len(data), " ".join(own)))
+    got = {r.doc_id: r.component_id for r in simhash.similar_texts(spark.createDataFrame(data, "doc_id long, text string")).collect()}
+    least = {}
+    for k, g in group.items():
+        least.setdefault(g, k)
+    copies = [k for k in got if least[group[k]] != k and similarity(data[k][1], data[least[group[k]]][1]) >= 0.8]
+    assert sum(got[k] == least[group[k]] for k in copies) >= 0.95 * len(copies) > 50
+    assert all(group[got[k]] == group[k] for k in got)
+
+
+def test_large_group_of_wide_fingerprints():
+    random = np.random.default_rng(8)
+    base = random.integers(0, 1 << 63, (1, 4), dtype=np.uint64)
+    near = np.repeat(base, 300, 0)
+    for row in near:
+        for b in random.integers(0, 256, 20):
+            row[b // 64] ^= np.uint64(1 << int(b % 64))
+    far = random.integers(0, 1 << 63, (50, 4), dtype=np.uint64)
+    links = simhash.links_of_large(np.concatenate([near, far]), list(range(256)), 44)
+    assert {i for p in links for i in p} == set(range(300)) and len(links) == 299
+
+
 def test_components_of_a_chain(spark):
     edges = spark.createDataFrame([(k, k + 1) for k in range(200)] + [(500, 501), (7, 7)], "a long, b long")
     got = {r.node: r.root for r in components.components(edges).collect()}
@@ -427,6 +465,8 @@ def test_drop_near_copies(awkward, empty):
     groups = brute_components(list(range(len(AWKWARD))), prints)
     assert len(kept) == len(set(groups))
     assert simhash.drop_near_copies(empty).count() == 0
+    assert simhash.drop_near_copies(awkward, find=simhash.similar_texts).columns == awkward.columns
+    assert simhash.drop_near_copies(empty, find=simhash.similar_texts).count() == 0
 
 
 # 9 records and 10 BPE
