@@ -14,7 +14,7 @@ of similarity 0.85 share a band with a probability of 98 %, of 0.9 with 99.9 %.
 
 Within a group, bits are stored as planes (one word of a plane holds one bit of 64 fingerprints),
 distances of whole blocks are added up in carry-save counters, and a block is left as soon as every lane
-is beyond the radius. A group gives a spanning forest of its links, never all pairs, and fingerprints
+is beyond the radius. A group gives one edge per linked node, never all pairs, and fingerprints
 that are in one tree already are not compared again; components are the same.
 
 Null texts are empty (fingerprint zero, linked like any other). Repeated rows share a component. A null
@@ -251,10 +251,28 @@ def links_of_pairs(left: np.ndarray, right: np.ndarray, radius: int) -> np.ndarr
     return np.unpackbits(lanes.astype("<u8").view(np.uint8), bitorder="little")[: len(left)].astype(bool)
 
 
+def star_edges(nodes: np.ndarray, i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Each node of a tree with the tree's least node, from links between positions.
+
+    Tables meet the same copies again and again; a common partner makes most of their edges equal, so that few
+    are left per node once repeats are dropped.
+    """
+    least = nodes.copy()
+    while len(i):
+        low = np.minimum(least[i], least[j])
+        if (least[i] == low).all() and (least[j] == low).all():
+            break
+        np.minimum.at(least, i, low)
+        np.minimum.at(least, j, low)
+    moved = least != nodes
+    return nodes[moved], least[moved]
+
+
 def candidate_links(prints: DataFrame, tables: list[tuple[int, int]], radius: int, words: int = 1) -> DataFrame:
-    """Links (a, b) between the nodes of ``prints`` (node, fp0, ..., one row per fingerprint or text).
+    """Edges (a, b) between the nodes of ``prints`` (node, fp0, ..., one row per fingerprint or text).
 
-    ``tables``: (word, mask of the bits that must agree). A group of a table gives a spanning forest.
+    ``tables``: (word, mask of the bits that must agree). The linked nodes of a group form trees; each node comes
+    out with the least node of its tree.
     """
     bound_arrow(prints.sparkSession)
     names = [f"fp{k}" for k in range(words)]
@@ -279,7 +297,7 @@ def candidate_links(prints: DataFrame, tables: list[tuple[int, int]], radius: in
         nodes, values = np.concatenate(nodes), np.concatenate([v for _, v in groups])
         left, right = np.concatenate(left), np.concatenate(right)
         near = links_of_pairs(values[left], values[right], radius)
-        return nodes[left[near]], nodes[right[near]]
+        return star_edges(nodes, left[near], right[near])
 
     def compare(batches):
         held, held_key, waiting, lanes = [], None, [], 0
@@ -291,8 +309,7 @@ def candidate_links(prints: DataFrame, tables: list[tuple[int, int]], radius: in
             if len(node) > SMALL:
                 pairs = links_of_large(values[:, 0] if words == 1 else values, free[group_key[0]], radius)
                 if pairs:
-                    i, j = np.array(pairs).T
-                    return node[i], node[j]
+                    return star_edges(node, *np.array(pairs).T)
             elif len(node) > 1:
                 waiting.append((node, values))
                 lanes += len(node) * (len(node) - 1) // 2
