@@ -81,7 +81,7 @@ def test_late_rows_are_dropped_and_counted(spark, tmp_path):
 
 def test_stream_join_and_scores(spark, tmp_path):
     for name, rows in {"s": [(1, "a", 0), (2, "b", 0), (9, "z", 200)], "t": [(1, "A", 5), (2, "B", 59), (9, "Z", 200)]}.items():
-        df = spark.createDataFrame(rows, "line_id long, text string, m long").select("line_id", "text", F.timestamp_seconds(F.col("m") * 60).alias("ts"))
+        df = spark.createDataFrame(rows, "line_id long, text string, m long").select("line_id", "text", F.timestamp_seconds(86400 + F.col("m") * 60).alias("ts"))  # rows at the epoch are late: a watermark starts there
         df.coalesce(1).write.parquet(str(tmp_path / name))
     src, tgt = (spark.readStream.schema("line_id long, text string, ts timestamp").parquet(str(tmp_path / n)) for n in "st")
     query = streams.pair_streams(src, tgt).writeStream.format("memory").queryName("met").outputMode("append").start()
