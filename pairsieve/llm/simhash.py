@@ -8,9 +8,8 @@ Two fingerprints are linked at ``radius`` or fewer differing bits.
 choice; one table per choice groups the distinct fingerprints by the bands that must agree. With six bands a
 group differs in 22 bits at most, so its size has a proven bound.
 
-``similar_texts`` is for links by similarity (five-word shingles, 0.8 or more): fingerprints of 256 bits,
-whose distance tells similarities of 0.8 from unrelated texts, and one table per band of 12 bits. Two texts
-of similarity 0.85 share a band with a probability of 98 %, of 0.9 with 99.9 %.
+``similar_texts`` is for links by similarity (five-word shingles, 0.8 or more) and is exact: it finds all pairs
+whose sets of distinct shingles have that Jaccard index, and no others (``jaccard.py``).
 
 Within a group, bits are stored as planes (one word of a plane holds one bit of 64 fingerprints),
 distances of whole blocks are added up in carry-save counters, and a block is left as soon as every lane
@@ -31,6 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from pairsieve.llm import jaccard
 from pairsieve.llm.components import components
 from pairsieve.llm.texts import lower_ascii, words_of
 from pairsieve.runtime import bound_arrow, written
@@ -47,10 +47,6 @@ LEADERS = 64
 # Two odd 64-bit constants that mix a hash.
 MIX = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
 
-#: Words, bits of a band and radius for links by similarity. At 0.8 the expected distance is 39 of 256 bits with a
-#: deviation of 6; unrelated texts differ in 128 with a deviation of 8.
-WIDE, BAND_BITS, WIDE_RADIUS = 4, 12, 44
-
 
 def shingle_hashes(words, n: int):
     """XXH64 (seed 42) of the n-word shingles of a column of words, blank-joined, repeats included."""
@@ -63,17 +59,15 @@ def shingle_hashes(words, n: int):
     return F.when(F.size(words) >= n, many).when(F.size(words) > 0, one).otherwise(none)
 
 
-def fingerprints(docs: DataFrame, text: str = "text", shingle: int = 3, words: int = 1, once: bool = False) -> DataFrame:
+def fingerprints(docs: DataFrame, text: str = "text", shingle: int = 3, words: int = 1) -> DataFrame:
     """doc_id, code (xxhash64 of the lower-cased text) and fp0, fp1, ...: ``words`` signed longs of the fingerprint.
 
     The first word is of the hashes themselves, each further one of the hashes mixed with a constant of its own.
-    ``once`` counts each distinct shingle once.
     """
     bound_arrow(docs.sparkSession)
     lowered = lower_ascii(F.col(text))
     split = docs.select("doc_id", F.xxhash64(lowered).alias("code"), words_of(lowered).alias("words"))
-    hashes = shingle_hashes(F.col("words"), shingle)
-    hashed = split.select("doc_id", "code", (F.array_distinct(hashes) if once else hashes).alias("h"))
+    hashed = split.select("doc_id", "code", shingle_hashes(F.col("words"), shingle).alias("h"))
 
     def mixed(values, k):
         if not k:
@@ -118,12 +112,6 @@ def band_masks(radius: int, bands: int = 6) -> list[int]:
     return masks
 
 
-def band_tables(words: int = WIDE, bits: int = BAND_BITS) -> list[tuple[int, int]]:
-    """(word, signed mask) of disjoint bands within the words of a wide fingerprint."""
-    return [(w, ((1 << bits) - 1) << at if at + bits < 64 else (((1 << bits) - 1) << at) - (1 << 64))
-            for w in range(words) for at in range(0, 64 - bits + 1, bits)]
-
-
 def planes(values: np.ndarray) -> np.ndarray:
     """[64 * words, lanes / 64] bit planes of uint64 values [lanes, words]: bit j of plane 64 w + k is bit k of word w of value j."""
     values = values.reshape(len(values), -1)
@@ -362,11 +350,20 @@ def near_copies(docs: DataFrame, text: str = "text", shingle: int = 3, radius: i
     return _grouped(rows, "fp0", tables, radius, 1).withColumnRenamed("fp0", "fp")
 
 
-def similar_texts(docs: DataFrame, text: str = "text", shingle: int = 5, radius: int = WIDE_RADIUS, bits: int = BAND_BITS) -> DataFrame:
-    """The same columns for links by similarity; vertices are distinct texts. ``bits`` should grow with the logarithm
-    of the number of texts, so that unrelated texts share few bands."""
-    rows = written(fingerprints(docs, text, shingle, WIDE, once=True), "wide-fingerprints")
-    return _grouped(rows, "code", band_tables(WIDE, bits), radius, WIDE).withColumnRenamed("fp0", "fp")
+def similar_texts(docs: DataFrame, text: str = "text", shingle: int = 5, least: tuple[int, int] = jaccard.LEAST) -> DataFrame:
+    """doc_id, code, root and component_id of every row, for links by similarity; vertices are distinct texts.
+
+    A text of fewer words than ``shingle`` has one shingle, all of it; texts without words are one vertex's equals.
+    """
+    lowered = lower_ascii(F.col(text))
+    split = docs.select(F.xxhash64(lowered).alias("node"), words_of(lowered).alias("words"))
+    hashed = split.select("node", F.array_distinct(shingle_hashes(F.col("words"), shingle)).alias("h"))
+    sets = hashed.select("node", F.when(F.size("h") > 0, F.col("h")).otherwise(F.array(F.xxhash64(F.lit("")))).alias("h"))
+    roots = components(jaccard.links(sets, least))
+    rows = docs.select("doc_id", F.xxhash64(lowered).alias("code"))
+    rooted = rows.join(roots.withColumnRenamed("node", "code"), "code", "left").withColumn("root", F.coalesce("root", "code"))
+    named = rooted.groupBy("root").agg(F.min("doc_id").alias("component_id"))
+    return rooted.join(named, "root").select("doc_id", "code", "root", "component_id")
 
 
 def drop_near_copies(docs: DataFrame, text: str = "text", find=near_copies, **how) -> DataFrame:

@@ -441,6 +441,29 @@ def test_similar_texts_are_found_and_others_left(spark):
     assert all(group[got[k]] == group[k] for k in got)
 
 
+def test_similar_texts_are_exact_on_both_sides_of_the_index(spark):
+    random = np.random.default_rng(5)
+    data = []
+    for g in range(300):
+        # One word changed of 50 leaves 41 of 51 shingles (0.804), of 48 it leaves 39 of 49 (0.796).
+        base = [f"w{i}" for i in random.integers(0, 3000, (50, 48, 24)[g % 3])]
+        own = list(base)
+        own[len(base) // 2] = "other"
+        data += [(2 * g, " ".join(base)), (2 * g + 1, " ".join(own))]
+    # A hub whose copies reach it but not one another, and a passage that many different texts share.
+    hub = [f"h{i}" for i in range(60)]
+    data.append((1000, " ".join(hub)))
+    data += [(1001 + k, " ".join([*hub[: 6 + k], "x", *hub[7 + k :]])) for k in range(40)]
+    passage = " ".join(f"p{i}" for i in range(30))
+    data += [(1100 + k, passage + " " + " ".join(f"w{i}" for i in random.integers(0, 3000, 20))) for k in range(80)]
+    got = {r.doc_id: r.component_id for r in simhash.similar_texts(spark.createDataFrame(data, "doc_id long, text string")).collect()}
+    for g in range(300):
+        assert similarity(data[2 * g][1], data[2 * g + 1][1]) >= 0.8 if g % 3 == 0 else similarity(data[2 * g][1], data[2 * g + 1][1]) < 0.8
+        assert got[2 * g] == 2 * g and (got[2 * g + 1] == 2 * g) == (g % 3 == 0)
+    assert all(got[k] == 1000 for k in range(1000, 1041))
+    assert all(got[1100 + k] == 1100 + k for k in range(80))
+
+
 def test_large_group_of_wide_fingerprints():
     random = np.random.default_rng(8)
     base = random.integers(0, 1 << 63, (1, 4), dtype=np.uint64)
