@@ -356,10 +356,15 @@ def similar_texts(docs: DataFrame, text: str = "text", shingle: int = 5, least:
     A text of fewer words than ``shingle`` has one shingle, all of it; texts without words are one vertex's equals.
     """
     lowered = lower_ascii(F.col(text))
-    split = docs.select(F.xxhash64(lowered).alias("node"), words_of(lowered).alias("words"))
-    hashed = split.select("node", F.array_distinct(shingle_hashes(F.col("words"), shingle)).alias("h"))
-    sets = hashed.select("node", F.when(F.size("h") > 0, F.col("h")).otherwise(F.array(F.xxhash64(F.lit("")))).alias("h"))
-    roots = components(jaccard.links(sets, least))
+    coded = docs.select(F.xxhash64(lowered).alias("node"), lowered.alias("text"))
+
+    def sets_of(nodes):
+        some = coded if nodes is None else coded.join(nodes, "node", "left_semi")
+        split = some.select("node", words_of(F.col("text")).alias("words"))
+        hashed = split.select("node", F.array_distinct(shingle_hashes(F.col("words"), shingle)).alias("h"))
+        return hashed.select("node", F.when(F.size("h") > 0, F.col("h")).otherwise(F.array(F.xxhash64(F.lit("")))).alias("h"))
+
+    roots = components(jaccard.links(sets_of, least))
     rows = docs.select("doc_id", F.xxhash64(lowered).alias("code"))
     rooted = rows.join(roots.withColumnRenamed("node", "code"), "code", "left").withColumn("root", F.coalesce("root", "code"))
     named = rooted.groupBy("root").agg(F.min("doc_id").alias("component_id"))
