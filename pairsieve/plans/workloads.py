@@ -140,9 +140,9 @@ def w8_copy_histogram(spark, d):
 
 
 def w12_tokenization_hides_copies(spark, d):
-    """The same text tokenized for two languages: how many copies the copy rule still sees."""
-    docs = table(spark, d, "documents").where("lang = 'en'").select("doc_id", F.substring_index("text", ".", 1).alias("t"))
-    marked = docs.select(F.col("doc_id").alias("pair_id"), F.regexp_replace("t", r"(\p{L})(s\b)", "$1'$2").alias("t"))
+    """Every English sentence tokenized for two languages: how many copies the copy rule still sees."""
+    pieces = views.pieces_of(table(spark, d, "documents").where("lang = 'en'"))
+    marked = pieces.select((F.col("doc_id") * 100000 + F.col("sn")).alias("pair_id"), F.regexp_replace("piece", r"(\p{L})(s\b)", "$1'$2").alias("t"))
     rows = []
     for name, (a, b) in {"same": ("en", "en"), "different": ("en", "fr")}.items():
         pairs = marked.select("pair_id", tx.token_string(F.col("t"), a).alias("src"), tx.token_string(F.col("t"), b).alias("tgt"))

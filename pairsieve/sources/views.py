@@ -55,9 +55,14 @@ def sentences(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sentences_of(table(spark, sf_dir, "documents").select("doc_id", "lang", "text"))
 
 
-def sentences_of(docs: DataFrame) -> DataFrame:
+def pieces_of(docs: DataFrame) -> DataFrame:
+    """doc_id, lang, sn (from 0) and piece: the sentences of texts before they are tokenized."""
     pieces = F.split(F.regexp_replace("text", r"([.!?])[ \t]+", "$1\n"), "\n")
-    cut = docs.select("doc_id", "lang", F.posexplode(pieces).alias("sn", "piece"))
+    return docs.select("doc_id", "lang", F.posexplode(pieces).alias("sn", "piece"))
+
+
+def sentences_of(docs: DataFrame) -> DataFrame:
+    cut = pieces_of(docs)
     ready = cut.select("doc_id", (F.col("sn") + 1).alias("sn"), "lang", tx.token_string(tx.replace_hash(F.col("piece"))).alias("text"))
     return ready.where("text != ''").withColumn("n", tx.n_tokens(F.col("text")))
 

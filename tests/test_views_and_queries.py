@@ -135,3 +135,12 @@ def test_sql_functions(spark):
     assert [r.rest for r in rows] == ["b c", "a c", "a b"]
     sql.register_models(spark, merges=[("a", "b</w>")])
     assert spark.sql("SELECT pf_subwords('ab')").first()[0] == ["ab</w>"]
+
+
+def test_hidden_copies_are_counted_over_all_english_sentences(spark, small):
+    from pairsieve.plans import workloads
+
+    got = {r.tokenizers: r for r in workloads.w12_tokenization_hides_copies(spark, small).collect()}
+    sentences = views.sentences(spark, small).where("lang = 'en'").count()
+    assert got["same"].pairs == got["different"].pairs == sentences
+    assert got["same"].copies_missed == 0
