@@ -11,7 +11,7 @@ from dataclasses import dataclass, replace
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairsieve.operators import count_lm, dedup, lexicon, neural_lm, neural_tm, rank, rules
+from pairsieve.operators import count_lm, dedup, lexicon, neural_lm, neural_tm, rank, rules, subword
 from pairsieve.runtime import written
 from pairsieve.sources import views
 
@@ -26,6 +26,8 @@ SCORES = {
 BUDGETS = {"small": 0.02, "large": 0.20}
 #: Share of the ranked pairs that joins the curated ones when the lexicon is retrained.
 RETRAIN_SHARE = 0.05
+#: Merges that R5 counts subwords with, as in the registered queries of the subword operator.
+MERGES = 500
 
 
 @dataclass(frozen=True)
@@ -34,6 +36,8 @@ class System:
     until: str = "R6"
     extra: tuple[str, ...] = ()
     drop: tuple[str, ...] = ()
+    #: R5 runs; queries with an oracle go without it, since plain SQL learns no merges.
+    subwords: bool = True
 
     def without(self, rule: str) -> System:
         return replace(self, drop=(*self.drop, rule))
@@ -105,23 +109,33 @@ def neural_tms(spark: SparkSession, sf_dir: str) -> tuple:
     return keep(spark, sf_dir, "ntm", make)
 
 
+def noisy_subwords(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The noisy pairs with s_src and s_tgt, segmented once."""
+    def make():
+        merges = subword.learn_merges(views.curated(spark, sf_dir), ["src", "tgt"], MERGES)
+        return written(subword.with_subwords(views.noisy(spark, sf_dir), merges), "noisy-subwords")
+
+    return keep(spark, sf_dir, "noisy-subwords", make)
+
+
 def candidates(spark: SparkSession, sf_dir: str, system: System = SYSTEMS["w4_1"]) -> DataFrame:
     """The noisy pairs with ``rejected_by`` after the base rules of a system."""
-    judged = rules.cascade(views.noisy(spark, sf_dir), system.until, without=system.drop)
+    pairs = noisy_subwords(spark, sf_dir) if system.subwords else views.noisy(spark, sf_dir)
+    judged = rules.cascade(pairs, system.until, subwords=system.subwords, without=system.drop)
     return judged.select("pair_id", "src", "tgt", "cls", "n_src", "n_tgt", "rejected_by")
 
 
-def scored(spark: SparkSession, sf_dir: str, models: tuple[str, ...], drop: tuple[str, ...] = ()) -> DataFrame:
+def scored(spark: SparkSession, sf_dir: str, models: tuple[str, ...], drop: tuple[str, ...] = (), subwords: bool = True) -> DataFrame:
     """Survivors of the base rules with the columns of the models; each model's scores are a written table."""
 
     def make(model):
-        alive = candidates(spark, sf_dir, System(drop=drop)).where("rejected_by IS NULL").select("pair_id", "src", "tgt")
+        alive = candidates(spark, sf_dir, System(drop=drop, subwords=subwords)).where("rejected_by IS NULL").select("pair_id", "src", "tgt")
         if model == "lm":
             found = count_lm.score_pairs(alive, *count_lms(spark, sf_dir))
         elif model == "lex":
             found = lexicon.score_both(alive, *lexicons(spark, sf_dir))
         elif model == "relex":
-            pseudo = scored(spark, sf_dir, ("ntm",), drop)
+            pseudo = scored(spark, sf_dir, ("ntm",), drop, subwords)
             ranked = rank.combine(pseudo, SCORES["ntm"])
             k = max(1, int(ranked.count() * RETRAIN_SHARE))
             tables = lexicon.retrain(views.curated(spark, sf_dir), ranked, k)
@@ -133,9 +147,9 @@ def scored(spark: SparkSession, sf_dir: str, models: tuple[str, ...], drop: tupl
             found = neural_tm.score_both(alive, *neural_tms(spark, sf_dir))
         return found.select("pair_id", *SCORES[model])
 
-    alive = candidates(spark, sf_dir, System(drop=drop)).where("rejected_by IS NULL")
+    alive = candidates(spark, sf_dir, System(drop=drop, subwords=subwords)).where("rejected_by IS NULL")
     for model in models:
-        name = f"scores-{model}{''.join(drop)}"
+        name = f"scores-{model}{''.join(drop)}{'' if subwords else '-plain'}"
         table = keep(spark, sf_dir, name, lambda model=model, name=name: written(make(model), name))
         alive = alive.join(table, "pair_id")
     return alive
@@ -146,7 +160,7 @@ def judged(spark: SparkSession, sf_dir: str, system: System) -> DataFrame:
     base = candidates(spark, sf_dir, system)
     cols = [c for m in system.models for c in SCORES[m]]
     if system.models:
-        found = rank.combine(scored(spark, sf_dir, system.models, system.drop), cols).select("pair_id", "score")
+        found = rank.combine(scored(spark, sf_dir, system.models, system.drop, system.subwords), cols).select("pair_id", "score")
     else:
         found = base.where("rejected_by IS NULL").select("pair_id", (-rank.random_score(1, F.col("pair_id"))).alias("score"))
     out = base.join(found, "pair_id", "left")

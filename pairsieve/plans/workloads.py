@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -67,7 +69,7 @@ def prep_pipeline(spark, d):
 
 
 def prep_learn_merges(spark, d):
-    return subword.learn_merges(views.curated(spark, d), ["src", "tgt"], 500)
+    return subword.learn_merges(views.curated(spark, d), ["src", "tgt"], systems.MERGES)
 
 
 def prep_segment(spark, d):
@@ -418,16 +420,16 @@ def neural_lm_perplexity(spark, d):
 
 
 def _lex_judged(spark, d):
-    return systems.judged(spark, d, systems.SYSTEMS["w4_4"])
+    return systems.judged(spark, d, replace(systems.SYSTEMS["w4_4"], subwords=False))
 
 
 def rank_combine(spark, d):
-    scored = rank.combine(systems.scored(spark, d, ("lex",)), systems.SCORES["lex"])
+    scored = rank.combine(systems.scored(spark, d, ("lex",), subwords=False), systems.SCORES["lex"])
     return _r(scored.select("pair_id", "score"), "score")
 
 
 def rank_combine_normalized(spark, d):
-    scored = rank.combine(systems.scored(spark, d, ("lex",)), systems.SCORES["lex"], length_norm="tokens")
+    scored = rank.combine(systems.scored(spark, d, ("lex",), subwords=False), systems.SCORES["lex"], length_norm="tokens")
     return _r(scored.select("pair_id", "score"), "score")
 
 
@@ -481,9 +483,9 @@ def _prefixes(budget):
     """Random sampling after growing prefixes of the rules: what is selected, and how clean it is."""
 
     def query(spark, d):
-        noisy = views.noisy(spark, d)
+        noisy = systems.noisy_subwords(spark, d)
         tokens = rank.budget_of(noisy, systems.BUDGETS[budget])
-        judged = written(with_redundancy(rules.cascade(noisy)), "judged")
+        judged = written(with_redundancy(rules.cascade(noisy, subwords=True)), "judged")
         rows = None
         for name, last in {"unfiltered": 0, "R1-R5": 5, "R1-R6": 6, "R1-R7": 7, "R1-R8": 8}.items():
             broken = F.coalesce(F.substring("rejected_by", 2, 1).cast("int"), F.lit(9))
@@ -541,9 +543,9 @@ def w9_selected_length(spark, d):
 
 def w2_extrinsic(spark, d):
     """Translation quality of random selections without rules and after all rules, by two evaluators."""
-    noisy = views.noisy(spark, d)
+    noisy = systems.noisy_subwords(spark, d)
     tokens = rank.budget_of(noisy, systems.BUDGETS["large"])
-    judged = written(with_redundancy(rules.cascade(noisy)), "judged")
+    judged = written(with_redundancy(rules.cascade(noisy, subwords=True)), "judged")
     held = views.heldout(spark, d)
     rows = None
     for name, pool in {"unfiltered": judged, "R1-R8": judged.where("rejected_by IS NULL")}.items():
@@ -585,7 +587,7 @@ def measure_noise_pr(spark, d):
 
 
 def measure_auc(spark, d):
-    scored = _r(rank.combine(systems.scored(spark, d, ("lex",)), systems.SCORES["lex"]), "score")
+    scored = _r(rank.combine(systems.scored(spark, d, ("lex",), subwords=False), systems.SCORES["lex"]), "score")
     return _r(measures.auc(scored), "auc")
 
 

@@ -144,3 +144,23 @@ def test_hidden_copies_are_counted_over_all_english_sentences(spark, small):
     sentences = views.sentences(spark, small).where("lang = 'en'").count()
     assert got["same"].pairs == got["different"].pairs == sentences
     assert got["same"].copies_missed == 0
+
+
+def test_systems_and_prefixes_run_the_subword_rule(spark, small, monkeypatch):
+    from pairsieve.operators import rules, subword
+    from pairsieve.plans import systems, workloads
+
+    def long_words(df, merges, *_):
+        return df.withColumns({"s_src": F.when(F.col("pair_id") % 3 == 0, 101).otherwise(1), "s_tgt": F.lit(1)})
+
+    monkeypatch.setattr(systems, "_kept", {})
+    monkeypatch.setattr(subword, "with_subwords", long_words)
+    plain = systems.candidates(spark, small, systems.System(subwords=False)).where("rejected_by IS NULL OR rejected_by > 'R5'")
+    judged = systems.candidates(spark, small)
+    want = {r.pair_id for r in plain.collect() if r.pair_id % 3 == 0}
+    assert want and {r.pair_id for r in judged.where("rejected_by = 'R5'").collect()} == want
+    seen = []
+    whole = rules.cascade
+    monkeypatch.setattr(workloads.rules, "cascade", lambda *a, **how: seen.append(how.get("subwords")) or whole(*a, **how))
+    workloads._prefixes("large")(spark, small)
+    assert seen == [True]
