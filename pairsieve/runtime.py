@@ -67,6 +67,12 @@ def written(df: DataFrame, tag: str, by: str | None = None, compact: bool = True
     return df.sparkSession.read.schema(schema).parquet(path)
 
 
+def repeatable(df: DataFrame) -> DataFrame:
+    """The frame, or a written copy of it if its plan has a shuffle: a task that runs again must meet its rows in the
+    same order where what it makes of them depends on the order."""
+    return written(df, "repeatable", compact=False) if "Exchange" in df._jdf.queryExecution().executedPlan().toString() else df
+
+
 def bound_arrow(spark: SparkSession) -> None:
     """Lower the rows of an Arrow batch (a runtime setting) to ARROW_ROWS."""
     key = "spark.sql.execution.arrow.maxRecordsPerBatch"
