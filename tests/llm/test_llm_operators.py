@@ -258,7 +258,7 @@ def brute_base(rows):
 
 @pytest.mark.parametrize("limit", [lm.TABLE_BYTES, 30_000])
 def test_language_model(documents, rows, limit):
-    got = lm.scores(documents, limit=limit).collect()
+    got = lm.scores(documents).collect()
     assert brute_base(rows) == Counter(
         (r.doc_id, r.held_out, r.n_tokens, r.n_known, r.train_tokens, round(r.base_score, 6)) for r in got
     )
@@ -538,8 +538,10 @@ def test_damage_is_seen():
         records.unframe(raw[:-5])
 
 
-@pytest.mark.parametrize("limit", [bpe.TABLE_BYTES, 4000, 0])
-def test_bpe(documents, rows, awkward, library, limit):
+@pytest.mark.parametrize("block, buckets", [(bpe.BLOCK_WORDS, bpe.BUCKETS), (3000, 7), (1, 1)])
+def test_bpe(documents, rows, awkward, library, monkeypatch, block, buckets):
+    monkeypatch.setattr(bpe, "BLOCK_WORDS", block)
+    monkeypatch.setattr(bpe, "BUCKETS", buckets)
     for docs, given in ((documents, rows), (awkward, AWKWARD)):
         want = Counter()
         for r in given:
@@ -547,10 +549,25 @@ def test_bpe(documents, rows, awkward, library, limit):
             text = library.decode(ids, skip_special_tokens=False)
             listed = hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest()
             want[(r[0], len(ids), listed, hashlib.sha256(text.encode()).hexdigest())] += 1
-        got = bpe.round_trip_digest(docs, queries.tokenizer_path(), limit=limit).collect()
+        got = bpe.round_trip_digest(docs, queries.tokenizer_path()).collect()
         assert Counter(map(tuple, got)) == want
 
 
+def test_packed_numbers_come_back():
+    values = np.array([0, 127, 128, 16383, 16384, 2097151, 2097152, (1 << 35) - 1, 5])
+    got, bounds = bpe.unpack(bpe.pack(values, np.array([0, 0, 2, 8, 9, 9])))
+    assert got.tolist() == values.tolist() and bounds.tolist() == [0, 0, 2, 8, 9, 9]
+    assert bpe.unpack(bpe.pack(np.zeros(0, np.int64), np.zeros(1, np.int64)))[0].tolist() == []
+
+
+def test_encode_keeps_columns_of_any_name(spark, library):
+    names = ["doc_id", "text", "row", "dest", "block", "places", "words", "__words", "Ids"]
+    given = [(1, "a b", "r", "d", "b", "p", "w", "x", "i"), (1, "a b", "r", "d", "b", "p", "w", "x", "i")]
+    coded = bpe.encode(spark.createDataFrame(given, names), queries.tokenizer_path())
+    want = tuple(given[0][:-1]) + (library.encode("a b", add_special_tokens=False).ids,)
+    assert coded.columns == [*names[:-1], "ids"] and list(map(tuple, coded.collect())) == [want] * 2
+
+
 def test_encode_then_decode(awkward, empty):
     path = queries.tokenizer_path()
     coded = bpe.encode(awkward, path)
