@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
-from pairsieve.llm.texts import lower_ascii
+from pairsieve.llm.texts import lower_ascii, spare
 from pairsieve.runtime import bound_arrow
 
 #: Bytes of texts and rows that one table may hold before its share is split.
@@ -134,27 +134,27 @@ def fold(entries: Iterable[list], limit: int) -> Iterator[list]:
 
 
 def _distinct(docs: DataFrame, text: str, order: str, limit: int) -> DataFrame:
-    """One row per distinct text: the columns of its best row, __code (hash) and __rows (copies)."""
+    """One row per distinct text: the columns of its best row, then the hash and the number of copies under spare names."""
     spark = docs.sparkSession
     bound_arrow(spark)
     names = docs.columns
-    state = [T.StructField(n, T.LongType()) for n in ("__code", "__rows")]
-    schema = T.StructType([*docs.schema.fields, *state])
+    code, rows = spare(names, "code"), spare(names, "rows")
+    schema = T.StructType([*docs.schema.fields, *[T.StructField(n, T.LongType()) for n in (code, rows)]])
     arrow = to_arrow_schema(schema)
     at_text, at_order = names.index(text), names.index(order)
 
     def entries(batches):
         for batch in batches:
             columns = [c.to_pylist() for c in batch.columns]
-            for *row, code, rows in zip(*columns):
+            for *row, hashed, copies in zip(*columns):
                 raw = (row[at_text] or "").encode().translate(_LOWER)
                 best = (row[at_order] is not None, row[at_order] if row[at_order] is not None else 0)
-                yield [code & 0xFFFFFFFFFFFFFFFF, raw, best, rows, row]
+                yield [hashed & 0xFFFFFFFFFFFFFFFF, raw, best, copies, row]
 
     def rows_of(found):
         waiting, size = [], 0
-        for code, raw, _, rows, row in found:
-            waiting.append((*row, code - (1 << 64) if code >> 63 else code, rows))
+        for hashed, raw, _, copies, row in found:
+            waiting.append((*row, hashed - (1 << 64) if hashed >> 63 else hashed, copies))
             size += len(raw) + 100
             if size > 4 << 20:
                 yield batch_of(waiting)
@@ -162,23 +162,23 @@ def _distinct(docs: DataFrame, text: str, order: str, limit: int) -> DataFrame:
         if waiting:
             yield batch_of(waiting)
 
-    def batch_of(rows):
-        return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows), arrow)], schema=arrow)
+    def batch_of(waiting):
+        return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*waiting), arrow)], schema=arrow)
 
     start = docs.select(
         *[F.col(f"`{n}`") for n in names],
-        F.xxhash64(lower_ascii(F.col(text))).alias("__code"),
-        F.lit(1).cast("long").alias("__rows"),
+        F.xxhash64(lower_ascii(F.col(text))).alias(code),
+        F.lit(1).cast("long").alias(rows),
     )
     folded = start.mapInArrow(lambda b: rows_of(fold(entries(b), limit // 2)), schema)
-    return folded.repartition("__code").mapInArrow(lambda b: rows_of(grace(entries(b), limit)), schema)
+    return folded.repartition(F.col(f"`{code}`")).mapInArrow(lambda b: rows_of(grace(entries(b), limit)), schema)
 
 
 def copy_groups(docs: DataFrame, text: str = "text", limit: int = TABLE_BYTES) -> DataFrame:
     """Per distinct text: sha (binary digest), keep_id, group_size."""
     found = _distinct(docs.select("doc_id", text), text, "doc_id", limit)
     sha = F.unhex(F.sha2(lower_ascii(F.col(text)), 256))
-    return found.select(sha.alias("sha"), F.col("doc_id").alias("keep_id"), F.col("__rows").alias("group_size"))
+    return found.select(sha.alias("sha"), F.col("doc_id").alias("keep_id"), F.col(found.columns[-1]).alias("group_size"))
 
 
 def verdicts(docs: DataFrame, text: str = "text", limit: int = TABLE_BYTES) -> DataFrame:

@@ -29,6 +29,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from pairsieve.llm import jaccard
 from pairsieve.llm.components import components
@@ -373,13 +374,16 @@ def similar_texts(docs: DataFrame, text: str = "text", shingle: int = 5, least:
 
 def drop_near_copies(docs: DataFrame, text: str = "text", find=near_copies, **how) -> DataFrame:
     """The rows that stay: of each component the one with the least doc_id (null ids last), with all
-    its columns. Of repeated rows one stays. ``find`` is near_copies or similar_texts."""
+    its columns. Of rows with one doc_id and one lower-cased text, one stays. ``find`` is near_copies or similar_texts."""
     found = written(find(docs, text, **how), "near-copies")
     order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "code")
     best = found.groupBy("root").agg(F.min(order).alias("x"))
-    stay = best.select(F.col("x.doc_id").alias("__id"), F.col("x.code").alias("__code"))
-    coded = docs.withColumn("__code", F.xxhash64(lower_ascii(F.col(text))))
-    same = coded["doc_id"].eqNullSafe(stay["__id"]) & (coded["__code"] == stay["__code"])
-    kept = coded.join(stay, same, "left_semi").drop("__code")
-    repeats = found.groupBy("doc_id", "code").count().where("count > 1").limit(1).count()
-    return kept.dropDuplicates() if repeats else kept
+    stay = best.select(F.col("x.doc_id").alias("id"), F.col("x.code").alias("code"))
+    columns = [F.col(f"`{c}`") for c in docs.columns]
+    hashed = F.xxhash64(*[c for c, f in zip(columns, docs.schema) if not isinstance(f.dataType, T.MapType)])
+    code = F.xxhash64(lower_ascii(F.col(text)))
+    rows = docs.select(F.struct(*columns).alias("row"), hashed.alias("h"), F.col("doc_id").alias("own"), code.alias("own_code"))
+    kept = rows.join(stay, F.col("own").eqNullSafe(F.col("id")) & (F.col("own_code") == F.col("code")), "left_semi")
+    if found.groupBy("doc_id", "code").count().where("count > 1").limit(1).count():
+        kept = kept.groupBy("own", "own_code").agg(F.min_by("row", "h").alias("row"))
+    return kept.select(*[F.col("row").getField(c).alias(c) for c in docs.columns])

@@ -48,7 +48,16 @@ def frequent_rows(words: DataFrame, size: Column, limit: int) -> pa.Table:
     return words.where(F.col("n") >= least if least is not None else F.lit(False)).toArrow()
 
 
-def checked_broadcast(side: DataFrame, rows: int = 100_000) -> DataFrame:
-    """The side marked for broadcast if it has at most ``rows`` rows; as it is beyond that, for a join
-    by shuffle whose large keys Spark splits."""
-    return F.broadcast(side) if side.limit(rows + 1).count() <= rows else side
+def spare(taken: list[str], stem: str) -> str:
+    """A column name that none of the taken ones equals."""
+    lower = {c.lower() for c in taken}
+    while stem.lower() in lower:
+        stem += "_"
+    return stem
+
+
+def checked_broadcast(side: DataFrame, rows: int = 100_000, size: Column | None = None, most: int = 64 << 20) -> DataFrame:
+    """The side marked for broadcast if it has at most ``rows`` rows and ``most`` bytes by the expression ``size``; as it
+    is beyond that, for a join by shuffle whose large keys Spark splits."""
+    head = side.limit(rows + 1).agg(F.count(F.lit(1)), F.sum(size if size is not None else F.lit(0))).first()
+    return F.broadcast(side) if head[0] <= rows and (head[1] or 0) <= most else side

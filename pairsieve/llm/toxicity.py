@@ -19,8 +19,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from pairsieve.llm.texts import id_share
+from pairsieve.llm.texts import id_share, spare
 from pairsieve.runtime import bound_arrow
 
 BITS = 20
@@ -87,12 +88,12 @@ def train(docs: DataFrame, labels: DataFrame, text: str = "text", held_out_share
     known = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull())
     known = known.where(id_share(F.col("doc_id"), 3) != held_out_share)
     sample = (
-        known.groupBy("doc_id").agg(F.max("toxic").alias("__label"))
+        known.groupBy("doc_id").agg(F.max("toxic").alias("label"))
         .orderBy(F.xxhash64("doc_id"), "doc_id").limit(TRAIN_ROWS)
-        .withColumnRenamed("doc_id", "__id")
+        .withColumnRenamed("doc_id", "id")
     )
-    rows = docs.join(F.broadcast(sample), docs["doc_id"] == F.col("__id"))
-    rows = rows.select(F.col("__id").alias("id"), F.col("__label").cast("int").alias("label"), word_hashes(F.col(text)).alias("h"))
+    texts = docs.select("doc_id", word_hashes(F.col(text)).alias("h"))
+    rows = texts.join(F.broadcast(sample), F.col("doc_id") == F.col("id")).select("id", F.col("label").cast("int"), "h")
 
     def compact(batches):
         for batch in batches:
@@ -142,21 +143,21 @@ def train(docs: DataFrame, labels: DataFrame, text: str = "text", held_out_share
     return model["at"].to_numpy(), model["w"].to_numpy()
 
 
-def scored(docs: DataFrame, model: tuple[np.ndarray, np.ndarray], text: str = "text", keep: list[str] | None = None) -> DataFrame:
-    """``score`` of every row beside the columns ``keep`` (doc_id alone by default)."""
+def scored(docs: DataFrame, model: tuple[np.ndarray, np.ndarray], text: str = "text", keep: list[str] | None = None, out: str = "score") -> DataFrame:
+    """The score of every row as column ``out`` beside the columns ``keep`` (doc_id alone by default)."""
     spark = docs.sparkSession
     bound_arrow(spark)
     keep = keep or ["doc_id"]
     shared = spark.sparkContext.broadcast((model[0].astype(np.int32), model[1].astype(np.float64)))
-    ready = docs.select(*[F.col(f"`{c}`") for c in keep], word_hashes(F.col(text)).alias("__h"))
-    schema = ready.drop("__h").withColumn("score", F.lit(0.0)).schema
+    ready = docs.select(*[F.col(f"`{c}`") for c in keep], word_hashes(F.col(text)).alias(spare(keep, "h")))
+    schema = T.StructType([*ready.schema.fields[:-1], T.StructField(out, T.DoubleType())])
 
     def score(batches):
         at, w = shared.value
         dense = np.zeros((1 << BITS) + 1)
         dense[at] = w
         for batch in batches:
-            lists = batch.column("__h")
+            lists = batch.columns[-1]
             bounds = lists.offsets.to_numpy().astype(np.int64)
             values = lists.values.to_numpy(zero_copy_only=False)
             sums = np.full(len(lists), dense[-1])
@@ -171,7 +172,7 @@ def scored(docs: DataFrame, model: tuple[np.ndarray, np.ndarray], text: str = "t
                 sums += np.bincount(once >> (BITS + 1), dense[once & ((1 << (BITS + 1)) - 1)], minlength=len(lists))
                 row = end
             scores = 1 / (1 + np.exp(-np.clip(sums, -35, 35)))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(scores)], [*batch.schema.names[:-1], "score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(scores)], schema.names)
 
     return ready.mapInArrow(score, schema)
 
@@ -179,4 +180,5 @@ def scored(docs: DataFrame, model: tuple[np.ndarray, np.ndarray], text: str = "t
 def drop_toxic(docs: DataFrame, labels: DataFrame, text: str = "text", at: float = REJECT_AT) -> DataFrame:
     """The rows whose score is under ``at``, with all their columns."""
     names = docs.columns
-    return scored(docs, train(docs, labels, text), text, names).where(F.col("score") < at).select(*[F.col(f"`{n}`") for n in names])
+    out = spare(names, "score")
+    return scored(docs, train(docs, labels, text), text, names, out).where(F.col(out) < at).select(*[F.col(f"`{n}`") for n in names])

@@ -195,6 +195,41 @@ def test_mixing_is_poisson_and_repeatable(awkward, empty):
     assert mixing.replicate(empty).count() == 0
 
 
+def test_repeated_rows_are_dealt_apart(spark):
+    given = spark.createDataFrame([(7, "one text", "en", "a")] * 2000, SCHEMA).union(spark.createDataFrame([(8, "x", "en", "b")], SCHEMA))
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    try:
+        sizes = [r["count"] for r in mixing.mix(given, epochs=3.0).groupBy(queries.F.spark_partition_id()).count().collect()]
+    finally:
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    assert sum(sizes) > 1000 and max(sizes) < 0.5 * sum(sizes)
+
+
+CLASHING = ["score", "rate", "copy", "n_copies", "__h", "__code", "code", "rows", "__rows", "__u", "__words", "row", "own", "h", "id", "key", "place", "u", "deal"]
+
+
+def test_columns_of_any_name_come_back(spark, small):
+    """Extra columns named like the operators' own: values come back unchanged, and so does their order."""
+    given = [(k, f"text number {k} " * 8, "en", f"s{k % 2}", *[f"{c}-{k}" for c in CLASHING]) for k in range(40)]
+    docs = spark.createDataFrame(given, ["doc_id", "text", "lang", "source", *CLASHING])
+    labels = spark.createDataFrame([(k, k % 2) for k in range(40)], "doc_id long, toxic int")
+    for out in (
+        toxicity.drop_toxic(docs, labels, at=1.1), exact_dedup.drop_copies(docs), simhash.drop_near_copies(docs, find=simhash.similar_texts),
+        simhash.drop_near_copies(docs), mixing.mix(docs, epochs=4.0), bpe.encode(docs, queries.tokenizer_path()).drop("ids"),
+    ):
+        assert out.columns == docs.columns
+        found = {tuple(r) for r in out.collect()}
+        assert found and found <= set(given)
+    assert exact_dedup.drop_copies(docs).count() == toxicity.drop_toxic(docs, labels, at=1.1).count() == 40
+
+
+def test_rows_that_differ_in_case_alone_are_one(spark):
+    docs = spark.createDataFrame([(4, "Some words of a text", "en", "a"), (4, "some Words of a text", "en", "a"), (5, "quite another matter here", "en", "a")], SCHEMA)
+    for find in (simhash.near_copies, simhash.similar_texts):
+        kept = simhash.drop_near_copies(docs, find=find).collect()
+        assert Counter(r.doc_id for r in kept) == {4: 1, 5: 1}
+
+
 def test_poisson_distribution_function(spark):
     row = spark.range(1).select(mixing.poisson_cdf(queries.F.lit(800.0)).alias("c"), mixing.poisson_cdf(queries.F.lit(0.5)).alias("d")).first()
     assert abs(row.c[800] - 0.5094) < 1e-3 and abs(row.c[-1] - 1) < 1e-9
