@@ -1,13 +1,15 @@
 """Main text of web pages by text-to-tag ratio.
 
 The standard-library parser feeds events to a line builder: block elements end a line, inline ones do not.
-Each line has the ratio of its text to its tags (link text counts for nothing); ratios are
-smoothed by a Gaussian, and a threshold at half the spread of the page parts content from the rest. Lines
-in menus, headers, footers, asides, forms, adverts, notices, scripts, styles and comments are never
-content. Where the page marks an article, its regions take all lines of the article once one of them is
-chosen; elsewhere runs of chosen lines take short gaps between them.
-
-Null and empty html gives the empty string. Repeated rows are extracted each time. Extra columns pass
+Each line has the ratio of its text to its tags (link text counts for nothing), on a logarithmic scale, so that one
+huge line does not set the spread; ratios are smoothed by a Gaussian, and a threshold at half the spread of the page parts lines of content from the rest. The region of the page (an
+element that holds lines) with the greatest sum of smoothed ratios over the threshold is the content, and all its lines are
+taken. Where the whole page is the best region, runs of chosen lines take short gaps between them. An element marked as an
+article wins only among regions that come near the best one. Lines in menus, headers, footers, asides, forms, adverts,
+notices, scripts, styles and comments are never content.
+
+Null and empty html gives the empty string. Very long pages are parsed whole, in time linear in their length. Repeated rows
+are extracted each time; of regions with equal sums (ties) the marked one is taken, else the innermost. Extra columns pass
 through ``extract``; columns named text and n_chars are replaced. Empty tables give empty results.
 """
 
@@ -43,26 +45,30 @@ _MARKED = re.compile(
     re.I,
 )
 _ARTICLE = frozenset(("article", "main"))
+_REGION = frozenset("body article main section div center table td blockquote".split())
 
 #: Width of the Gaussian in lines, and the share of the standard deviation that sets the threshold.
 SIGMA, SHARE = 1.0, 0.5
+#: A marked region wins from this share of the best sum on.
+NEAR = 0.5
 #: Longest gap between chosen lines that is taken with them.
 GAP = 2
 
 
 class LineBuilder(HTMLParser):
-    """Lines [text, link text length, tags, barred, article] from parser events."""
+    """Lines [text, link text length, tags, barred, region] and regions [parent, marked] from parser events."""
 
     def __init__(self):
         super().__init__(convert_charrefs=True)
         self.lines, self.parts, self.tags, self.links = [], [], 0, 0
-        self.open: list[tuple[str, bool, bool, bool]] = []  # name, bars, article, link
-        self.barred = self.article = self.linked = 0
+        self.open: list[tuple[str, bool, bool, bool, int]] = []  # name, bars, article, link, region outside
+        self.barred = self.article = self.linked = self.region = 0
+        self.regions: list[tuple[int, bool]] = [(0, False)]  # the page itself
 
     def end_line(self) -> None:
         text = " ".join("".join(self.parts).split())
         if text:
-            self.lines.append((text, min(self.links, len(text)), self.tags, self.barred > 0, self.article > 0))
+            self.lines.append((text, min(self.links, len(text)), self.tags, self.barred > 0, self.region))
             self.tags = 0
         self.parts, self.links = [], 0
 
@@ -80,7 +86,10 @@ class LineBuilder(HTMLParser):
         if not bars:
             bars = any(k == "hidden" or (k == "aria-hidden" and v == "true") for k, v in attrs)
         article, link = tag in _ARTICLE, tag == "a"
-        self.open.append((tag, bars, article, link))
+        self.open.append((tag, bars, article, link, self.region))
+        if tag in _REGION and tag != "body":
+            self.regions.append((self.region, article))
+            self.region = len(self.regions) - 1
         self.barred += bars
         self.article += article
         self.linked += link
@@ -96,7 +105,8 @@ class LineBuilder(HTMLParser):
         self.tags += 1
         for k in range(len(self.open) - 1, -1, -1):
             if self.open[k][0] == tag:
-                for _, bars, article, link in self.open[k:]:
+                self.region = self.open[k][4]
+                for _, bars, article, link, _ in self.open[k:]:
                     self.barred -= bars
                     self.article -= article
                     self.linked -= link
@@ -127,19 +137,39 @@ def smoothed(ratios: list[float], sigma: float = SIGMA) -> list[float]:
     return out
 
 
-def content_lines(lines: list[tuple]) -> list[int]:
+def best_region(regions: list[tuple[int, bool]], gains: list[tuple[int, float]]) -> int:
+    """The region with the greatest sum of gains, inner regions included; of near ones a marked one, of equal ones the innermost."""
+    sums = [0.0] * len(regions)
+    for region, gain in gains:
+        sums[region] += gain
+    for k in range(len(regions) - 1, 0, -1):  # inner regions come after outer ones
+        sums[regions[k][0]] += sums[k]
+    most = max(sums)
+    marked = [k for k in range(len(regions)) if regions[k][1] and sums[k] > 0 and sums[k] >= NEAR * most]
+    if marked:
+        return max(marked, key=lambda k: (sums[k], -k))
+    return max(k for k in range(len(regions)) if sums[k] >= most - 1e-9 * abs(most))
+
+
+def content_lines(lines: list[tuple], regions: list[tuple[int, bool]]) -> list[int]:
     """Positions of the content among the lines of a page."""
     free = [i for i, line in enumerate(lines) if not line[3]]
     if not free:
         return []
-    ratios = [(len(lines[i][0]) - lines[i][1]) / max(1, lines[i][2]) for i in free]
+    ratios = [math.log1p((len(lines[i][0]) - lines[i][1]) / max(1, lines[i][2])) for i in free]
     even = smoothed(ratios)
     mean = sum(even) / len(even)
     spread = math.sqrt(sum((x - mean) ** 2 for x in even) / len(even))
-    chosen = [x >= min(SHARE * spread, max(even)) and ratios[k] > 0 for k, x in enumerate(even)]
-    inside = [lines[i][4] for i in free]
-    if any(c and a for c, a in zip(chosen, inside)):
-        return [i for i, a in zip(free, inside) if a]
+    threshold = min(SHARE * spread, max(even))
+    chosen = [x >= threshold and ratios[k] > 0 for k, x in enumerate(even)]
+    if not any(chosen):
+        return []
+    best = best_region(regions, [(lines[i][4], x - threshold) for i, x in zip(free, even)])
+    if best:
+        inside = [False] * len(regions)
+        for k in range(best, len(regions)):
+            inside[k] = k == best or inside[regions[k][0]]
+        return [i for i in free if inside[lines[i][4]]]
     picked = [k for k, c in enumerate(chosen) if c]
     for a, b in zip(picked, picked[1:]):
         if 1 < b - a <= GAP + 1:
@@ -155,7 +185,7 @@ def main_text(html: str | None) -> str:
     builder.feed(html)
     builder.close()
     builder.end_line()
-    return " ".join(builder.lines[i][0] for i in content_lines(builder.lines))
+    return " ".join(builder.lines[i][0] for i in content_lines(builder.lines, builder.regions))
 
 
 def extract(pages: DataFrame, html: str = "html", keep: list[str] | None = None) -> DataFrame:

@@ -109,17 +109,21 @@ g AS (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, a, b, c) AS n FROM (
   SELECT doc_id, i, w[i] AS a, w[i + 1] AS b, w[i + 2] AS c FROM (SELECT doc_id, w, unnest(range(1, len(w) - 1)) AS i FROM t))),
 r AS (SELECT doc_id, count(DISTINCT p) AS n FROM (SELECT doc_id, unnest([i, i + 1, i + 2]) AS p FROM g WHERE n > 1) GROUP BY doc_id),
 f AS (SELECT t.doc_id, source, len(w)::BIGINT AS n_words, length(regexp_replace(text, '[\x20\x09-\x0D]+', '', 'g'))::BIGINT AS word_chars,
-  (length(text) - length(translate(text, '#*$%&|<>', '')))::BIGINT AS n_symbols, (len(lines) - len(list_distinct(lines)))::BIGINT AS n_dup_lines,
+  (length(text) - length(translate(text, '#*$%&|<>', '')))::BIGINT AS n_symbols, len(lines) AS n_lines, (len(lines) - len(list_distinct(lines)))::BIGINT AS n_dup_lines,
   coalesce(r.n, 0)::BIGINT AS n_repeat_words FROM t JOIN l USING (doc_id) LEFT JOIN r USING (doc_id)),
 b AS (SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed FROM f),
-h AS (SELECT source, count(*)::DOUBLE AS n, sum(base_failed::INTEGER)::DOUBLE AS failed FROM b GROUP BY source),
-m AS (SELECT sum(failed) / sum(n) AS mean, sum(n * (failed / n) * (failed / n)) / sum(n) AS square, sum(n) AS rows, count(*) AS hosts, sum(n * n) AS nn FROM h),
-v AS (SELECT mean, mean * (1 - mean) AS noise, (greatest(square - mean * mean, 0) - mean * (1 - mean) * hosts / rows)
+k AS (SELECT source, unnest([
+  {'rule': 1, 'failed': n_words < 50}, {'rule': 2, 'failed': 100 * n_repeat_words > 50 * n_words}, {'rule': 3, 'failed': 10 * n_symbols > n_words},
+  {'rule': 4, 'failed': 10 * n_dup_lines > 3 * n_lines}, {'rule': 5, 'failed': word_chars < 2 * n_words OR word_chars > 12 * n_words}]) AS x FROM b),
+h AS (SELECT source, x.rule AS rule, count(*)::DOUBLE AS n, sum(x.failed::INTEGER)::DOUBLE AS failed FROM k GROUP BY source, x.rule),
+m AS (SELECT rule, sum(failed) / sum(n) AS mean, sum(n * (failed / n) * (failed / n)) / sum(n) AS square, sum(n) AS rows, count(*) AS hosts, sum(n * n) AS nn FROM h GROUP BY rule),
+v AS (SELECT rule, mean, mean * (1 - mean) AS noise, (greatest(square - mean * mean, 0) - mean * (1 - mean) * hosts / rows)
   / greatest(1 - nn / (rows * rows), 1e-9) AS between_hosts FROM m),
-p AS (SELECT mean, CASE WHEN between_hosts > 0 THEN least(greatest(noise / between_hosts - 1, 1), 1e6) ELSE 1e6 END AS strength FROM v),
-s AS (SELECT source, (failed + mean * strength) / (n + strength) AS rate FROM h, p)
-SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, round(rate, 6) AS host_rate,
-  NOT base_failed AND rate <= 0.5 AS kept FROM b JOIN s ON s.source IS NOT DISTINCT FROM b.source
+p AS (SELECT rule, mean, noise, CASE WHEN between_hosts > 0 THEN least(greatest(noise / between_hosts - 1, 1), 1e6) ELSE 1e6 END AS strength FROM v),
+s AS (SELECT source, (failed + mean * strength) / (n + strength) AS rate, least(greatest(mean + 2 * sqrt(noise / (strength + 1)), 0.3), 0.5) AS most FROM h JOIN p USING (rule)),
+w AS (SELECT source, arg_max(rate, rate - most) AS rate, max(rate > most) AS rejected FROM s GROUP BY source)
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, round(rate, 6) AS host_rate, rejected AS host_rejected,
+  NOT base_failed AND NOT rejected AS kept FROM b JOIN w ON w.source IS NOT DISTINCT FROM b.source
 """
 
 

@@ -264,12 +264,38 @@ def test_quality_figures(spark, small, rows, awkward, empty):
     assert quality.verdicts(empty).count() == 0
 
 
+def host_rows(spark, data):
+    return spark.createDataFrame(
+        [(h, 10 if bad else 200, 0, 800, 0, 9, 0) for h, bad in data],
+        "host string, n_words long, n_repeat_words long, word_chars long, n_symbols long, n_lines long, n_dup_lines long",
+    )
+
+
 def test_host_rates_shrink(spark):
     data = [(f"h{k}", i < (9 if k == 0 else 1)) for k in range(20) for i in range(10)] + [("tiny", True)]
-    rows = spark.createDataFrame(data, "host string, base_failed boolean")
-    got = {r.host: r for r in quality.host_rates(rows).collect()}
-    assert got["h0"].rejected and not got["h1"].rejected
+    rates = quality.host_rates(host_rows(spark, data))
+    got = {r.host: r for r in rates.where("rule = 'short'").collect()}
+    assert got["h0"].shrunk > got["h0"].most and got["h1"].shrunk < got["h1"].most
     assert got["tiny"].shrunk < 1 and got["h0"].shrunk < 0.9 and got["h1"].shrunk > 0.1
+    gone = {r.host for r in quality.host_verdicts(rates).where("rejected").collect()}
+    assert "h0" in gone and not gone & {f"h{k}" for k in range(1, 20)}
+
+
+def test_bad_hosts_take_their_documents_along(spark):
+    """Three of 24 hosts break one rule each in most documents; their clean documents go by the host's verdict."""
+    good = " ".join(f"word{k}" for k in range(120))
+    bad = {"spam": "buy # now $ " + "% & * " * 30 + good, "lines": "a line that is here again\n" * 9 + good.replace("word7", "\n"), "short": "only a few words"}
+    docs = []
+    for k in range(24):
+        host, kind = f"host{k}", dict(enumerate(bad)).get(k)
+        for i in range(400 if k == 23 else 20):
+            text = bad[kind] if kind and i < 15 else "few" if i == 0 else good
+            docs.append((len(docs), f"{text} {i}", "en", host))
+    got = quality.verdicts(spark.createDataFrame(docs, SCHEMA)).collect()
+    host_of = {d[0]: d[3] for d in docs}
+    by_host = Counter(host_of[r.doc_id] for r in got if not r.base_failed and not r.kept)
+    assert by_host == {"host0": 20, "host1": 20, "host2": 5}
+    assert all(r.kept != r.base_failed for r in got if host_of[r.doc_id] not in by_host)
 
 
 # 6 language model
@@ -351,6 +377,36 @@ def test_extraction_on_pages(spark, small):
         assert r.text == " ".join(entities.unescape(re.sub(r"<[^>]+>", "", inner)).split()) and r.n_chars == len(r.text)
 
 
+UNMARKED = {
+    "as they are": lambda h: h,
+    "no article": lambda h: h.replace("<article", "<div").replace("</article", "</div"),
+    "flat": lambda h: re.sub("</?article>", "", h),
+    "no marks at all": lambda h: re.sub("<(/?)(?:article|nav|footer)", r"<\1div", h).replace(' class="ad"', ""),
+}
+
+
+@pytest.mark.parametrize("how, least", [("as they are", 1.0), ("no article", 1.0), ("flat", 1.0), ("no marks at all", 0.95)])
+def test_ratio_finds_the_article_without_its_marks(spark, medium, how, least):
+    """Mean F1 of the words against the article, over all pages."""
+    found = []
+    for (page,) in spark.read.parquet(f"{medium}/pages.parquet").select("html").collect():
+        want, got = (Counter(html_extract.main_text(x).split()) for x in (page, UNMARKED[how](page)))
+        found.append(2 * sum((want & got).values()) / max(1, sum(want.values()) + sum(got.values())))
+    assert np.mean(found) >= least
+
+
+def test_ratio_decides_against_a_marked_region_of_links():
+    long = "This is a sentence of the story that goes on for a while. " * 8
+    links = "".join(f"<li><a href={k}>Link number {k}</a>" for k in range(30))
+    page = f"<body><article><ul>{links}</ul><p>By us.</p></article><div><p>{long}</p><p>Yes.</p><p>{long}</p></div></body>"
+    assert html_extract.main_text(page) == " ".join(f"{long}Yes. {long}".split())
+
+
+def test_extraction_of_a_very_long_page():
+    page = "<body><article>" + "<p>Some words of a paragraph.</p>" * 200_000 + "</article></body>"
+    assert html_extract.main_text(page).count("paragraph") == 200_000
+
+
 def test_extraction_of_awkward_rows(spark):
     pages = spark.createDataFrame(
         [(1, "u", None, 5), (2, None, "", 5), (2, None, "", 5), (3, "v", "<<p>&#x41; < b", 6), (None, "w", "<p" * 5000, 6)],
