@@ -4,19 +4,24 @@ A sentence of N tokens has N signatures, the hashes of what is left when one tok
 sentence stays if no earlier sentence that stays shares a signature with it. "Shares a signature" is
 symmetric, so that is the lexicographically first maximal independent set of a graph, and rounds of
 aggregations find it: a sentence that is first in all its buckets stays, sentences in a bucket of one
-that stays go, and so on with the rest. Buckets are only ever aggregated to their minimum, so a bucket of
-any size is no burden on one task.
+that stays go, and so on with the rest. Equal sentences share all signatures, so only the first of them can
+stay: the others go before signatures are made, and a bucket holds distinct sentences alone. Buckets are only ever
+aggregated to their minimum, so a bucket of any size is no burden on one task.
 
-Signatures are two 64-bit hashes, so chance meetings stay rare at 10^12 of them.
+The hash of a token sequence is the sum of its word hashes times powers of a base (modulo 2^64), so that all signatures of a
+sentence come from its running sums, in time linear in its length. Two bases and two word hashes make 128 bits, so chance
+meetings stay rare at 10^12 signatures.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pairsieve.functions import text as tx
-from pairsieve.runtime import cut
+from pairsieve.runtime import bound_arrow, cut, written
 
 VARIANTS = ("leave_one_out", "with_full", "exact")
 
@@ -33,66 +38,146 @@ def stacked(pairs: DataFrame, lowercase: bool = False) -> DataFrame:
     )
 
 
-def signatures_of(text: Column, variant: str) -> Column:
-    """Distinct signatures of a blank-joined text; a blank text has none."""
-    tokens = F.split(text, " ")
-
-    def pair(joined):
-        return F.struct(F.xxhash64(joined).alias("h1"), F.xxhash64(joined, F.lit(7)).alias("h2"))
-
-    full = F.array(pair(text))
+# Two odd 64-bit bases of the sequence hashes.
+BASES = (0x9E3779B97F4A7C15, 0xD1B54A32D192ED03)
+
+
+def sequence_hashes(words: np.ndarray, bounds: np.ndarray, variant: str, base: int) -> np.ndarray:
+    """Signatures of all rows, one after another: per row one for each token left out, preceded by the whole (``with_full``),
+    or the whole alone (``exact``). ``words``: 64-bit hashes of the tokens; ``bounds``: where rows begin and end."""
+    sizes = np.diff(bounds)
+    with np.errstate(over="ignore"):
+        powers = np.cumprod(np.full(int(sizes.max(initial=0)) + 1, base, np.uint64), dtype=np.uint64)
+        place = np.arange(len(words)) - np.repeat(bounds[:-1], sizes)
+        terms = words.view(np.uint64) * powers[place]
+        running = np.concatenate([np.zeros(1, np.uint64), np.cumsum(terms, dtype=np.uint64)])
+        before = running[:-1] - np.repeat(running[bounds[:-1]], sizes)
+        whole = running[bounds[1:]] - running[bounds[:-1]]
+        behind = np.repeat(whole, sizes) - before - terms
+        inverse = np.uint64(pow(base, -1, 1 << 64))
+        left_out = before + behind * inverse
+        # The number of tokens goes in, so that what a length leaves never meets another length by a null hash.
+        full = (whole ^ sizes.astype(np.uint64)) * np.uint64(BASES[1])
+        left_out = (left_out ^ np.repeat(sizes - 1, sizes).astype(np.uint64)) * np.uint64(BASES[1])
+    if variant == "leave_one_out":
+        return left_out
     if variant == "exact":
-        found = full
-    else:
-        left_out = F.transform(
-            F.sequence(F.lit(1), F.size(tokens)),
-            lambda i: pair(
-                F.array_join(F.concat(F.slice(tokens, F.lit(1), i - 1), F.slice(tokens, i + 1, F.size(tokens))), " ")
-            ),
-        )
-        found = F.concat(full, left_out) if variant == "with_full" else left_out
-    return F.when(text == "", F.array().cast("array<struct<h1:bigint,h2:bigint>>")).otherwise(F.array_distinct(found))
+        return full
+    out = np.empty(len(words) + len(sizes), np.uint64)
+    firsts = bounds[:-1] + np.arange(len(sizes))
+    rest = np.ones(len(out), bool)
+    rest[firsts] = False
+    out[firsts], out[rest] = full, left_out
+    return out
 
 
 def signatures(rows: DataFrame, variant: str = "leave_one_out", shared_sides: bool = True) -> DataFrame:
-    """(v, h1, h2) of ``rows`` (v, text, side); without ``shared_sides`` each side has a set of its own."""
+    """(v, h1, h2) of ``rows`` (v, text, side), each once per row; a blank text has none. Without ``shared_sides`` each side
+    has a set of its own."""
     if variant not in VARIANTS:
         raise ValueError(f"variant must be one of {VARIANTS}")
-    found = rows.select("v", "side", F.explode(signatures_of(F.col("text"), variant)).alias("s"))
-    h1 = F.col("s.h1") if shared_sides else F.xxhash64("s.h1", "side")
-    return found.select("v", h1.alias("h1"), F.col("s.h2").alias("h2")).distinct()
+    bound_arrow(rows.sparkSession)
+    tokens = F.split("text", " ")
+    salt = F.lit(0).cast("long") if shared_sides else F.xxhash64("side")
+
+    def hashed(seed):
+        return F.transform(tokens, lambda w: F.xxhash64(w, F.lit(seed))).alias(f"w{seed}")
+
+    ready = rows.where("text IS NOT NULL AND text != ''").select("v", salt.alias("salt"), hashed(0), hashed(1))
+
+    def hash_rows(batches):
+        for batch in batches:
+            columns = [batch.column("w0"), batch.column("w1")]
+            bounds = columns[0].offsets.to_numpy().astype(np.int64)
+            found = [
+                sequence_hashes(c.values.slice(bounds[0], bounds[-1] - bounds[0]).to_numpy(zero_copy_only=False), bounds - bounds[0], variant, base)
+                for c, base in zip(columns, BASES)
+            ]
+            sizes = np.diff(bounds)
+            each = {"leave_one_out": sizes, "with_full": sizes + 1, "exact": np.ones_like(sizes)}[variant]
+            row = np.repeat(np.arange(len(sizes)), each)
+            found = [f ^ np.repeat(batch.column("salt").to_numpy().view(np.uint64), each) for f in found]
+            # Once per row: neighbours that are equal tokens leave the same rest.
+            order = np.lexsort((found[1], found[0], row))
+            h1, h2, row = found[0][order], found[1][order], row[order]
+            new = np.ones(len(row), bool)
+            new[1:] = (np.diff(row) != 0) | (h1[1:] != h1[:-1]) | (h2[1:] != h2[:-1])
+            v = batch.column("v").take(pa.array(row[new]))
+            yield pa.RecordBatch.from_arrays([v, pa.array(h1[new].view(np.int64)), pa.array(h2[new].view(np.int64))], ["v", "h1", "h2"])
+
+    kind = rows.schema["v"].dataType.simpleString()
+    return ready.mapInArrow(hash_rows, f"v {kind}, h1 long, h2 long")
 
 
 def contested(sigs: DataFrame) -> DataFrame:
-    """Signatures of buckets with two vertices or more; most buckets have one and leave here."""
+    """Signatures of buckets with two vertices or more; most buckets have one and leave here. ``sigs`` is read twice."""
     many = sigs.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("h1", "h2")
     return sigs.join(many, ["h1", "h2"], "left_semi")
 
 
-def greedy_losers(sigs: DataFrame, rounds: int = 200) -> DataFrame:
+def repeats(rows: DataFrame, shared_sides: bool = True) -> DataFrame:
+    """(v): rows (v, text, side) whose text an earlier row has. Blank texts repeat nothing."""
+    salt = F.lit(0) if shared_sides else F.xxhash64("side")
+    hashed = rows.where("text IS NOT NULL AND text != ''").select("v", F.xxhash64("text", salt).alias("h1"), F.xxhash64("text", F.lit(7), salt).alias("h2"))
+    first = hashed.groupBy("h1", "h2").agg(F.min("v").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    return hashed.join(first, ["h1", "h2"]).where("v != first").select("v")
+
+
+#: Live signatures that one task settles at the end, by the sequential pass itself.
+LAST_ROWS = 200_000
+
+
+def settled(live: DataFrame) -> DataFrame:
+    """(v): the losers among few live signatures, by the sequential pass in one task."""
+
+    def walk(batches):
+        held = [[b.column(c).to_numpy(zero_copy_only=False) for c in ("v", "h1", "h2")] for b in batches]
+        v, h1, h2 = (np.concatenate([np.zeros(0, np.int64), *x]) for x in (zip(*held) if held else ((), (), ())))
+        order = np.argsort(v, kind="stable")
+        v, keys = v[order], list(zip(h1[order].tolist(), h2[order].tolist()))
+        starts = np.flatnonzero(np.concatenate([np.ones(min(1, len(v)), bool), v[1:] != v[:-1]]))
+        seen, lost = set(), []
+        for x, y in zip(starts, [*starts[1:], len(v)]):
+            if any(k in seen for k in keys[x:y]):
+                lost.append(v[x])
+            else:
+                seen.update(keys[x:y])
+        yield pa.RecordBatch.from_arrays([pa.array(np.array(lost, np.int64))], ["v"])
+
+    return live.select(F.col("v").cast("long").alias("v"), "h1", "h2").coalesce(1).mapInArrow(walk, "v long")
+
+
+def greedy_losers(sigs: DataFrame) -> DataFrame:
     """(v): vertices that an earlier one which stays rules out, exactly as in a sequential pass.
 
-    Every round decides at least the first undecided vertex, and in practice nearly all; each is
-    checkpointed. RuntimeError if ``rounds`` do not settle it, so nothing is ever left undecided.
+    Every round decides at least the first undecided vertex of each connected part, and in practice nearly all; what a round
+    leaves is written. Once LAST_ROWS signatures or fewer are live, one task walks them in order, so there is no
+    bound on the rounds and nothing is ever left undecided.
     """
-    live = cut(contested(sigs))
+    live = written(contested(written(sigs, "signatures")), "live")
     lost = None
-    for _ in range(rounds):
-        if live.isEmpty():
-            break
+    while True:
+        few = live.limit(LAST_ROWS + 1).count() <= LAST_ROWS
+        if few:
+            out = settled(live)
+            return out if lost is None else lost.union(out)
         first = live.groupBy("h1", "h2").agg(F.min("v").alias("first"))
         marked = live.join(first, ["h1", "h2"])
         # Stays: first in each of its buckets.
         stay = marked.groupBy("v").agg(F.min((F.col("v") == F.col("first")).cast("int")).alias("all")).where("all = 1").select("v")
-        stay = cut(stay)
+        stay = written(stay, "stay")
         taken = live.join(stay, "v", "left_semi").select("h1", "h2").distinct()
-        out = live.join(taken, ["h1", "h2"], "left_semi").join(stay, "v", "left_anti").select("v").distinct()
-        out = cut(out)
+        out = live.join(taken, ["h1", "h2"], "left_semi").select("v").distinct().join(stay, "v", "left_anti")
+        out = written(out, "out")
         lost = out if lost is None else lost.union(out)
-        live = cut(live.join(stay, "v", "left_anti").join(out, "v", "left_anti"))
-    else:
-        raise RuntimeError("the rounds did not settle; raise their number")
-    return lost if lost is not None else sigs.select("v").limit(0)
+        live = written(live.join(stay.union(out), "v", "left_anti"), "live")
+
+
+def losers(rows: DataFrame, variant: str = "leave_one_out", shared_sides: bool = True) -> DataFrame:
+    """(v): rows (v, text, side) that a sequential pass over v rejects; equal texts are met before signatures are made."""
+    rows = written(rows, "vertices")
+    again = written(repeats(rows, shared_sides), "repeats")
+    return again.union(greedy_losers(signatures(rows.join(again, "v", "left_anti"), variant, shared_sides)))
 
 
 def near_dedup(
@@ -103,7 +188,6 @@ def near_dedup(
     order: str | None = None,
     lowercase: bool = False,
     self_conflict: bool = True,
-    rounds: int = 200,
 ) -> DataFrame:
     """``pairs`` with ``redundant``.
 
@@ -122,17 +206,15 @@ def near_dedup(
     else:
         rows = stacked(pairs.select("pair_id", "src", "tgt"), lowercase)
     if unit == "sentence":
-        sigs = signatures(rows.withColumnRenamed("sid", "v"), variant, shared_sides)
-        lost = greedy_losers(sigs, rounds).select(F.shiftright("v", 1).alias("key"))
+        lost = losers(rows.withColumnRenamed("sid", "v"), variant, shared_sides).select(F.shiftright("v", 1).alias("key"))
     elif unit == "pair":
         by_pair = rows.select(F.shiftright("sid", 1).alias("v"), "side", "text")
-        sigs = signatures(by_pair, variant, shared_sides)
-        own = None
+        each = written(signatures(by_pair, variant, shared_sides), "pair-signatures")  # once per side
+        sigs, own = each.distinct(), None
         if self_conflict and shared_sides:
-            sides = by_pair.select("v", "side", F.explode(signatures_of(F.col("text"), variant)).alias("s")).distinct()
-            own = cut(sides.groupBy("v", "s").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("v").distinct())
+            own = cut(each.groupBy("v", "h1", "h2").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("v").distinct())
             sigs = sigs.join(own, "v", "left_anti")
-        lost = greedy_losers(sigs, rounds).select(F.col("v").alias("key"))
+        lost = greedy_losers(sigs).select(F.col("v").alias("key"))
         if own is not None:
             lost = lost.union(own.select(F.col("v").alias("key")))
     else:
@@ -182,7 +264,7 @@ def near_dedup_batch(batch: DataFrame, store: DataFrame | None, variant: str = "
     order give the result of one pass over everything.
     """
     rows = stacked(batch.select("pair_id", "src", "tgt")).withColumnRenamed("sid", "v")
-    sigs = cut(signatures(rows, variant))
+    sigs = written(signatures(rows, variant), "batch-signatures")
     old = sigs.select("v").limit(0) if store is None else sigs.join(store, ["h1", "h2"], "left_semi").select("v").distinct()
     old = cut(old)
     fresh = sigs.join(old, "v", "left_anti")
@@ -196,7 +278,7 @@ def near_dedup_batch(batch: DataFrame, store: DataFrame | None, variant: str = "
 def dedup_cost(pairs: DataFrame, variant: str = "leave_one_out") -> DataFrame:
     """One row: sentences, signatures, contested signatures, and the comparisons of the quadratic form avoided."""
     rows = stacked(pairs).withColumnRenamed("sid", "v")
-    sigs = signatures(rows, variant)
+    sigs = written(signatures(rows, variant), "signatures")
     n = rows.agg(F.count(F.lit(1)).alias("sentences"))
     s = sigs.agg(F.count(F.lit(1)).alias("signatures"))
     c = contested(sigs).agg(F.count(F.lit(1)).alias("contested"))

@@ -225,7 +225,7 @@ SELECT page_id, unnest(l) AS piece, generate_subscripts(l, 1) AS sn FROM (
     SELECT page_id, @UNESCAPED@ AS t FROM pages))""")
 view("page_sentences", "page_pieces", f"""
 SELECT page_id * 100000 + sn AS v, text FROM (SELECT page_id, sn, {parted("replace(piece, '#', '_')")} AS text FROM page_pieces)
-WHERE {count('text')} BETWEEN 3 AND 50""")
+WHERE {count('text')} >= 3""")
 greedy("pages_loo", "page_sentences", "SELECT v, 0 AS side, text FROM page_sentences")
 
 # Lexicon: five iterations over co-occurrence rows with multiplicities.

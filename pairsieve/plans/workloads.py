@@ -181,10 +181,10 @@ def dedup_by_score(spark, d):
 
 
 def dedup_documents(spark, d):
-    """Near-duplicates among the sentences of the documents, each language by itself."""
-    s = views.sentences(spark, d).where("n BETWEEN 3 AND 50")
+    """Near-duplicates among the sentences of the documents from three tokens on, each language by itself."""
+    s = views.sentences(spark, d).where("n >= 3")
     rows = s.select((F.col("doc_id") * 100000 + F.col("sn")).alias("v"), F.xxhash64("lang").alias("side"), "lang", "text")
-    lost = dedup.greedy_losers(dedup.signatures(rows, shared_sides=False))
+    lost = dedup.losers(rows.select("v", "side", "text"), shared_sides=False)
     met = rows.join(lost.withColumn("__lost", F.lit(True)), "v", "left")
     return met.groupBy("lang").agg(
         F.count(F.lit(1)).alias("sentences"), F.sum(F.col("__lost").isNotNull().cast("long")).alias("redundant")
@@ -208,7 +208,7 @@ def dedup_part_names(spark, d):
     """Leave-one-out duplicates among short strings of the star schema, rolled up by manufacturer prefix."""
     part = table(spark, d, "part")
     rows = part.select(F.col("p_partkey").alias("v"), F.lit(0).alias("side"), F.lower("p_name").alias("text"), F.substring("p_type", 1, 8).alias("kind"))
-    lost = dedup.greedy_losers(dedup.signatures(rows.select("v", "side", "text")))
+    lost = dedup.losers(rows.select("v", "side", "text"))
     met = rows.join(lost.withColumn("__lost", F.lit(True)), "v", "left")
     return met.rollup("kind").agg(F.count(F.lit(1)).alias("parts"), F.sum(F.col("__lost").isNotNull().cast("long")).alias("redundant"))
 
@@ -218,10 +218,10 @@ def dedup_turns(spark, d):
 
 
 def dedup_pages(spark, d):
-    """Near-duplicates among the sentences of all pages."""
-    s = views.page_sentences(spark, d).where("n BETWEEN 3 AND 50")
+    """Near-duplicates among the sentences of all pages, from three tokens on."""
+    s = views.page_sentences(spark, d).where("n >= 3")
     rows = s.select((F.col("doc_id") * 100000 + F.col("sn")).alias("v"), F.lit(0).alias("side"), "text")
-    lost = dedup.greedy_losers(dedup.signatures(rows))
+    lost = dedup.losers(rows)
     met = rows.join(lost.withColumn("__lost", F.lit(True)), "v", "left")
     return met.select("v", F.col("__lost").isNotNull().alias("redundant"))
 

@@ -100,8 +100,7 @@ def first_owners(stream: DataFrame) -> DataFrame:
         yield pd.DataFrame({"h1": [key[0]], "h2": [key[1]], "first": [least]})
 
     rows = dedup.stacked(stream.select("pair_id", "src", "tgt")).withColumnRenamed("sid", "v")
-    sigs = rows.select("v", F.explode(dedup.signatures_of(F.col("text"), "leave_one_out")).alias("s"))
-    keyed = sigs.select("v", F.col("s.h1").alias("h1"), F.col("s.h2").alias("h2")).groupBy("h1", "h2")
+    keyed = dedup.signatures(rows).groupBy("h1", "h2")
     return keyed.applyInPandasWithState(owner, "h1 long, h2 long, first long", "first long", "update", "NoTimeout")
 
 

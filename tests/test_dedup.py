@@ -68,9 +68,11 @@ def test_what_leave_one_out_sees_and_misses(spark):
     assert plain[2] and not plain[3] and full[3] and plain[4] and plain[6] and plain[5]
 
 
-@pytest.mark.parametrize("seed", [1, 2, 3])
+@pytest.mark.parametrize("seed, last", [(1, 0), (2, 40), (3, dedup.LAST_ROWS)])
 @pytest.mark.parametrize("shared", [True, False])
-def test_equal_to_one_pass_on_random_corpora(spark, seed, shared):
+def test_equal_to_one_pass_on_random_corpora(spark, monkeypatch, seed, last, shared):
+    """By rounds alone, by some rounds and a last task, and by the last task alone."""
+    monkeypatch.setattr(dedup, "LAST_ROWS", last)
     r = random.Random(seed)
     pairs = [(k, " ".join(r.choice("abcd") for _ in range(r.randint(1, 4))), " ".join(r.choice("abcd") for _ in range(r.randint(1, 5)))) for k in range(120)]
     df = frame(spark, pairs).repartition(seed + 2)
@@ -113,6 +115,17 @@ def test_signatures_contain_the_quadratic_matches_of_equal_length(spark):
         dedup.allpairs_baseline(df, most=2)
 
 
+def test_sequence_hashes_are_those_of_what_is_left():
+    r = random.Random(4)
+    rows = [[r.randint(0, 5) for _ in range(r.randint(1, 9))] for _ in range(200)] + [[r.randint(0, 5) for _ in range(3000)]]
+    number = {k: r.getrandbits(64) for k in range(6)}
+    words = dedup.np.array([number[w] for row in rows for w in row], dedup.np.uint64).view(dedup.np.int64)
+    bounds = dedup.np.cumsum([0, *map(len, rows)])
+    found = dedup.sequence_hashes(words, bounds, "with_full", dedup.BASES[0]).tolist()
+    want = [x for row in rows for x in (tuple(row), *[tuple(row[:i] + row[i + 1 :]) for i in range(len(row))])]
+    assert len(found) == len(want) and len(set(zip(found, want))) == len(set(found)) == len(set(want))
+
+
 def test_empty_and_null(spark):
     assert dedup.near_dedup(frame(spark, [])).count() == 0
     assert got(dedup.near_dedup(frame(spark, [(1, None, "a b c"), (2, "", "d e f"), (3, None, "a b c")]))) == {1: False, 2: False, 3: True}
