@@ -43,7 +43,7 @@ _WORD = (
 )
 
 #: Words, and distinct words, after which a block of documents ends.
-BLOCK_WORDS, BLOCK_DISTINCT = 4_000_000, 400_000
+BLOCK_WORDS, BLOCK_DISTINCT = 2_500_000, 250_000
 #: Buckets of the word table. A worker holds the distinct words of one.
 BUCKETS = 4096
 #: Words that a worker of the record writer remembers (about 100 bytes each).
@@ -259,11 +259,11 @@ def number_words(docs: DataFrame, spec_json: str, text: str, keep: list[str]) ->
     """Blocks of documents and the lists of their distinct words.
 
     Rows of documents: dest (block), row (the columns ``keep``), places (of each word in the block's list). Rows
-    of lists: dest (-1 - bucket), block, places, words. A block is named by its partition and number, so a repeated
+    of lists: dest (-1 - bucket), block, places, lengths and words (bytes one after another). A block is named by its partition and number, so a repeated
     task names its blocks alike.
     """
     ready = docs.select(F.struct(*[F.col(f"`{c}`") for c in keep]).alias("row"), split_words(F.col(f"`{text}`"), special_strings(spec_json)).alias("words"))
-    fields = [("dest", T.LongType()), ("block", T.LongType()), ("row", ready.schema["row"].dataType), ("places", T.BinaryType()), ("words", T.ArrayType(T.StringType()))]
+    fields = [("dest", T.LongType()), ("block", T.LongType()), ("row", ready.schema["row"].dataType), ("places", T.BinaryType()), ("lengths", T.BinaryType()), ("words", T.BinaryType())]
     schema = T.StructType([T.StructField(n, t) for n, t in fields])
     names = schema.names
 
@@ -271,15 +271,18 @@ def number_words(docs: DataFrame, spec_json: str, text: str, keep: list[str]) ->
         part, turn, place, seen, kind = TaskContext.get().partitionId() << 24, 0, {}, 0, None
 
         def lists():
-            block, words = part + turn, pa.array(list(place), pa.string())
+            block, words = part + turn, pa.array(list(place), pa.large_string())
             bucket = np.fromiter((zlib.crc32(w.encode()) % BUCKETS for w in place), np.int64, len(place))
             order = np.argsort(bucket, kind="stable")
             bucket = bucket[order]
             first = np.flatnonzero(np.diff(bucket, prepend=-1))
             bounds = np.append(first, len(order))
+            words = words.take(pa.array(order))
+            ends = np.frombuffer(words.buffers()[1], np.int64)[: len(words) + 1]
+            raw = pa.Array.from_buffers(pa.large_binary(), len(first), [None, pa.py_buffer(ends[bounds].copy()), words.buffers()[2]])
             columns = [
                 pa.array(-1 - bucket[first]), pa.array(np.full(len(first), block)), pa.nulls(len(first), kind),
-                pack(order, bounds), pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), words.take(pa.array(order))),
+                pack(order, bounds), pack(np.diff(ends), bounds), raw.cast(pa.binary()),
             ]
             return pa.RecordBatch.from_arrays(columns, names)
 
@@ -289,9 +292,9 @@ def number_words(docs: DataFrame, spec_json: str, text: str, keep: list[str]) ->
             for a, b in stretches(offsets):
                 coded = column.values.slice(offsets[a], offsets[b] - offsets[a]).dictionary_encode()
                 at = np.fromiter((place.setdefault(w, len(place)) for w in coded.dictionary.to_pylist()), np.int64, len(coded.dictionary))
-                block, empty = np.full(b - a, part + turn), pa.nulls(b - a, pa.list_(pa.string()))
+                block, empty = np.full(b - a, part + turn), pa.nulls(b - a, pa.binary())
                 packed = pack(at[coded.indices.to_numpy()], offsets[a : b + 1] - offsets[a])
-                yield pa.RecordBatch.from_arrays([pa.array(block), pa.array(block), batch.column("row").slice(a, b - a), packed, empty], names)
+                yield pa.RecordBatch.from_arrays([pa.array(block), pa.array(block), batch.column("row").slice(a, b - a), packed, empty, empty], names)
                 seen += offsets[b] - offsets[a]
                 if seen >= BLOCK_WORDS or len(place) >= BLOCK_DISTINCT:
                     yield lists()
@@ -310,11 +313,13 @@ def encode_lists(numbered: DataFrame, spec_json) -> DataFrame:
         for batch in batches:
             # The rows of documents share the shuffle and pass by; a filter in the plan would part the two readers.
             batch = batch.filter(pc.less(batch.column("dest"), 0))
-            column = batch.column("words")
-            bounds = column.offsets.to_numpy().astype(np.int64)
-            words = column.values.slice(bounds[0], bounds[-1] - bounds[0]).to_pylist()
+            if not len(batch):
+                continue
+            lengths, bounds = unpack(batch.column("lengths"))
+            raw, ends = b"".join(batch.column("words").to_pylist()), np.concatenate([[0], np.cumsum(lengths)])
+            words = pa.Array.from_buffers(pa.large_string(), len(lengths), [None, pa.py_buffer(ends), pa.py_buffer(raw)]).to_pylist()
             found = []
-            for dest, x, y in zip(batch.column("dest").to_pylist(), bounds - bounds[0], bounds[1:] - bounds[0]):
+            for dest, x, y in zip(batch.column("dest").to_pylist(), bounds, bounds[1:]):
                 if dest != bucket:
                     bucket, known = dest, {}
                 for w in words[x:y]:
@@ -323,7 +328,6 @@ def encode_lists(numbered: DataFrame, spec_json) -> DataFrame:
                 found += [known[w] for w in words[x:y]]
             sizes = np.fromiter(map(len, found), np.int64, len(found))
             ids = np.fromiter((i for x in found for i in x), np.int64, int(sizes.sum()))
-            bounds = bounds - bounds[0]
             columns = [batch.column("block"), batch.column("places"), pack(sizes, bounds), pack(ids, np.concatenate([[0], np.cumsum(sizes)])[bounds])]
             yield pa.RecordBatch.from_arrays(columns, ["block", "places", "sizes", "ids"])
 
