@@ -16,7 +16,8 @@ distances of whole blocks are added up in carry-save counters, and a block is le
 is beyond the radius. A group gives one edge per linked node, never all pairs, and fingerprints
 that are in one tree already are not compared again; components are the same.
 
-Null texts are empty (fingerprint zero, linked like any other). Repeated rows share a component. A null
+Null texts are empty (fingerprint zero, linked like any other). Very long texts are hashed whole, their bits counted by
+stretches. Repeated rows share a component; of ties the least doc_id names it. A null
 doc_id never names a component unless all ids of it are null. Extra columns are ignored by
 ``near_copies`` and kept by ``drop_near_copies``. Empty tables give empty results.
 """
@@ -339,7 +340,7 @@ def _grouped(rows: DataFrame, node: str, tables, radius: int, words: int) -> Dat
         prints = prints.withColumn(node, F.col("node"))
     roots = components(candidate_links(prints.select("node", *names), tables, radius, words))
     rooted = prints.select("node", "least").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    named = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
+    named = written(rooted.groupBy("root").agg(F.min("least").alias("component_id")), "components")
     of_node = rooted.select("node", "root").join(named, "root")
     return rows.join(of_node, rows[node] == of_node["node"]).select("doc_id", "code", "fp0", "root", "component_id")
 
@@ -368,7 +369,7 @@ def similar_texts(docs: DataFrame, text: str = "text", shingle: int = 5, least:
     roots = components(jaccard.links(sets_of, least))
     rows = docs.select("doc_id", F.xxhash64(lowered).alias("code"))
     rooted = rows.join(roots.withColumnRenamed("node", "code"), "code", "left").withColumn("root", F.coalesce("root", "code"))
-    named = rooted.groupBy("root").agg(F.min("doc_id").alias("component_id"))
+    named = written(rooted.groupBy("root").agg(F.min("doc_id").alias("component_id")), "components")
     return rooted.join(named, "root").select("doc_id", "code", "root", "component_id")
 
 
