@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -24,7 +25,7 @@ def shared_dir(spark: SparkSession) -> str:
     context = spark.sparkContext
     path = context.getCheckpointDir() or context.getConf().get("spark.checkpoint.dir", None)
     if path is None:
-        if not context.master.startswith("local"):
+        if not re.fullmatch(r"local(\[.*\])?", context.master):
             raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         path = tempfile.mkdtemp(prefix="pairsieve-")
     if context.getCheckpointDir() is None:
@@ -47,6 +48,12 @@ def work_path(spark: SparkSession, tag: str) -> str:
     return f"{_folders[app]}/{tag}-{uuid.uuid4().hex}"
 
 
+def qualified(spark: SparkSession, path: str) -> str:
+    """The path with the scheme of its store; one without a scheme is in the default store of the cluster, as for Spark's readers."""
+    found = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return found.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).makeQualified(found).toString()
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Reliable checkpoint: survives lost executors, and Spark's cleaner can remove it later."""
     shared_dir(df.sparkSession)
