@@ -4,9 +4,10 @@ Features of a text are the hashed words, pairs of neighbours and pairs with one
 once. FTRL-proximal learning has a rate for each coordinate, and its L1 term leaves most weights at zero,
 so the model is a short list of (index, weight) of at most 2**BITS entries, which is broadcast.
 
-Learning uses a bounded sample of labelled rows (TRAIN_ROWS, chosen by a hash of the id); scoring reads
-every row and the whole text. Null and empty texts get the score of the bias alone. Repeated rows
-get equal scores. Rows with a null id are scored and count as not held out. Extra columns are ignored
+Learning uses a bounded sample of labelled rows: in the order of a hash of the id, TRAIN_ROWS at most and those whose
+features come to TRAIN_FEATURES at most, so what the learning task holds is bounded however long texts are; scoring reads
+every row and the whole text, very long ones in stretches of whole rows. Null and empty texts get the score of the bias alone.
+Repeated rows get equal scores; ties of the hash go by the id. Rows with a null id are scored and count as not held out. Extra columns are ignored
 by ``scored`` and kept by ``drop_toxic``. Without labelled rows of both kinds every score is the
 share of label 1 (0 without any). Empty tables give empty results.
 """
@@ -22,11 +23,13 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from pairsieve.llm.texts import id_share, spare
-from pairsieve.runtime import bound_arrow
+from pairsieve.runtime import bound_arrow, written
 
 BITS = 20
 #: Most labelled rows that the model learns from.
 TRAIN_ROWS = 16_000
+#: Most features of all rows that the model learns from (four bytes each), the first row always included.
+TRAIN_FEATURES = 64_000_000
 EPOCHS, ALPHA, BETA, L2 = 6, 1.0, 1.0, 0.1
 #: L1 in units of the square root of the sample's rows, as the sums that it holds against grow like that.
 L1_UNIT = 0.1
@@ -136,7 +139,18 @@ def train(docs: DataFrame, labels: DataFrame, text: str = "text", held_out_share
             kept = np.append(kept, 1 << BITS)
         yield pa.RecordBatch.from_arrays([pa.array(kept), pa.array(w[kept])], ["at", "w"])
 
-    packed = rows.mapInArrow(compact, "id long, label int, at array<int>").repartition(1)
+    packed = written(rows.mapInArrow(compact, "id long, label int, at array<int>"), "toxicity-sample")
+    order = [F.xxhash64("id").alias("h"), F.col("id"), F.size("at").alias("n")]
+    used, last = 0, None
+    for r in packed.select(*order).orderBy("h", "id", "n").limit(TRAIN_ROWS).collect():  # three numbers a row
+        used += r["n"]
+        if last is not None and used > TRAIN_FEATURES:
+            break
+        last = (r["h"], r["id"])
+    if last is None:
+        return np.array([1 << BITS]), np.array([-35.0])
+    within = (F.xxhash64("id") < last[0]) | ((F.xxhash64("id") == last[0]) & (F.col("id") <= last[1]))
+    packed = packed.where(within).repartition(1)
     model = packed.mapInArrow(learn, "at long, w double").toArrow()
     if not model.num_rows:
         return np.array([1 << BITS]), np.array([-35.0])
