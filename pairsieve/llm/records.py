@@ -11,9 +11,9 @@ The checksum is CRC-32 rotated right by 15 bits plus a constant, so that checksu
 hold checksums stay sound. The index is a Parquet table (file, row, doc_id, offset, length, n_tokens,
 start_in_file); readers may take its rows in any order.
 
-Rows are written in ascending doc_id order (null ids first; equal ids in no set order), over files
-numbered in that order. Null texts are empty: their record holds the end id alone. Repeated rows
-give repeated records. Extra columns are ignored. An empty table gives an empty index.
+Rows are written in ascending doc_id order (null ids first; ties of ids by a checksum of the text, then by the text), over
+files numbered in that order. Null texts are empty: their record holds the end id alone. Very long texts are encoded whole.
+Repeated rows give repeated records. Extra columns are ignored. An empty table gives an empty index.
 """
 
 from __future__ import annotations
@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pairsieve.llm.bpe import special_strings, split_words, tokenizer_json, worker_coder
-from pairsieve.runtime import bound_arrow, work_path, written
+from pairsieve.runtime import bound_arrow, qualified, work_path, written
 
 # Fixed values of the file format.
 MAGIC = b"PSREC1"
@@ -68,14 +68,13 @@ def parse(payload, width: int) -> tuple[int | None, np.ndarray]:
 
 
 def store_of(path: str):
-    """(file system, path in it) of a path or URI that driver and executors share."""
+    """(file system, path in it) of a URI that driver and executors share."""
     from pyarrow import fs
 
-    if "://" not in path and not path.startswith("file:"):
-        return fs.LocalFileSystem(), path
-    if path.startswith("file:"):
-        return fs.LocalFileSystem(), path.removeprefix("file://").removeprefix("file:")
-    return fs.FileSystem.from_uri(path)
+    scheme, _, rest = path.partition(":")
+    if scheme == "file":
+        return fs.LocalFileSystem(), "/" + rest.lstrip("/")
+    return fs.FileSystem.from_uri(f"s3:{rest}" if scheme in ("s3a", "s3n") else path)
 
 
 def file_name(part: int) -> str:
@@ -93,11 +92,12 @@ def write_records(
     """
     spark = docs.sparkSession
     bound_arrow(spark)
-    folder = folder or work_path(spark, "records")
+    folder = qualified(spark, folder or work_path(spark, "records"))
     spec = tokenizer_json(path)
     shared = spark.sparkContext.broadcast(spec)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(text).alias("text"))
-    ordered = docs.repartitionByRange("doc_id", F.crc32("text")).sortWithinPartitions("doc_id")
+    # Rows of one id go by their text, so a task that runs again writes the same file and the same index.
+    ordered = docs.repartitionByRange("doc_id", F.crc32("text")).sortWithinPartitions("doc_id", F.crc32("text"), "text")
     ready = ordered.select("doc_id", split_words(F.col("text"), special_strings(spec)).alias("words"))
 
     def write(batches):
@@ -156,6 +156,7 @@ def read_records(index: DataFrame, folder: str) -> DataFrame:
     """
     spark: SparkSession = index.sparkSession
     bound_arrow(spark)
+    folder = qualified(spark, folder)
     asked = index.join(file_starts(index), "file").select(
         "file", "offset", "length", (F.col("before") + F.col("start_in_file")).alias("start")
     )

@@ -4,8 +4,8 @@ Records are hashed into thousands of slots; a slot never changes for a record. B
 slot, and a map from slots to shards is edited until the shards weigh nearly the same. Each edit is a
 new version of the map, kept as a Parquet table, that moves as few slots as it can.
 
-Null texts count one byte, like empty ones. Repeated rows share a slot and each get a place of
-their own. Rows with a null id are spread by their text. Extra columns are ignored. An empty table
+Null texts count one byte, like empty ones; very long texts count all their bytes and may outweigh a shard's even share.
+Repeated rows (ties) share a slot and each get a place of their own. Rows with a null id are spread by their text. Extra columns are ignored. An empty table
 gives an empty result and a map of equal slot counts.
 """
 
