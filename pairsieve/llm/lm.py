@@ -7,13 +7,15 @@ matrix products over all classes normalise it once for every context. A rare wor
 share among the words of its class, so probabilities of all words add up to one.
 
 What is learned from: every training document. Word counts and counts of neighbouring classes are summed over
-the whole corpus; the class counts are bounded by (classes + 1) squared. Shards of them train the
-vectors in parallel rounds whose weights are averaged.
+the whole corpus. The corpus is dealt into shards of about SHARD_PAIRS pairs, so their number grows with it; every shard
+takes the same number of steps in each of ROUNDS parallel rounds, whose weights are averaged by groups of GROUP shards.
+So the pairs drawn are a fixed share of the corpus at every size (ROUNDS * STEPS * BATCH of SHARD_PAIRS).
 
 The unigram base is add-half smoothing over training tokens. Counts of the most frequent words (a
-checked size) are broadcast; rarer words are joined by shuffle. Null texts are empty: one end token.
-Repeated rows are scored each time. A null id counts as remainder 0. Extra columns are ignored. Empty
-tables give empty results; without training rows all classes are equally likely.
+checked size) are broadcast; rarer words are joined by shuffle. Null texts are empty: one end token. Very long texts are
+scored whole, in stretches of whole rows. Words with equal counts (ties) rank by the word. Repeated rows are scored each time.
+A null id counts as remainder 0. Extra columns are ignored. Empty tables give empty results; without training rows all
+classes are equally likely.
 """
 
 from __future__ import annotations
@@ -22,16 +24,19 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pairsieve.llm.texts import frequent_rows, id_share, lower_ascii, words_of
-from pairsieve.runtime import bound_arrow, written
+from pairsieve.runtime import bound_arrow, repeatable, written
 
 VOCAB, RARE = 2048, 512
 #: Letters at the end of a rare word that choose its class.
 ENDING = 3
-DIM, SHARDS, ROUNDS, STEPS, BATCH, NOISE, RATE = 24, 4, 3, 250, 2048, 96, 0.1
+DIM, ROUNDS, STEPS, BATCH, NOISE, RATE = 24, 3, 250, 2048, 96, 0.1
+#: Neighbouring pairs of a shard, and shards whose weights are added together in one step.
+SHARD_PAIRS, GROUP = 40_000_000, 64
 #: Bytes of words and counts that are broadcast.
 TABLE_BYTES = 24 << 20
 SLICE_WORDS = 500_000
@@ -93,35 +98,28 @@ def word_counts(rows: DataFrame) -> DataFrame:
     return written(words.groupBy("word").agg(F.count(F.lit(1)).alias("n")), "word-counts")
 
 
-def pair_counts(rows: DataFrame, top: list[str]) -> DataFrame:
-    """(shard, context, target, n): neighbouring classes over all training rows.
+def pair_counts(rows: DataFrame, top: list[str], shards: int) -> DataFrame:
+    """(shard, key, n): neighbouring classes over all training rows; key = context * CLASSES + target.
 
-    Each task sums its own pairs before the shuffle; shards are samples of the corpus by document.
+    Each task sums its own pairs before the shuffle, and its share of the corpus goes to one shard.
     """
     shared = rows.sparkSession.sparkContext.broadcast(top)
 
     def count(batches):
-        classes, sums = Classes(shared.value), {}
+        classes, keys, n = Classes(shared.value), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        shard = TaskContext.get().partitionId() % shards
         for batch in batches:
-            shard = batch.column("shard").to_numpy(zero_copy_only=False)
-            for a, b, distinct, codes, bounds in classes.slices(batch.column("words")):
-                context, target, ends = classes.chain(classes.of(distinct)[codes], bounds)
-                owner = np.repeat(shard[a:b], np.diff(bounds) + 1)
-                keys, n = np.unique((owner * (CLASSES + 1) + context) * CLASSES + target, return_counts=True)
-                for s in range(SHARDS):
-                    x, y = np.searchsorted(keys, [s * (CLASSES + 1) * CLASSES, (s + 1) * (CLASSES + 1) * CLASSES])
-                    old_keys, old_n = sums.get(s, (np.zeros(0, np.int64), np.zeros(0, np.int64)))
-                    both, where = np.unique(np.concatenate([old_keys, keys[x:y]]), return_inverse=True)
-                    sums[s] = both, np.bincount(where, np.concatenate([old_n, n[x:y]])).astype(np.int64)
-        for s, (keys, n) in sums.items():
-            for k in range(0, len(keys), 100_000):
-                yield pa.RecordBatch.from_arrays([pa.array(keys[k : k + 100_000]), pa.array(n[k : k + 100_000])], ["key", "n"])
-
-    ready = rows.where(~F.col("held_out")).select(
-        F.pmod(F.xxhash64("doc_id"), F.lit(SHARDS)).cast("long").alias("shard"), "words"
-    )
-    summed = ready.mapInArrow(count, "key long, n long").groupBy("key").agg(F.sum("n").alias("n"))
-    return written(summed.withColumn("shard", F.floor(F.col("key") / ((CLASSES + 1) * CLASSES))), "pairs")
+            for _, _, distinct, codes, bounds in classes.slices(batch.column("words")):
+                context, target, _ = classes.chain(classes.of(distinct)[codes], bounds)
+                fresh, times = np.unique(context * CLASSES + target, return_counts=True)
+                keys, where = np.unique(np.concatenate([keys, fresh]), return_inverse=True)
+                n = np.bincount(where, np.concatenate([n, times]), len(keys)).astype(np.int64)
+        for k in range(0, len(keys), 100_000):
+            part = keys[k : k + 100_000]
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part), shard)), pa.array(part), pa.array(n[k : k + 100_000])], ["shard", "key", "n"])
+
+    ready = repeatable(rows).where(~F.col("held_out")).select("words")
+    return written(ready.mapInArrow(count, "shard long, key long, n long").groupBy("shard", "key").agg(F.sum("n").alias("n")), "pairs")
 
 
 class LogBilinear:
@@ -175,7 +173,52 @@ class LogBilinear:
         return out
 
 
-def train(pairs: DataFrame, unigram: np.ndarray) -> LogBilinear:
+def averaged(parts: DataFrame, shards: int) -> tuple[np.ndarray, ...] | None:
+    """The mean weights of the shards (shard, w: packed weights, size 1), added by groups until one is left."""
+
+    def add(batches):
+        total, size, group = None, 0, 0
+        for batch in batches:
+            for shard, w, n in zip(*(batch.column(c).to_pylist() for c in ("shard", "w", "size"))):
+                w = np.frombuffer(w, np.float64)
+                total, size, group = w if total is None else total + w, size + n, shard // GROUP
+        if total is not None:
+            yield pa.RecordBatch.from_arrays([pa.array([group], pa.int64()), pa.array([total.tobytes()]), pa.array([size], pa.int64())], ["shard", "w", "size"])
+
+    while shards > GROUP:
+        groups = -(-shards // GROUP)
+        dealt = parts.repartition(groups, F.floor(F.col("shard") / GROUP)).sortWithinPartitions("shard")
+        parts = written(dealt.mapInArrow(_by_group(add), "shard long, w binary, size long"), "weights")
+        shards = groups
+    rows = parts.orderBy("shard").collect()
+    if not rows:
+        return None
+    mean = np.sum([np.frombuffer(r["w"], np.float64) for r in rows], axis=0) / sum(r["size"] for r in rows)
+    cuts = np.cumsum([(CLASSES + 1) * DIM, CLASSES * DIM])
+    q, r, b = np.split(mean.astype(np.float32), cuts)
+    return q.reshape(-1, DIM), r.reshape(-1, DIM), b
+
+
+def _by_group(add):
+    """``add`` for each run of rows with one group: a partition may hold several."""
+
+    def run(batches):
+        held, at = [], None
+        for batch in batches:
+            groups = batch.column("shard").to_numpy() // GROUP
+            starts = np.flatnonzero(np.diff(groups, prepend=-1))
+            for x, y in zip(starts, [*starts[1:], len(groups)]):
+                if groups[x] != at and held:
+                    yield from add(held)
+                    held = []
+                at = groups[x]
+                held.append(batch.slice(x, y - x))
+        yield from add(held)
+
+    return run
+
+
+def train(pairs: DataFrame, unigram: np.ndarray, shards: int) -> LogBilinear:
     """Rounds of parallel training over the shards; after each the shards' weights are averaged."""
     spark = pairs.sparkSession
     model = LogBilinear.start(unigram)
@@ -183,33 +226,24 @@ def train(pairs: DataFrame, unigram: np.ndarray) -> LogBilinear:
         sent = spark.sparkContext.broadcast((model.q, model.r, model.b))
 
         def learn(batches, sent=sent, turn=turn):
-            keys, n = [], []
-            for batch in batches:
-                keys.append(batch.column("key").to_numpy(zero_copy_only=False))
-                n.append(batch.column("n").to_numpy(zero_copy_only=False))
-            if not keys:
+            columns = [[batch.column(c).to_numpy(zero_copy_only=False) for c in ("shard", "key", "n")] for batch in batches]
+            if not columns:
                 return
-            keys, n = np.concatenate(keys), np.concatenate(n)
-            order = np.argsort(keys)
-            keys, n = keys[order], n[order]
-            shards = keys // ((CLASSES + 1) * CLASSES)
-            for shard in np.unique(shards):
-                own = keys[shards == shard] % ((CLASSES + 1) * CLASSES)
+            shard_of, keys, n = (np.concatenate(c) for c in zip(*columns))
+            order = np.lexsort((keys, shard_of))
+            shard_of, keys, n = shard_of[order], keys[order], n[order]
+            for shard in np.unique(shard_of):
+                own, weight = keys[shard_of == shard], n[shard_of == shard]
                 part = LogBilinear(*(x.copy() for x in sent.value))
-                part.train(own // CLASSES, own % CLASSES, n[shards == shard], unigram, STEPS, 1000 * turn + int(shard))
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array([int(shard)], pa.int32()), *[pa.array([x.tobytes()]) for x in (part.q, part.r, part.b)]],
-                    ["shard", "q", "r", "b"],
-                )
+                part.train(own // CLASSES, own % CLASSES, weight, unigram, STEPS, 1000 * turn + int(shard))
+                w = np.concatenate([x.ravel() for x in (part.q, part.r, part.b)]).astype(np.float64)
+                yield pa.RecordBatch.from_arrays([pa.array([int(shard)], pa.int64()), pa.array([w.tobytes()]), pa.array([1], pa.int64())], ["shard", "w", "size"])
 
-        found = pairs.repartition(SHARDS, "shard").mapInArrow(learn, "shard int, q binary, r binary, b binary")
-        parts = found.orderBy("shard").collect()
-        if not parts:
+        found = pairs.repartition(shards, "shard").mapInArrow(learn, "shard long, w binary, size long")
+        weights = averaged(found if shards <= GROUP else written(found, "weights"), shards)
+        if weights is None:
             break
-        shapes = [("q", (CLASSES + 1, DIM)), ("r", (CLASSES, DIM)), ("b", (CLASSES,))]
-        model = LogBilinear(
-            *(np.mean([np.frombuffer(p[k], np.float32).reshape(shape) for p in parts], axis=0) for k, shape in shapes)
-        )
+        model = LogBilinear(*weights)
     return model
 
 
@@ -223,22 +257,23 @@ def scores(docs: DataFrame, text: str = "text", parts: int = 5, held: int = 1, l
     sums = counts.agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("v")).first()
     total, distinct = (sums["n"] or 0) + trained, sums["v"] + (trained > 0)
     known = frequent_rows(counts, F.octet_length("word") + 16, limit)
-    order = sorted(zip((-n for n in known["n"].to_pylist()), known["word"].to_pylist()))
-    top = [w for _, w in order[:VOCAB]]
+    order = [(r["n"], r["word"]) for r in counts.orderBy(F.desc("n"), "word").limit(VOCAB).collect()]
+    top = [w for _, w in order]
 
     # Mass and number of words of each rare class; the top words are taken off on the driver.
     ending = F.substring("word", -ENDING, ENDING)
     mass, kinds = np.zeros(CLASSES, np.int64), np.zeros(CLASSES, np.int64)
     for r in counts.groupBy(F.pmod(F.crc32(ending), F.lit(RARE)).alias("c")).agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("v")).collect():
         mass[VOCAB + r["c"]], kinds[VOCAB + r["c"]] = r["n"], r["v"]
-    for k, (n, w) in enumerate(order[:VOCAB]):
+    for k, (n, w) in enumerate(order):
         c = rare_class(w)
-        mass[c] += n
+        mass[c] -= n
         kinds[c] -= 1
-        mass[k] = -n
+        mass[k] = n
     mass[END] = trained
     unigram = (mass + 0.5) / (mass.sum() + 0.5 * CLASSES)
-    model = train(pair_counts(rows, top), unigram)
+    shards = max(1, -(-total // SHARD_PAIRS))
+    model = train(pair_counts(rows, top, shards), unigram, shards)
     within = np.where(np.arange(CLASSES) < VOCAB, 1.0, mass + 0.5 * (kinds + 1))
     within[END] = 1.0
     base_low = np.log10(total + 0.5 * (distinct + 1))
@@ -246,8 +281,6 @@ def scores(docs: DataFrame, text: str = "text", parts: int = 5, held: int = 1, l
     sent = spark.sparkContext.broadcast(
         ((model.q, model.r, model.b), top, dict(zip(known["word"].to_pylist(), known["n"].to_pylist())), np.log10(within))
     )
-    complete = sums["v"] == known.num_rows
-
     def score(batches):
         weights, top, known_counts, log_within = sent.value
         table = LogBilinear(*weights).log_probs()
@@ -257,8 +290,8 @@ def scores(docs: DataFrame, text: str = "text", parts: int = 5, held: int = 1, l
                 get = classes.counts.get
                 seen = np.fromiter((get(w, -1) for w in distinct_words), np.int64, len(distinct_words))
                 kind = classes.of(distinct_words)
-                # A word that is not in the broadcast table waits for the join, unless the table is complete.
-                waits = (seen < 0) & (not complete)
+                # A word that is not in the broadcast table waits for the join.
+                waits = seen < 0
                 log_count = np.where(waits, 0.0, np.log10(np.maximum(seen, 0) + 0.5))
                 inside = np.where(kind < VOCAB, 0.0, log_count - log_within[kind])
                 context, target, ends = classes.chain(kind[codes], bounds)
@@ -293,8 +326,6 @@ def scores(docs: DataFrame, text: str = "text", parts: int = 5, held: int = 1, l
     columns = [
         "doc_id", "held_out", "n_tokens", "n_known", F.lit(total).cast("long").alias("train_tokens"), "base_score", "score"
     ]
-    if complete:
-        return first.select(*columns)
     first = written(first.withColumn("row", F.monotonically_increasing_id()), "first-scores")
     late = first.where(F.size("late") > 0).select("row", F.explode("late").alias("word")).join(counts, "word", "left")
     found = late.groupBy("row").agg(

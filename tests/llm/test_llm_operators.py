@@ -11,7 +11,7 @@ import numpy as np
 import pytest
 import xxhash
 
-from pairsieve.llm import bpe, components, exact_dedup, html_extract, lm, mixing, quality, queries, records, shards, simhash, toxicity
+from pairsieve.llm import bpe, components, exact_dedup, html_extract, jaccard, lm, mixing, quality, queries, records, shards, simhash, toxicity
 
 BLANKS = re.compile(r"[^\x20\x09-\x0D]+")
 LOWER = str.maketrans(string.ascii_uppercase, string.ascii_lowercase)
@@ -116,6 +116,58 @@ def test_toxicity_finds_held_out_toxic_documents(spark, medium):
     assert sum(got[k].predicted for k in clean) <= 0.02 * len(clean)
 
 
+def test_toxicity_equals_a_plain_loop(spark, small, documents, rows):
+    """The scores of every document against FTRL-proximal written as loops over dictionaries."""
+    labels = {r.doc_id: r.toxic for r in spark.read.parquet(f"{small}/labels.parquet").collect()}
+    mask64, top = (1 << 64) - 1, 1 << toxicity.BITS
+
+    hashed = {r.doc_id: [h & mask64 for h in r.h] for r in documents.select("doc_id", toxicity.word_hashes(queries.F.col("text")).alias("h")).collect()}
+    words = [w for w in re.split(r"[\W_]+", rows[0][1].lower()) if w]
+    assert hashed[rows[0][0]] == [xxhash.xxh64_intdigest(w.encode(), seed=42) for w in words]
+
+    def places(h):
+        found = {(x ^ (x >> 29)) & (top - 1) for x in h}
+        for gap, factor in ((1, toxicity._PAIR), (2, toxicity._SKIP)):
+            for x, y in zip(h, h[gap:]):
+                m = ((x * factor) & mask64) ^ (y >> 7) ^ y
+                m = ((m ^ (m >> 31)) * toxicity._PAIR) & mask64
+                found.add((m ^ (m >> 33)) & (top - 1))
+        return found
+
+    sample = [(i, labels[i], places(hashed[i])) for i in hashed if i in labels and zlib.crc32(str(i).encode()) % 3 != 1]
+    sample.sort(key=lambda r: (r[0] * 2654435761 % (1 << 32), r[0]))
+    with_it = Counter(x for _, _, at in sample for x in at)
+    l1, z, n = toxicity.L1_UNIT * math.sqrt(len(sample)), defaultdict(float), defaultdict(float)
+
+    def weight(x):
+        own = 0.0 if x == top else l1
+        if abs(z[x]) <= own:
+            return 0.0
+        return -(z[x] - math.copysign(own, z[x])) / ((toxicity.BETA + math.sqrt(n[x])) / toxicity.ALPHA + toxicity.L2)
+
+    for _ in range(toxicity.EPOCHS):
+        for _, label, at in sample:
+            live = [x for x in at if with_it[x] >= toxicity.LEAST_DOCS] + [top]
+            w = {x: weight(x) for x in live}
+            g = 1 / (1 + math.exp(-max(-35.0, min(35.0, sum(w.values()))))) - label
+            for x in live:
+                grown = math.sqrt(n[x] + g * g)
+                z[x] += g - (grown - math.sqrt(n[x])) / toxicity.ALPHA * w[x]
+                n[x] += g * g
+    got = {r.doc_id: r.score for r in queries.op2_toxicity(spark, small).collect()}
+    for i, h in hashed.items():
+        total = sum(weight(x) for x in places(h) if with_it[x] >= toxicity.LEAST_DOCS) + weight(top)
+        assert abs(got[i] - 1 / (1 + math.exp(-max(-35.0, min(35.0, total))))) < 1e-6
+
+
+def test_toxicity_sample_is_bounded_by_features(spark, small, documents, monkeypatch):
+    labels = spark.read.parquet(f"{small}/labels.parquet").select("doc_id", "toxic")
+    whole = toxicity.train(documents, labels)
+    monkeypatch.setattr(toxicity, "TRAIN_FEATURES", 20_000)
+    part = toxicity.train(documents, labels)
+    assert 0 < len(part[0]) < len(whole[0])
+
+
 def test_toxicity_of_awkward_rows(spark, awkward, empty):
     labels = spark.createDataFrame([(1, 0), (6, 1), (None, 1), (4, None)], "doc_id long, toxic int")
     got = toxicity.scored(awkward, toxicity.train(awkward, labels)).collect()
@@ -327,6 +379,47 @@ def test_language_model(documents, rows, limit):
     assert sum(r.score for r in held) > sum(r.base_score for r in held)
 
 
+@pytest.mark.parametrize("shard_pairs", [lm.SHARD_PAIRS, 5000])
+def test_language_model_scores_by_plain_loops(documents, rows, monkeypatch, shard_pairs):
+    """Every score from the trained vectors alone, word by word; many shards give a model too."""
+    held = {}
+    plain = lm.train
+    monkeypatch.setattr(lm, "SHARD_PAIRS", shard_pairs)
+    monkeypatch.setattr(lm, "GROUP", 3)
+    monkeypatch.setattr(lm, "STEPS", 20)
+    monkeypatch.setattr(lm, "train", lambda *a: held.setdefault("model", plain(*a)))
+    got = Counter((r.doc_id, round(r.score, 3)) for r in lm.scores(documents).collect())
+    train = [r for r in rows if zlib.crc32(str(r[0]).encode()) % 5 != 1]
+    count = Counter(w for r in train for w in BLANKS.findall(lower(r[1])))
+    top = {w: k for k, (w, _) in enumerate(sorted(count.items(), key=lambda x: (-x[1], x[0]))[: lm.VOCAB])}
+    mass, kinds = Counter(), Counter()
+    for w, n in count.items():
+        if w not in top:
+            mass[lm.rare_class(w)] += n
+            kinds[lm.rare_class(w)] += 1
+    m = held["model"]
+    logs = {}
+
+    def after(c):
+        if c not in logs:
+            s = (m.q[c] @ m.r.T + m.b).astype(float)
+            logs[c] = (s - s.max() - math.log(np.exp(s - s.max()).sum())) / math.log(10)
+        return logs[c]
+
+    want = Counter()
+    for doc_id, text, *_ in rows:
+        total, before = 0.0, lm.START
+        for w in [*BLANKS.findall(lower(text)), None]:
+            c = lm.END if w is None else top.get(w, lm.rare_class(w))
+            total += after(before)[c]
+            if w is not None and w not in top:
+                total += math.log10((count[w] + 0.5) / (mass[c] + 0.5 * (kinds[c] + 1)))
+            before = c
+        want[(doc_id, round(total, 3))] += 1
+    near = {d: s for d, s in got}
+    assert len(got) == len(want) and all(abs(near[d] - s) < 0.02 + 1e-5 * abs(s) for d, s in want)
+
+
 def test_language_model_of_awkward_rows(awkward, empty):
     got = lm.scores(awkward).collect()
     assert brute_base(AWKWARD) == Counter(
@@ -666,3 +759,18 @@ def test_encode_then_decode(awkward, empty):
     back = bpe.decode(coded, path).collect()
     assert Counter(r.decoded for r in back) == Counter(r[1] or "" for r in AWKWARD)
     assert bpe.decode(bpe.encode(empty, path), path).count() == 0
+
+
+def test_sketches_never_differ_more_than_the_sets(spark):
+    random = np.random.default_rng(8)
+    values = random.integers(-(1 << 63), 1 << 63, 3000)
+    sets = [np.unique(random.choice(values, n)) for n in (1, 40, 700, 2500, 2500, 40)]
+    sets += [np.append(x[: max(1, len(x) - len(x) // 10)], random.integers(1 << 40, 1 << 60, len(x) // 12)) for x in sets]
+    frame = spark.createDataFrame([(k, x.tolist()) for k, x in enumerate(sets)], "node long, h array<bigint>")
+    got = {r.node: (r.n, r.s) for r in jaccard.sketches(frame).collect()}
+    for i, x in enumerate(sets):
+        assert got[i][0] == len(x)
+        for j, y in enumerate(sets):
+            apart = len(set(x.tolist()) ^ set(y.tolist()))
+            bits = sum(((a ^ b) & (2**64 - 1)).bit_count() for a, b in zip(got[i][1], got[j][1]))
+            assert bits <= apart and (i == j) <= (bits == 0)
