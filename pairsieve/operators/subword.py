@@ -6,6 +6,7 @@ symbols over the histogram of distinct words; ties go to the first pair in code-
 
 from __future__ import annotations
 
+import heapq
 from collections import Counter, defaultdict
 
 import pyarrow as pa
@@ -15,8 +16,10 @@ from pyspark.sql import functions as F
 from pairsieve.runtime import bound_arrow, written
 
 END = "</w>"
-#: Words of the histogram that merges are learned from: the most frequent ones, a documented bound on what the driver holds.
+#: Words of a histogram that the driver learns merges from; a larger one stays in Spark, with the same merges.
 HISTOGRAM_WORDS = 300_000
+#: Most frequent pairs that one distributed round looks at.
+ROUND_PAIRS = 4096
 
 
 def word_histogram(df: DataFrame, cols: list[str]) -> DataFrame:
@@ -35,23 +38,93 @@ def merges_of(counts: dict[str, int], n_merges: int, min_pair: int = 2) -> list[
         for p in zip(symbols, symbols[1:]):
             pairs[p] += weight[k]
             where[p].add(k)
+    # Entries whose count has changed since are passed over when they come up.
+    queue = [(-n, p) for p, n in pairs.items()]
+    heapq.heapify(queue)
     merges = []
-    while len(merges) < n_merges and pairs:
-        best, n = min(pairs.items(), key=lambda x: (-x[1], x[0]))
-        if n < min_pair:
+    while len(merges) < n_merges and queue:
+        n, best = heapq.heappop(queue)
+        if pairs.get(best, 0) != -n:
+            continue
+        if -n < min_pair:
             break
         merges.append(best)
+        changed = set()
         for k in list(where[best]):
             old = words[k]
             for p in zip(old, old[1:]):
                 pairs[p] -= weight[k]
                 where[p].discard(k)
-                if pairs[p] <= 0:
-                    del pairs[p]
+                changed.add(p)
             words[k] = joined(old, best)
             for p in zip(words[k], words[k][1:]):
                 pairs[p] += weight[k]
                 where[p].add(k)
+                changed.add(p)
+        for p in changed:
+            if pairs[p] > 0:
+                heapq.heappush(queue, (-pairs[p], p))
+            else:
+                del pairs[p]
+    return merges
+
+
+def safe_merges(counts: list[tuple[tuple[str, str], int]], least: int) -> list[tuple[str, str]]:
+    """The merges that a one-by-one pass would make next, from pair counts in descending order (ties by pair).
+
+    A merge changes counts only of pairs that hold one of its symbols, and what it makes anew is never more frequent than
+    such a pair. So the next pair is the next merge too, as long as no pair that shares a symbol with an earlier merge of
+    the round is as frequent. Pairs under ``least`` (the least count that the list is complete for) are left for later.
+    """
+    of_symbol: dict[str, list] = defaultdict(list)
+    for pair, n in counts:
+        for symbol in set(pair):
+            of_symbol[symbol].append((pair, n))
+    merges, used, shared = [], set(), least
+    for pair, n in counts:
+        if merges and (n <= shared or used & set(pair)):
+            break
+        merges.append(pair)
+        used |= set(pair)
+        shared = max([shared, *(m for symbol in set(pair) for other, m in of_symbol[symbol] if other != pair)])
+        if pair[0] == pair[1]:  # overlapping occurrences: what is made anew has no other pair over it
+            break
+    return merges
+
+
+def distributed_merges(histogram: DataFrame, n_merges: int, min_pair: int = 2) -> list[tuple[str, str]]:
+    """The merges of ``merges_of`` for a histogram (word, n) that no single machine holds.
+
+    Each round sums pair counts over all words in Spark, takes the merges that cannot influence each other, and
+    writes the words with them. ROUND_PAIRS counts and the merges themselves reach the driver.
+    """
+    bound_arrow(histogram.sparkSession)
+    mark = F.concat(F.substring("word", -1, 1), F.lit(END))
+    letters = F.filter(F.split(F.expr("substring(word, 1, length(word) - 1)"), ""), lambda c: c != "")
+    table = written(histogram.select("n", F.concat(letters, F.array(mark)).alias("s")), "symbols")
+    merges: list[tuple[str, str]] = []
+    while len(merges) < n_merges:
+        neighbours = F.arrays_zip(F.expr("slice(s, 1, size(s) - 1)").alias("a"), F.expr("slice(s, 2, size(s) - 1)").alias("b"))
+        pairs = table.where("size(s) > 1").select("n", F.explode(neighbours).alias("p")).groupBy("p.a", "p.b").agg(F.sum("n").alias("n"))
+        rows = pairs.where(F.col("n") >= min_pair).orderBy(F.desc("n"), "a", "b").limit(ROUND_PAIRS).collect()
+        if not rows:
+            break
+        least = rows[-1]["n"] if len(rows) == ROUND_PAIRS else 0
+        fresh = safe_merges([((r["a"], r["b"]), r["n"]) for r in rows], least)[: n_merges - len(merges)]
+        merges += fresh
+
+        def merge(batches, fresh=fresh):
+            for batch in batches:
+                found = []
+                for symbols in batch.column("s").to_pylist():
+                    there = set(zip(symbols, symbols[1:]))
+                    for pair in fresh:
+                        if pair in there:
+                            symbols = joined(symbols, pair)
+                    found.append(symbols)
+                yield pa.RecordBatch.from_arrays([batch.column("n"), pa.array(found, pa.list_(pa.string()))], ["n", "s"])
+
+        table = written(table.mapInArrow(merge, "n long, s array<string>"), "symbols", compact=False)
     return merges
 
 
@@ -69,9 +142,13 @@ def joined(symbols: list[str], pair: tuple[str, str]) -> list[str]:
 
 
 def learn_merges(df: DataFrame, cols: list[str], n_merges: int = 20_000, min_pair: int = 2, most_words: int = HISTOGRAM_WORDS) -> DataFrame:
-    """(rank, left, right): joint merges over all columns."""
-    top = word_histogram(df, cols).orderBy(F.desc("n"), "word").limit(most_words).collect()
-    merges = merges_of({r["word"]: r["n"] for r in top}, n_merges, min_pair)
+    """(rank, left, right): joint merges over all columns and all their words. A histogram of more than ``most_words`` words
+    stays in Spark; the merges are the same."""
+    histogram = written(word_histogram(df, cols), "histogram")
+    if histogram.limit(most_words + 1).count() <= most_words:
+        merges = merges_of({r["word"]: r["n"] for r in histogram.collect()}, n_merges, min_pair)
+    else:
+        merges = distributed_merges(histogram, n_merges, min_pair)
     rows = [(k, a, b) for k, (a, b) in enumerate(merges)]
     return df.sparkSession.createDataFrame(rows, "rank int, left string, right string")
 
@@ -142,6 +219,15 @@ def segment(df: DataFrame, col: str, merges: DataFrame, vocab: set[str] | None =
     return df.join(back, key, "left").withColumn(out, F.coalesce(out, empty))
 
 
+def subword_strings(pairs: DataFrame, merges: DataFrame, vocab: set[str] | None = None, cols: tuple[str, ...] = ("src", "tgt")) -> DataFrame:
+    """``pairs`` with the token strings of ``cols`` as blank-joined subwords: the input of neural models."""
+    out = pairs
+    for col in cols:
+        cut = segment(pairs.select("pair_id", col), col, merges, vocab).select("pair_id", F.array_join("subwords", " ").alias("__cut"))
+        out = out.join(cut, "pair_id").withColumn(col, F.col("__cut")).drop("__cut")
+    return out
+
+
 def vocab_threshold(df: DataFrame, cols: list[str], merges: DataFrame, k: int | None = 50) -> set[str] | None:
     """Subwords that occur at least ``k`` times when the columns are segmented; None for ``k=None``.
 

@@ -207,3 +207,29 @@ def test_preparation(spark):
     assert got[1][0] == "das Haus & das Dorf_" and got[2] == ("", "")
     repeated = spark.createDataFrame([("a b b b",), ("a b b",)], "text string")
     assert [r.text for r in prep.drop_repetitions(repeated).collect()] == ["a b b"]
+
+
+@pytest.mark.parametrize("seed, round_pairs", [(1, 4096), (2, 6), (3, 3)])
+def test_distributed_merges_equal_the_driver_s(spark, monkeypatch, seed, round_pairs):
+    """Ties, repeated letters and rounds that see few pairs."""
+    import random
+
+    monkeypatch.setattr(subword, "ROUND_PAIRS", round_pairs)
+    r = random.Random(seed)
+    counts = {"".join(r.choice("abc") for _ in range(r.randint(1, 6))): r.randint(1, 9) for _ in range(60)}
+    frame = spark.createDataFrame(list(counts.items()), "word string, n long")
+    assert subword.distributed_merges(frame, 25) == subword.merges_of(counts, 25)
+
+
+def test_merges_of_a_large_histogram_stay_in_spark(spark):
+    pairs = spark.createDataFrame([(k, "lower lowest newer", "wider low new") for k in range(3)], "pair_id long, src string, tgt string")
+    want = [(x.left, x.right) for x in subword.learn_merges(pairs, ["src", "tgt"], 8).orderBy("rank").collect()]
+    got = subword.learn_merges(pairs, ["src", "tgt"], 8, most_words=2).orderBy("rank").collect()
+    assert [(x.left, x.right) for x in got] == want and len(want) == 8
+
+
+def test_subword_strings_spell_the_words_again(spark):
+    pairs = spark.createDataFrame([(1, "lower lowest", "low"), (2, "", "new lower")], "pair_id long, src string, tgt string")
+    cut = subword.subword_strings(pairs, subword.learn_merges(pairs, ["src", "tgt"], 3))
+    got = {x.pair_id: ["".join(t.split()).replace(subword.END, " ").strip() for t in (x.src, x.tgt)] for x in cut.collect()}
+    assert got == {1: ["lower lowest", "low"], 2: ["", "new lower"]}
