@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pairsieve.operators import nn
+from pairsieve.operators import measures, nn
 from pairsieve.operators.neural_lm import PAD, SPECIAL, START, STOP, numbers, padded
 from pairsieve.runtime import bound_arrow
 
@@ -157,10 +157,11 @@ class NeuralTM:
 
 def fit(
     pairs: DataFrame, model: NeuralTM, src: str = "src", tgt: str = "tgt", rounds: int = 4, local_steps: int = 40, batch: int = 64,
-    lr: float = 2e-4, decay: float = 0.7, shards: int = 2, dev: DataFrame | None = None,
+    lr: float = 2e-4, decay: float = 0.7, shards: int = 2, dev: DataFrame | None = None, select: str = "perplexity",
 ) -> tuple[NeuralTM, list[float]]:
     """The model trained on token-string pairs. Each round is a checkpoint; where the perplexity on ``dev`` does not
-    improve, the rate is multiplied by ``decay``."""
+    improve, the rate is multiplied by ``decay``. ``select="bleu"`` judges checkpoints by the BLEU of translating ``dev`` and
+    returns the best one, as for models that evaluate a selection."""
     bound_arrow(pairs.sparkSession)
     rows = pairs.select(F.split(src, " ").alias("s"), F.split(tgt, " ").alias("t"))
     again = dict(model.__dict__)
@@ -172,13 +173,38 @@ def fit(
     if dev is not None:
 
         def dev_loss(params):
+            if select == "bleu":
+                return -measures.bleu(translate(dev, with_params(params), src, tgt)).first()["bleu"]
             found = score(dev, with_params(params), src, tgt, "lp").agg(F.sum("lp")).first()
             return -(found[0] or 0.0)
 
-    params, history = nn.fit(rows, model.params, model.loss, model.pack, rounds, local_steps, batch, lr, shards, decay, dev_loss)
+    params, history = nn.fit(
+        rows, model.params, model.loss, model.pack, rounds, local_steps, batch, lr, shards, decay, dev_loss, best_of=select == "bleu"
+    )
     return with_params(params), history
 
 
+def translate(pairs: DataFrame, model: NeuralTM, src: str = "src", tgt: str = "tgt", beam: int = 12, joiner: str | None = None) -> DataFrame:
+    """(seg_id, hyp, ref): beam translations of the token strings. ``joiner`` is the end mark of subwords, which
+    are put together again on both sides."""
+    spark = pairs.sparkSession
+    bound_arrow(spark)
+    sent = spark.sparkContext.broadcast(model)
+
+    def whole(tokens):
+        return " ".join(tokens) if joiner is None else "".join(tokens).replace(joiner, " ").strip()
+
+    def run(batches):
+        own = sent.value
+        for batch in batches:
+            hyps = own.translate([(a or "").split() for a in batch.column("s").to_pylist()], beam)
+            refs = [whole((b or "").split()) for b in batch.column("t").to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column("pair_id"), pa.array([whole(h) for h in hyps], pa.string()), pa.array(refs, pa.string())], ["seg_id", "hyp", "ref"])
+
+    ready = pairs.select("pair_id", F.col(src).alias("s"), F.col(tgt).alias("t"))
+    return ready.mapInArrow(run, "seg_id long, hyp string, ref string")
+
+
 def score(pairs: DataFrame, model: NeuralTM, src: str = "src", tgt: str = "tgt", out: str = "lp_ntm_s2t") -> DataFrame:
     """(pair_id, out): log probability of the target token string given the source's."""
     spark = pairs.sparkSession

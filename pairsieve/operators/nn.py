@@ -200,27 +200,33 @@ def gradients(loss: Callable, params: dict[str, np.ndarray], batch, random=None)
 def fit(
     rows: DataFrame, params: dict[str, np.ndarray], loss: Callable, pack: Callable, rounds: int = 4, local_steps: int = 40,
     batch: int = 100, rate: float = 1e-3, shards: int = 2, decay: float = 1.0, dev_loss: Callable | None = None, seed: int = 3,
+    best_of: bool = False,
 ) -> tuple[dict[str, np.ndarray], list[float]]:
     """Data-parallel training: each round, every shard takes ``local_steps`` Adam steps from the shared weights on
-    its own rows, and the weights are averaged by shard size. ``local_steps=1`` is synchronous gradient averaging.
+    rows of its own, and the weights are averaged by shard size. ``local_steps=1`` is synchronous gradient averaging.
 
+    A round draws, by a seed of the round, about the rows that its steps use (all of them in a small corpus), so a
+    task holds ``local_steps * batch`` rows however large the corpus is; give more ``shards`` to see more of it a round.
     ``pack(rows of tuples)`` makes a batch. A round is a checkpoint: where ``dev_loss(params)`` does not improve,
-    the rate is multiplied by ``decay``. Returns the weights and the training losses per round.
-    Rows of a shard stay on its executor; what reaches the driver is one set of weights per shard.
+    the rate is multiplied by ``decay``; with ``best_of`` the best checkpoint is returned, else the last. Returns the weights
+    and the training losses per round. What reaches the driver is one set of weights per shard.
     """
     spark = rows.sparkSession
     names = rows.columns
-    dealt = rows.repartition(shards)
+    n_rows = rows.count()
+    share = min(1.0, shards * local_steps * batch / max(n_rows, 1))
+    kept = params
     history, best = [], float("inf")
     for turn in range(rounds):
         sent = spark.sparkContext.broadcast(pickle.dumps(params))
+        dealt = (rows.sample(False, share, seed + turn) if share < 1 else rows).repartition(shards)
 
         def learn(batches, sent=sent, turn=turn, rate=rate):
             data = [r for b in batches for r in zip(*(b.column(n).to_pylist() for n in names))]
             if not data:
                 return
             own, adam, random = pickle.loads(sent.value), Adam(rate), np.random.default_rng(seed + 1000 * turn)
-            data.sort(key=repr)
+            data.sort(key=repr)  # shuffles deliver in any order; the draws below must not depend on it
             losses = []
             for _ in range(local_steps):
                 picked = [data[i] for i in random.integers(0, len(data), min(batch, len(data)))]
@@ -244,6 +250,8 @@ def fit(
         history.append(sum(r["loss"] * r["n"] for r in parts) / total)
         if dev_loss is not None:
             now = dev_loss(params)
-            rate = rate if now < best else rate * decay
-            best = min(best, now)
-    return params, history
+            if now < best:
+                best, kept = now, params
+            else:
+                rate = rate * decay
+    return (kept if best_of and dev_loss is not None and history else params), history
