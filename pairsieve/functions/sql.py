@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -53,8 +55,30 @@ def register(spark: SparkSession) -> None:
     spark.udtf.register("pf_leave_one_out", LeaveOneOut)
 
 
-def register_models(spark: SparkSession, recurrent=None, merges: list[tuple[str, str]] | None = None) -> None:
-    """pf_lm_score(text) by a recurrent model and pf_subwords(word) by a merge list, where given."""
+def register_models(
+    spark: SparkSession, recurrent=None, merges: list[tuple[str, str]] | None = None, lexicon: DataFrame | None = None, most: int = 1_000_000
+) -> None:
+    """pf_lm_score(text) by a recurrent model, pf_subwords(word) by a merge list and pf_lex_score(src, tgt) by a lexicon
+    (f, e, t) of at most ``most`` rows, where given. A larger lexicon scores pairs with ``lexicon.score``, by joins."""
+    if lexicon is not None:
+        rows = lexicon.limit(most + 1).collect()
+        if len(rows) > most:
+            raise ValueError("this lexicon is too large for a function; use lexicon.score")
+        probs: dict[str, dict[str, float]] = {}
+        for r in rows:
+            probs.setdefault(r["f"], {})[r["e"]] = r["t"]
+        known = spark.sparkContext.broadcast(probs)
+
+        @F.pandas_udf("double")
+        def lex_score(src: pd.Series, tgt: pd.Series) -> pd.Series:
+            found = []
+            for s, t in zip(src, tgt):
+                words = ["", *(s or "").split()]
+                sums = (sum(known.value.get(f, {}).get(e, 0.0) for f in words) for e in (t or "").split())
+                found.append(sum(math.log(max(z, 1e-7) / len(words)) for z in sums))
+            return pd.Series(found, dtype="float64")
+
+        spark.udf.register("pf_lex_score", lex_score)
     if recurrent is not None:
         sent = spark.sparkContext.broadcast(recurrent)
 
@@ -82,3 +106,13 @@ def verdict_view(spark: SparkSession, pairs: DataFrame, name: str = "verdicts")
     pairs.createOrReplaceTempView(f"{name}_input")
     spark.sql(f"CREATE OR REPLACE TEMPORARY VIEW {name} AS SELECT *, pf_verdict(src, tgt) AS rejected_by FROM {name}_input")
 
+
+
+def ranking_views(spark: SparkSession, judged: DataFrame, budget: int, name: str = "pf") -> None:
+    """Temporary views of a judged corpus (pair_id, src, tgt, score, rejected_by): <name>_scores, <name>_ranked (with the rank of
+    every pair) and <name>_selected (the best pairs within ``budget`` target tokens, rejected ones never)."""
+    from pairsieve.operators import rank
+
+    judged.createOrReplaceTempView(f"{name}_scores")
+    rank.rank(judged).createOrReplaceTempView(f"{name}_ranked")
+    rank.subsample(judged.where("rejected_by IS NULL"), budget).createOrReplaceTempView(f"{name}_selected")

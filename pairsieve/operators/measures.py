@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from pairsieve.functions import text as tx
-from pairsieve.runtime import bound_arrow
+from pairsieve.runtime import bound_arrow, written
 
 
 def bleu(df: DataFrame, hyp: str = "hyp", ref: str = "ref", n: int = 4, key: str = "seg_id") -> DataFrame:
@@ -55,7 +55,8 @@ def edit_distance(a: list[str], b: list[str]) -> int:
 
 def shift_edits(hyp: list[str], ref: list[str], longest: int = 10, farthest: int = 50) -> int:
     """Edits from hypothesis to reference with block shifts: as long as one helps, the shift that lowers the word
-    edit distance most (a block of the hypothesis that occurs in the reference moves to its place there)."""
+    edit distance most (a block of the hypothesis that occurs in the reference moves to its place there). Block length and distance are bounded
+    as the measure itself defines them; a larger value gives a wider search."""
     shifts, now, best = 0, list(hyp), edit_distance(hyp, ref)
     spans: dict[tuple[str, ...], list[int]] = {}
     for size in range(1, min(longest, len(ref)) + 1):
@@ -126,19 +127,20 @@ def noise_pr(judged: DataFrame, kept: str = "kept") -> DataFrame:
 def auc(scored: DataFrame, score: str = "score", good: str = "clean") -> DataFrame:
     """One row: area under the curve of score against planted-clean, by rank sums over distinct scores.
 
-    Scores are grouped first; the running total goes over distinct scores in a range-sorted order.
+    Scores are grouped first and range-sorted; running totals go within a range, and the totals of the ranges before it (one
+    row per range, so at most the number of partitions) are added.
     """
-    from pairsieve.sources.views import numbered
-
     per = scored.groupBy(F.col(score).alias("s")).agg(
         F.sum((F.col("cls") == good).cast("long")).alias("g"), F.sum((F.col("cls") != good).cast("long")).alias("b")
     )
-    ordered = numbered(per, "s", name="k")
-    block = F.floor(F.col("k") / 50_000)
-    sums = ordered.groupBy(block.alias("blk")).agg(F.sum("b").alias("bb"))
-    before = sums.withColumn("base", F.coalesce(F.sum("bb").over(Window.orderBy("blk").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-    inside = F.coalesce(F.sum("b").over(Window.partitionBy("blk").orderBy("k").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    met = ordered.withColumn("blk", block).withColumn("in", inside).join(F.broadcast(before.select("blk", "base")), "blk")
+    ranged = written(per.repartitionByRange("s").withColumn("part", F.spark_partition_id()), "ranged-scores", compact=False)
+    before, rows = 0, []
+    for r in ranged.groupBy("part").agg(F.sum("b").alias("b")).orderBy("part").collect():
+        rows.append((r["part"], before))
+        before += r["b"]
+    offsets = scored.sparkSession.createDataFrame(rows, "part int, base long")
+    inside = F.coalesce(F.sum("b").over(Window.partitionBy("part").orderBy("s").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    met = ranged.withColumn("in", inside).join(F.broadcast(offsets), "part")  # one row per partition
     area = F.sum(F.col("g") * (F.col("base") + F.col("in") + 0.5 * F.col("b")))
     return met.agg(F.sum("g").alias("good"), F.sum("b").alias("bad"), area.alias("area")).select(
         "good", "bad", F.when((F.col("good") > 0) & (F.col("bad") > 0), F.col("area") / (F.col("good") * F.col("bad"))).alias("auc")

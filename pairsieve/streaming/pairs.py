@@ -133,6 +133,17 @@ def lexicon_scores(stream: DataFrame, lexicon_table: DataFrame, floor: float = 1
     return stream.withColumn("lp_lex_s2t", score("src", "tgt"))
 
 
+def lexicon_sink(stream: DataFrame, lexicon_table: DataFrame, folder: str, log: str):
+    """Scores of a stream by a lexicon of any size: every micro-batch is scored by the batch operator's joins and written
+    under its own number, so a batch that is replayed overwrites its own part. Returns the started query's writer."""
+    from pairsieve.operators import lexicon
+
+    def write(batch, batch_id):
+        lexicon.score(batch, lexicon_table).write.mode("overwrite").parquet(f"{folder}/batch={batch_id}")
+
+    return stream.writeStream.foreachBatch(write).option("checkpointLocation", log)
+
+
 def pair_streams(src: DataFrame, tgt: DataFrame, tolerance: str = "10 minutes", watermark: str = "30 minutes") -> DataFrame:
     """Source and target lines (line_id, text, ts) that arrive apart, met within ``tolerance``; sources
     without a partner come out with a null target once the watermark has passed."""
@@ -167,6 +178,28 @@ def stream_funnel(spark: SparkSession, sf_dir: str) -> DataFrame:
     return run_once(spark, sf_dir, funnel, "funnel")
 
 
+def stream_sliding_funnel(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Closed two-hour windows of the replayed stream, a new one each hour."""
+    return run_once(spark, sf_dir, lambda s: funnel(s, "2 hours", slide="1 hour"), "sliding")
+
+
+def stream_session_funnel(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Closed sessions of the replayed stream: per verdict, arrivals with gaps of less than six hours."""
+    return run_once(spark, sf_dir, lambda s: funnel(s, gap="6 hours"), "session")
+
+
+def stream_lexicon_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The lexicon's scores of the replayed stream, batch by batch."""
+    from pairsieve.plans import systems
+    from pairsieve.runtime import work_path
+
+    folder, out = work_path(spark, "arrivals"), work_path(spark, "stream-lexicon")
+    arrivals(spark, sf_dir).repartitionByRange(4, "ts").sortWithinPartitions("ts").write.parquet(folder)
+    writer = lexicon_sink(replay(spark, folder), systems.lexicons(spark, sf_dir)[0], out, work_path(spark, "stream-state"))
+    writer.trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(out).select("pair_id", F.round("lp_lex_s2t", 6).alias("lp_lex_s2t"))
+
+
 def stream_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return run_once(spark, sf_dir, lambda s: exact_dedup(s).select("pair_id"), "exact")
 
@@ -181,7 +214,7 @@ def stream_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     parts = [alive.where(F.col("pair_id") <= bounds[0]), alive.where(F.col("pair_id").between(bounds[0] + 1, bounds[1])), alive.where(F.col("pair_id") > bounds[1])]
     store = NearDedup(spark, state)
     for k, part in enumerate(parts):
-        part.coalesce(1).write.parquet(f"{folder}/{k}")
+        part.write.parquet(f"{folder}/{k}")
         stream = spark.readStream.schema("pair_id long, src string, tgt string").parquet(f"{folder}/{k}")
         query = stream.writeStream.foreachBatch(lambda df, _, k=k: store(df, k)).option("checkpointLocation", f"{state}/log-{k}").trigger(availableNow=True).start()
         query.awaitTermination()
@@ -189,4 +222,4 @@ def stream_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (stream_judged, stream_funnel, stream_exact_dedup, stream_near_dedup)}
+    return {f.__name__: f for f in (stream_judged, stream_funnel, stream_sliding_funnel, stream_session_funnel, stream_lexicon_scores, stream_exact_dedup, stream_near_dedup)}
