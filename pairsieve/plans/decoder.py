@@ -1,59 +1,93 @@
-"""A cheap translation system for judging selections: lexicon, bigram language model and beam search."""
+"""A cheap translation system for judging selections: lexicon, bigram language model and beam search.
+
+Every sentence to translate gets the slice of the models that its words can need by joins, so no model is held whole
+anywhere: a sentence has at most OPTIONS translations per word, and bigrams between the options of places that can follow
+each other.
+"""
 
 from __future__ import annotations
 
 import math
+from dataclasses import dataclass
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from pairsieve.operators import count_lm, lexicon
-from pairsieve.runtime import bound_arrow
+from pairsieve.runtime import bound_arrow, written
+
+#: Translations kept per source word.
+OPTIONS = 8
+#: Log probability of a word that the lexicon does not know and that stays as it is.
+COPIED = -8.0
+
+
+@dataclass
+class Decoder:
+    best: DataFrame  # f, e, lt
+    grams: DataFrame  # h, w, c
+    totals: DataFrame  # h, total
+    size: int
 
-#: Translations kept per source word, and rows of either model that a decoder may hold.
-OPTIONS, MODEL_ROWS = 8, 1_000_000
 
+def train(selection: DataFrame, iters: int = 4) -> Decoder:
+    """The models of a selection (pair_id, src, tgt), as tables."""
+    table = lexicon.train(selection, iters=iters).where("f != ''")
+    ranked = table.withColumn("r", F.row_number().over(Window.partitionBy("f").orderBy(F.desc("t"), F.desc("e")))).where(F.col("r") <= OPTIONS)
+    best = written(ranked.select("f", "e", F.log("t").alias("lt")), "decoder-options")
+    grams = count_lm.ngrams(selection.select(F.col("tgt").alias("text")), "text", 2).where("k = 2").select("h", "w", "c")
+    grams = written(grams, "decoder-bigrams")
+    totals = grams.groupBy("h").agg(F.sum("c").alias("total"))
+    return Decoder(best, grams, totals, max(1, best.select("f").distinct().count()))
 
-def translate(heldout: DataFrame, selection: DataFrame, beam: int = 12, iters: int = 4, monotone: bool = True) -> DataFrame:
-    """(seg_id, hyp, ref): the held-out sources translated by models trained on the selection alone.
+
+def translate(heldout: DataFrame, decoder: Decoder, beam: int = 12, monotone: bool = True) -> DataFrame:
+    """(seg_id, hyp, ref): the sources of ``heldout`` (pair_id, src, tgt) translated.
 
     Word by word in source order; the best ``beam`` prefixes by lexicon and bigram log probabilities stay. With
     ``monotone=False`` two neighbouring words may also swap, which makes a second, slower evaluator.
     """
-    spark = heldout.sparkSession
-    bound_arrow(spark)
-    table = lexicon.train(selection, iters=iters)
-    best = table.where("f != ''").groupBy("f").agg(F.slice(F.sort_array(F.collect_list(F.struct("t", "e")), False), 1, OPTIONS).alias("x"))
-    words = {r["f"]: [(o["e"], math.log(o["t"])) for o in r["x"]] for r in best.limit(MODEL_ROWS).collect()}
-    grams = count_lm.ngrams(selection.select(F.col("tgt").alias("text")), "text", 2).where("k = 2")
-    pairs = {(r["h"], r["w"]): r["c"] for r in grams.orderBy(F.desc("c"), "h", "w").limit(MODEL_ROWS).collect()}
-    totals: dict[str, int] = {}
-    for (h, _), c in pairs.items():
-        totals[h] = totals.get(h, 0) + c
-    sent = spark.sparkContext.broadcast((words, pairs, totals, max(1, len(words))))
+    bound_arrow(heldout.sparkSession)
+    reach = 1 if monotone else 2
+    words = heldout.select(F.col("pair_id").alias("seg_id"), F.posexplode(F.split(F.trim(F.coalesce("src", F.lit(""))), r"\s+")).alias("at", "f")).where("f != ''")
+    met = words.join(decoder.best, "f", "left").select("seg_id", "at", F.coalesce("e", "f").alias("e"), F.coalesce("lt", F.lit(COPIED)).alias("lt"))
+    options = written(met, "decoder-places")
+    before = options.select("seg_id", F.col("at").alias("p"), F.col("e").alias("h")).union(
+        options.select("seg_id", F.lit(-1).alias("p"), F.lit(count_lm.START).alias("h"))
+    ).distinct()
+    step = F.col("at") - F.col("p")
+    band = (F.col("p") == -1) | ((step != 0) & (F.abs(step) <= reach))
+    asked = before.join(options.select("seg_id", "at", F.col("e").alias("w")), "seg_id").where(band).select("seg_id", "h", "w").distinct()
+    found = asked.join(decoder.grams, ["h", "w"]).groupBy("seg_id").agg(F.collect_list(F.struct("h", "w", "c")).alias("grams"))
+    sums = asked.select("seg_id", "h").distinct().join(decoder.totals, "h").groupBy("seg_id").agg(F.collect_list(F.struct("h", "total")).alias("totals"))
+    places = options.groupBy("seg_id").agg(F.collect_list(F.struct("at", "lt", "e")).alias("places"))
+    ready = heldout.select(F.col("pair_id").alias("seg_id"), F.col("tgt").alias("ref")).join(places, "seg_id", "left")
+    ready = ready.join(found, "seg_id", "left").join(sums, "seg_id", "left")
+    size = decoder.size
 
-    def run(batches):
-        words, pairs, totals, size = sent.value
-
-        def follow(a, b):
-            return math.log((pairs.get((a, b), 0) + 0.1) / (totals.get(a, 0) + 0.1 * size))
-
-        def one(source):
-            live = [(0.0, "<s>", (), frozenset())]
-            for k in range(len(source)):
-                fresh = []
-                for value, last, out, swapped in live:
-                    places = [k] if monotone else [j for j in (k - 1, k, k + 1) if 0 <= j < len(source) and j not in swapped and abs(j - k) <= 1]
-                    for j in places:
-                        for e, lt in words.get(source[j], [(source[j], -8.0)]):
-                            fresh.append((value + lt + follow(last, e), e, (*out, e), swapped | {j} if not monotone else swapped))
-                live = sorted(fresh, key=lambda x: (-x[0], x[2]))[:beam] or live
-            return " ".join(max(live, key=lambda x: x[0])[2])
+    def one(places, grams, totals):
+        pairs = {(g["h"], g["w"]): g["c"] for g in grams or ()}
+        total = {t["h"]: t["total"] for t in totals or ()}
+        at: dict[int, list] = {}
+        for x in sorted(places or (), key=lambda x: (x["at"], -x["lt"], x["e"])):
+            at.setdefault(x["at"], []).append((x["e"], x["lt"]))
+        order = sorted(at)
+        live = [(0.0, count_lm.START, (), frozenset())]
+        for k in range(len(order)):
+            fresh = []
+            for value, last, out, used in live:
+                near = [k] if monotone else [j for j in (k - 1, k, k + 1) if 0 <= j < len(order) and j not in used]
+                for j in near:
+                    for e, lt in at[order[j]]:
+                        follow = math.log((pairs.get((last, e), 0) + 0.1) / (total.get(last, 0) + 0.1 * size))
+                        fresh.append((value + lt + follow, e, (*out, e), used if monotone else used | {j}))
+            live = sorted(fresh, key=lambda x: (-x[0], x[2]))[:beam] or live
+        return " ".join(max(live, key=lambda x: x[0])[2])
 
+    def run(batches):
         for batch in batches:
-            hyps = [one((s or "").split()) for s in batch.column("src").to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column("seg_id"), pa.array(hyps), batch.column("ref")], ["seg_id", "hyp", "ref"])
+            cells = zip(*(batch.column(c).to_pylist() for c in ("places", "grams", "totals")))
+            yield pa.RecordBatch.from_arrays([batch.column("seg_id"), pa.array([one(*c) for c in cells], pa.string()), batch.column("ref")], ["seg_id", "hyp", "ref"])
 
-    ready = heldout.select(F.col("pair_id").alias("seg_id"), "src", F.col("tgt").alias("ref"))
     return ready.mapInArrow(run, "seg_id long, hyp string, ref string")

@@ -271,12 +271,11 @@ SELECT j.pair_id, j.rejected_by, round(CASE WHEN j.rejected_by IS NULL THEN s.ra
 FROM noisy_judged j LEFT JOIN lex_scored s USING (pair_id)""")
 view("truth", "vocab", "SELECT s.word AS f, t.word AS e FROM vocab s JOIN vocab t ON s.rank = t.rank AND s.lang = 'de' AND t.lang = 'en'")
 
-# Count model of order three on the curated targets.
+# Count models of order five on the curated pairs, numbers masked.
 
-view("lm_text", "curated", r"""
-SELECT pair_id, array_to_string(list_transform(t, lambda w: CASE WHEN regexp_matches(w, '^[0-9]+([.,][0-9]+)*$') THEN '$num' ELSE w END), ' ') AS text
-FROM (SELECT pair_id, string_split(tgt, ' ') AS t FROM curated)
-WHERE len(list_filter(range(1, len(t) - 1), lambda i: t[i] = t[i + 1] AND t[i] = t[i + 2])) = 0""")
+
+def masked(text: str) -> str:
+    return f"""array_to_string(list_transform(string_split({text}, ' '), lambda w: CASE WHEN regexp_matches(w, '^[0-9]+([.,][0-9]+)*$') THEN '$num' ELSE w END), ' ')"""
 
 
 def grams(pairs: str, text: str, n: int) -> str:
@@ -287,45 +286,79 @@ SELECT pair_id, i, k, array_to_string(t[i - k + 1:i - 1], ' ') AS h, t[i] AS w F
       SELECT pair_id, list_concat(['<s>'], string_split({text}, ' '), ['</s>']) AS t FROM {pairs} WHERE {text} <> '')))"""
 
 
-view("grams5", "lm_text", f"SELECT k, h, w, count(*) AS c FROM ({grams('lm_text', 'text', 5)}) GROUP BY ALL")
-view("grams3", "lm_text", f"SELECT k, h, w, count(*) AS c FROM ({grams('lm_text', 'text', 3)}) GROUP BY ALL")
-view("adjusted", "grams3", r"""
-SELECT g.k, g.h, g.w, g.c, CASE WHEN g.k = 3 OR g.h = '<s>' OR starts_with(g.h, '<s> ') THEN g.c ELSE coalesce(l.c, g.c) END AS a
-FROM grams3 g LEFT JOIN (SELECT k - 1 AS k, regexp_replace(h, '^\S+ ?', '') AS h, w, count(*) AS c FROM grams3 WHERE k > 1 GROUP BY ALL) l
+def count_model(side: str) -> None:
+    """Views of the model of one side, with the side's name in front."""
+    p = f"{side}_"
+    view(f"{p}text", "curated", rf"""
+SELECT pair_id, {masked(side)} AS text FROM (SELECT *, string_split({side}, ' ') AS t FROM curated)
+WHERE len(list_filter(range(1, len(t) - 1), lambda i: t[i] = t[i + 1] AND t[i] = t[i + 2])) = 0""")
+    view(f"{p}grams", f"{p}text", f"SELECT k, h, w, count(*) AS c FROM ({grams(f'{p}text', 'text', 5)}) GROUP BY ALL")
+    view(f"{p}adjusted", f"{p}grams", rf"""
+SELECT g.k, g.h, g.w, g.c, CASE WHEN g.k = 5 OR g.h = '<s>' OR starts_with(g.h, '<s> ') THEN g.c ELSE coalesce(l.c, g.c) END AS a
+FROM {p}grams g LEFT JOIN (SELECT k - 1 AS k, regexp_replace(h, '^\S+ ?', '') AS h, w, count(*) AS c FROM {p}grams WHERE k > 1 GROUP BY ALL) l
 ON l.k = g.k AND l.h = g.h AND l.w = g.w""")
-view("ones", "adjusted", "SELECT k, " + ", ".join(f"sum((a = {j})::BIGINT)::BIGINT AS n{j}" for j in (1, 2, 3, 4)) + " FROM adjusted GROUP BY k")
-view("offs", "ones", """
+    view(f"{p}ones", f"{p}adjusted", "SELECT k, " + ", ".join(f"sum((a = {j})::BIGINT)::BIGINT AS n{j}" for j in (1, 2, 3, 4)) + f" FROM {p}adjusted GROUP BY k")
+    view(f"{p}offs", f"{p}ones", f"""
 SELECT k, CASE WHEN ok THEN x1 ELSE 0.5 END AS d1, CASE WHEN ok THEN x2 ELSE 1.0 END AS d2, CASE WHEN ok THEN x3 ELSE 1.5 END AS d3 FROM (
   SELECT *, coalesce(n1 > 0 AND n2 > 0 AND n3 > 0 AND x1 BETWEEN 0 AND 1 AND x2 BETWEEN 0 AND 2 AND x3 BETWEEN 0 AND 3, FALSE) AS ok FROM (
     SELECT *, 1 - 2 * y * n2 / nullif(n1, 0) AS x1, 2 - 3 * y * n3 / nullif(n2, 0) AS x2, 3 - 4 * y * n4 / nullif(n3, 0) AS x3 FROM (
-      SELECT *, n1::DOUBLE / nullif(n1 + 2 * n2, 0) AS y FROM ones)))""")
-view("marked", "adjusted offs", """
-SELECT a.*, CASE least(a.a, 3) WHEN 1 THEN d1 WHEN 2 THEN d2 ELSE d3 END::DOUBLE AS d, a.k = 3 AND a.c <= 1 AS cut FROM adjusted a JOIN offs o USING (k)""")
-view("contexts", "marked", "SELECT k, h, sum(CASE WHEN cut THEN a::DOUBLE ELSE d END) / sum(a) AS g, sum(a) AS total FROM marked GROUP BY k, h")
-view("own_mass", "marked contexts", """
-SELECT m.k, m.h, m.w, m.cut, c.g, CASE WHEN cut THEN 0 ELSE (a - d) / total END AS u FROM marked m JOIN contexts c ON m.k = c.k AND m.h = c.h""")
-view("unknown", "own_mass contexts", "SELECT (SELECT g FROM contexts WHERE k = 1) / (SELECT count(*) + 1 FROM own_mass WHERE k = 1) AS p")
-view("level1", "own_mass unknown", "SELECT k, h, w, cut, u + (SELECT p FROM unknown) AS p FROM own_mass WHERE k = 1")
-for _k in (2, 3):
-    view(f"level{_k}", f"own_mass level{_k - 1}", rf"""
-SELECT o.k, o.h, o.w, o.cut, o.u + o.g * l.p AS p FROM own_mass o JOIN level{_k - 1} l ON l.h = regexp_replace(o.h, '^\S+ ?', '') AND l.w = o.w WHERE o.k = {_k}""")
-view("model", "level1 level2 level3", " UNION ALL ".join(f"SELECT k, h, w, p FROM level{k} WHERE NOT cut" for k in (1, 2, 3)))
-
-
-def lm_scores(name: str, needs: str, pairs: str) -> None:
-    view(f"{name}_m", f"model contexts {needs}", f"""
-SELECT q.pair_id, q.i, q.k, m.p, c.g FROM ({grams(pairs, 'tgt', 3)}) q LEFT JOIN model m ON m.k = q.k AND m.h = q.h AND m.w = q.w
-LEFT JOIN contexts c ON c.k = q.k AND c.h = q.h AND c.k > 1""")
-    view(f"{name}_b", f"{name}_m unknown", f"""
-SELECT m.pair_id, m.i, coalesce(max(m.k) FILTER (m.p IS NOT NULL), 0) AS best, coalesce(arg_max(m.p, m.k) FILTER (m.p IS NOT NULL), (SELECT p FROM unknown)) AS p
+      SELECT *, n1::DOUBLE / nullif(n1 + 2 * n2, 0) AS y FROM {p}ones)))""")
+    view(f"{p}marked", f"{p}adjusted {p}offs", f"""
+SELECT a.*, CASE least(a.a, 3) WHEN 1 THEN d1 WHEN 2 THEN d2 ELSE d3 END::DOUBLE AS d, a.k = 3 AND a.c <= 1 AS cut FROM {p}adjusted a JOIN {p}offs o USING (k)""")
+    view(f"{p}contexts", f"{p}marked", f"SELECT k, h, sum(CASE WHEN cut THEN a::DOUBLE ELSE d END) / sum(a) AS g, sum(a) AS total FROM {p}marked GROUP BY k, h")
+    view(f"{p}own_mass", f"{p}marked {p}contexts", f"""
+SELECT m.k, m.h, m.w, m.cut, c.g, CASE WHEN cut THEN 0 ELSE (a - d) / total END AS u FROM {p}marked m JOIN {p}contexts c ON m.k = c.k AND m.h = c.h""")
+    view(f"{p}unknown", f"{p}own_mass {p}contexts", f"SELECT (SELECT g FROM {p}contexts WHERE k = 1) / (SELECT count(*) + 1 FROM {p}own_mass WHERE k = 1) AS p")
+    view(f"{p}level1", f"{p}own_mass {p}unknown", f"SELECT k, h, w, cut, u + (SELECT p FROM {p}unknown) AS p FROM {p}own_mass WHERE k = 1")
+    for k in (2, 3, 4, 5):
+        view(f"{p}level{k}", f"{p}own_mass {p}level{k - 1}", rf"""
+SELECT o.k, o.h, o.w, o.cut, o.u + o.g * l.p AS p FROM {p}own_mass o JOIN {p}level{k - 1} l ON l.h = regexp_replace(o.h, '^\S+ ?', '') AND l.w = o.w WHERE o.k = {k}""")
+    view(f"{p}model", " ".join(f"{p}level{k}" for k in range(1, 6)), " UNION ALL ".join(f"SELECT k, h, w, p FROM {p}level{k} WHERE NOT cut" for k in range(1, 6)))
+
+
+def lm_scores(name: str, needs: str, pairs: str, side: str = "tgt") -> None:
+    p = f"{side}_"
+    view(f"{name}_n", needs, f"SELECT pair_id, {masked(side)} AS text FROM {pairs}")
+    view(f"{name}_m", f"{p}model {p}contexts {name}_n", f"""
+SELECT q.pair_id, q.i, q.k, m.p, c.g FROM ({grams(f'{name}_n', 'text', 5)}) q LEFT JOIN {p}model m ON m.k = q.k AND m.h = q.h AND m.w = q.w
+LEFT JOIN {p}contexts c ON c.k = q.k AND c.h = q.h AND c.k > 1""")
+    view(f"{name}_b", f"{name}_m {p}unknown", f"""
+SELECT m.pair_id, m.i, coalesce(max(m.k) FILTER (m.p IS NOT NULL), 0) AS best, coalesce(arg_max(m.p, m.k) FILTER (m.p IS NOT NULL), (SELECT p FROM {p}unknown)) AS p
 FROM {name}_m m GROUP BY m.pair_id, m.i""")
     view(f"{name}_t", f"{name}_m {name}_b", f"""
 SELECT b.pair_id, b.i, ln(any_value(b.p)) + coalesce(sum(ln(m.g)) FILTER (m.k > b.best AND m.g IS NOT NULL), 0) AS lp
 FROM {name}_b b JOIN {name}_m m ON m.pair_id = b.pair_id AND m.i = b.i GROUP BY b.pair_id, b.i, b.best""")
 
 
+count_model("src")
+count_model("tgt")
 lm_scores("lp_all", "planted", "planted")
 lm_scores("lp_held", "heldout", "heldout")
+lm_scores("lp_held_src", "heldout", "heldout", "src")
+lm_scores("lp_one", "noisy_alive", "noisy_alive", "src")
+lm_scores("lp_two", "noisy_alive", "noisy_alive", "tgt")
+view("lm_scored", "lp_one_t lp_two_t", """
+SELECT pair_id, a.lp AS s, b.lp AS t FROM (SELECT pair_id, sum(lp) AS lp FROM lp_one_t GROUP BY pair_id) a JOIN (SELECT pair_id, sum(lp) AS lp FROM lp_two_t GROUP BY pair_id) b USING (pair_id)""")
+
+lexicon_scores("alive_one", "st_t", "alive", "src", "tgt", "alive")
+lexicon_scores("alive_two", "ts_t", "alive", "tgt", "src", "alive")
+view("by_score", "alive alive_one alive_two", """
+SELECT a.pair_id AS id, row_number() OVER (ORDER BY round((x.lp + y.lp) / 2, 6) DESC, a.pair_id) AS pair_id, src, tgt
+FROM alive a JOIN alive_one x USING (pair_id) JOIN alive_two y USING (pair_id)""")
+greedy("score_loo", "by_score", both_sides("by_score"))
+
+# The noisy pairs after all rules but R5, and the scores of the systems that plain SQL can rank.
+
+view("noisy_rest", "stats split", f"""
+SELECT *, {verdict('R7')} AS broken_by FROM stats WHERE pair_id IN (SELECT pair_id FROM split WHERE part >= 128)""")
+view("noisy_last", "noisy_rest", "SELECT pair_id, src, tgt FROM noisy_rest WHERE broken_by IS NULL")
+greedy("noisy_loo", "noisy_last", both_sides("noisy_last"))
+view("noisy_rules", "noisy_rest noisy_loo_lost", f"""
+SELECT *, coalesce(broken_by, CASE WHEN pair_id IN (SELECT v // 2 FROM noisy_loo_lost) THEN 'R8' END) AS rejected_by,
+  {hex_mod("'1:' || pair_id", 1, 12)}::DOUBLE AS drawn FROM noisy_rest""")
+view("system_scores", "noisy_rules lex_one lex_two lm_scored", """
+SELECT r.*, -drawn AS r, (m.s + m.t) / 2 AS lm, (x.lp + y.lp) / 2 AS lex, (m.s + m.t + x.lp + y.lp) / 4 AS joint
+FROM noisy_rules r LEFT JOIN lm_scored m USING (pair_id) LEFT JOIN lex_one x USING (pair_id) LEFT JOIN lex_two y USING (pair_id)""")
 
 # Measures.
 
@@ -378,10 +411,10 @@ def oracle_sql() -> dict[str, str]:
 
     add("prep_tokenize", "sentences", "SELECT lang, count(*) AS sentences, sum(n)::BIGINT AS tokens, count(DISTINCT text) AS distinct_texts FROM sentences GROUP BY lang")
     casing = """SELECT lower, surface, n FROM (SELECT *, row_number() OVER (PARTITION BY lower ORDER BY n DESC, surface) AS r FROM (
-  SELECT lower(w) AS lower, w AS surface, count(*) AS n FROM (SELECT unnest(string_split(text, ' ')) AS w FROM sentences WHERE lang = 'en') GROUP BY ALL)) WHERE r = 1"""
+  SELECT lower(w) AS lower, w AS surface, count(*) AS n FROM (SELECT unnest(string_split(text, ' ')) AS w FROM sentences) GROUP BY ALL)) WHERE r = 1"""
     add("prep_casing_model", "sentences", casing)
     add("prep_casing_apply", "sentences", f"""SELECT pair_id, md5(string_agg(coalesce(m.surface, w), ' ' ORDER BY k)) AS text_md5 FROM (
-  SELECT doc_id * 100000 + sn AS pair_id, unnest(string_split(text, ' ')) AS w, generate_subscripts(string_split(text, ' '), 1) AS k FROM sentences WHERE lang = 'en') x
+  SELECT doc_id * 100000 + sn AS pair_id, unnest(string_split(text, ' ')) AS w, generate_subscripts(string_split(text, ' '), 1) AS k FROM sentences) x
 LEFT JOIN ({casing}) m ON m.lower = lower(x.w) GROUP BY pair_id""")
     add("prep_mask_numbers", "sentences", r"""SELECT doc_id, sn::BIGINT AS sn, md5(array_to_string(list_transform(string_split(text, ' '),
   lambda w: CASE WHEN regexp_matches(w, '^[0-9]+([.,][0-9]+)*$') THEN '$num' ELSE w END), ' ')) AS text_md5 FROM sentences""")
@@ -401,6 +434,9 @@ WHERE len(list_filter(range(1, len(t) - 1), lambda i: t[i] = t[i + 1] AND t[i] =
     add("sql_verdict", "judged", "SELECT pair_id, rejected_by FROM judged")
     add("stream_near_dedup", "alive loo_lost", redundant("loo_lost"))
     add("stream_judged", "judged", "SELECT pair_id, rejected_by FROM judged WHERE pair_id IN (SELECT event_id FROM events)")
+    add("stream_lexicon_scores", "lex_all", "SELECT pair_id, round(lp, 6) AS lp_lex_s2t FROM lex_all WHERE pair_id IN (SELECT event_id FROM events)")
+    add("sql_ranked", "lex_ranked", "SELECT pair_id, row_number() OVER (ORDER BY score DESC, pair_id) AS rank FROM lex_ranked")
+    add("sql_selected", "lex_scored noisy", subsample("lex_scored", budget("noisy", "0.2")))
     add("rule_overlap", "stats", f"SELECT concat_ws('+', {flags}) AS broken, count(*) AS pairs FROM stats GROUP BY 1")
     add("w8_copy_histogram", "stats", "SELECT least(floor(100 * d / (n_src + n_tgt)), 100)::INTEGER AS bucket, count(*) AS pairs FROM stats GROUP BY 1")
     add("cascade_funnel_planted", "judged loo_lost", funnel("judged", "loo_lost"))
@@ -421,6 +457,7 @@ WHERE len(list_filter(range(1, len(t) - 1), lambda i: t[i] = t[i + 1] AND t[i] =
     add("dedup_part_names", "parts_lost", """SELECT kind, count(*) AS parts, sum((p_partkey IN (SELECT v FROM parts_lost))::BIGINT)::BIGINT AS redundant
 FROM (SELECT p_partkey, substr(p_type, 1, 8) AS kind FROM part) GROUP BY ROLLUP (kind)""")
 
+    add("dedup_by_score", "by_score score_loo_lost", "SELECT id AS pair_id, pair_id IN (SELECT v // 2 FROM score_loo_lost) AS redundant FROM by_score")
     add("dedup_turns", "turns turns_loo_lost", "SELECT pair_id, pair_id IN (SELECT v // 2 FROM turns_loo_lost) AS redundant FROM turns")
     add("dedup_pages", "page_sentences pages_loo_lost", "SELECT v, v IN (SELECT v FROM pages_loo_lost) AS redundant FROM page_sentences")
     words = parted("name")
@@ -429,17 +466,32 @@ FROM (SELECT 'customer' AS kind, c_nationkey AS k, c_name AS name FROM customer
 JOIN nation ON k = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (kind, r_name, n_name)""")
     add("corpus_cube", "sentences", """SELECT lang, size, count(*) AS sentences, sum(n)::BIGINT AS tokens, max(n)::BIGINT AS longest FROM (
   SELECT *, CASE WHEN n < 3 THEN 'short' WHEN n <= 50 THEN 'fit' ELSE 'long' END AS size FROM sentences) GROUP BY CUBE (lang, size)""")
-    add("lm_ngram_counts", "grams5", "SELECT k::INTEGER AS k, count(*) AS types, sum(c)::BIGINT AS tokens FROM grams5 GROUP BY k")
-    add("lm_discounts", "ones", "SELECT k::INTEGER AS k, n1, n2, n3, n4 FROM ones")
+    add("lm_ngram_counts", "tgt_grams", "SELECT k::INTEGER AS k, count(*) AS types, sum(c)::BIGINT AS tokens FROM tgt_grams GROUP BY k")
+    add("lm_discounts", "tgt_ones", "SELECT k::INTEGER AS k, n1, n2, n3, n4 FROM tgt_ones")
     add("lm_score_pairs", "lp_all_t", "SELECT pair_id, round(sum(lp), 6) AS lp, count(*) AS n_scored FROM lp_all_t GROUP BY pair_id")
     add("lm_perplexity", "lp_held_t", "SELECT count(*) AS tokens, round(sum(lp), 6) AS lp, round(exp(-sum(lp) / count(*)), 6) AS perplexity FROM lp_held_t")
 
-    add("lex_train_s2t", "st_t", "SELECT f, e, round(t, 6) AS t FROM st_t WHERE t >= 0.001")
-    add("lex_train_t2s", "ts_t", "SELECT f, e, round(t, 6) AS t FROM ts_t WHERE t >= 0.001")
+    add("lm_perplexity_src", "lp_held_src_t", "SELECT count(*) AS tokens, round(sum(lp), 6) AS lp, round(exp(-sum(lp) / count(*)), 6) AS perplexity FROM lp_held_src_t")
+    add("lex_train_s2t", "st_t", "SELECT f, e, round(t, 6) AS t FROM st_t")
+    add("lex_train_t2s", "ts_t", "SELECT f, e, round(t, 6) AS t FROM ts_t")
     add("lex_score_pairs", "lex_all", "SELECT pair_id, round(lp, 6) AS lp_lex_s2t FROM lex_all")
     add("lex_accuracy", "st_t truth", """SELECT count(*) AS words, round(avg((best = e)::INTEGER::DOUBLE), 6) AS accuracy FROM (
   SELECT f, e AS best FROM (SELECT *, row_number() OVER (PARTITION BY f ORDER BY round(t, 9) DESC, e DESC) AS r FROM st_t WHERE f <> '') WHERE r = 1) JOIN truth USING (f)""")
 
+    add("lm_pair_score", "lm_scored", "SELECT pair_id, round(s, 6) AS lp_lm_src, round(t, 6) AS lp_lm_tgt, round((s + t) / 2, 6) AS score FROM lm_scored")
+    chosen = """count(*) AS pairs, sum(n_tgt)::BIGINT AS tgt_tokens, {mean}round(avg((cls IN ('clean', 'exact_dup', 'near_dup'))::INTEGER::DOUBLE), 6) AS clean_share"""
+    for name, share in (("", "0.02"), ("_large", "0.2")):
+        cut = f"(SELECT *, sum(n_tgt) OVER (ORDER BY score DESC, pair_id ROWS UNBOUNDED PRECEDING) AS run FROM {{rows}}) WHERE run <= {budget('noisy', share)}"
+        parts = []
+        for title, broken in (("unfiltered", "TRUE"), ("R1-R4", "rejected_by > 'R5'"), ("R1-R4 R6", "rejected_by > 'R6'"), ("R1-R4 R6-R7", "rejected_by > 'R7'"), ("R1-R4 R6-R8", "FALSE")):
+            rows = f"(SELECT *, drawn AS score FROM noisy_rules WHERE rejected_by IS NULL OR {broken})"
+            parts.append(f"SELECT '{title}' AS rules, {chosen.format(mean='')} FROM {cut.format(rows=rows)}")
+        add(f"w{3 if name else 2}_prefix_random_plain", "noisy_rules noisy", " UNION ALL ".join(parts))
+        for k, column, last in ((1, "r", "R7"), (2, "lm", "R7"), (4, "lex", "R7"), (6, "joint", "R7"), (7, "joint", "R8"), (8, "joint", "")):
+            kept = "rejected_by IS NULL" + (f" OR rejected_by >= '{last}'" if last else "")
+            rows = f"(SELECT *, round({column}, 6) AS score FROM system_scores WHERE {kept})"
+            mean = "round(avg(n_tgt), 6) AS mean_tokens, "
+            add(f"w4_{k}_plain{name}", "system_scores noisy", f"SELECT 'w4_{k}' AS system, {chosen.format(mean=mean)} FROM {cut.format(rows=rows)}")
     add("rank_combine", "lex_scored", "SELECT pair_id, score FROM lex_scored")
     add("rank_combine_normalized", "lex_scored", "SELECT pair_id, round(raw / (n_src + n_tgt + 2), 6) AS score FROM lex_scored")
     add("rank_penalized", "lex_ranked", "SELECT pair_id, rejected_by, score FROM lex_ranked")

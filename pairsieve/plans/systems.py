@@ -11,7 +11,8 @@ from dataclasses import dataclass, replace
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairsieve.operators import count_lm, dedup, lexicon, neural_lm, neural_tm, rank, rules, subword
+from pairsieve.functions import text as tx
+from pairsieve.operators import count_lm, dedup, lexicon, neural_lm, neural_tm, prep, rank, rules, subword
 from pairsieve.runtime import written
 from pairsieve.sources import views
 
@@ -26,8 +27,10 @@ SCORES = {
 BUDGETS = {"small": 0.02, "large": 0.20}
 #: Share of the ranked pairs that joins the curated ones when the lexicon is retrained.
 RETRAIN_SHARE = 0.05
-#: Merges that R5 counts subwords with, as in the registered queries of the subword operator.
-MERGES = 500
+#: Joint merges: R5 counts subwords with them, and neural models read them.
+MERGES = 20_000
+#: Occurrences from which on a subword is in the vocabulary of the neural scoring models.
+VOCAB_THRESHOLD = 50
 
 
 @dataclass(frozen=True)
@@ -71,11 +74,21 @@ def keep(spark: SparkSession, sf_dir: str, name: str, make):
     return _kept[key]
 
 
-def count_lms(spark: SparkSession, sf_dir: str, order: int = 3) -> tuple:
+def masked(pairs: DataFrame, *cols: str) -> DataFrame:
+    """Token strings with numbers as their category: what count models are trained on and score."""
+    return pairs.withColumns({c: F.array_join(tx.mask_numbers(F.split(c, " ")), " ") for c in cols})
+
+
+def lm_text(pairs: DataFrame, side: str) -> DataFrame:
+    """Training text of a count model: a side without repetitions, numbers masked."""
+    return masked(prep.drop_repetitions(pairs.select("pair_id", F.col(side).alias("text"))), "text")
+
+
+def count_lms(spark: SparkSession, sf_dir: str, order: int = 5) -> tuple:
     """Count models of both sides, trained on the curated pairs."""
     def make():
         pairs = views.curated(spark, sf_dir)
-        return tuple(count_lm.train(pairs.select(F.col(s).alias("text")), n=order) for s in ("src", "tgt"))
+        return tuple(count_lm.train(lm_text(pairs, s), n=order) for s in ("src", "tgt"))
 
     return keep(spark, sf_dir, f"lm{order}", make)
 
@@ -84,12 +97,32 @@ def lexicons(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     return keep(spark, sf_dir, "lex", lambda: lexicon.train_both(views.curated(spark, sf_dir)))
 
 
+def merges(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return keep(spark, sf_dir, "merges", lambda: written(subword.learn_merges(views.curated(spark, sf_dir), ["src", "tgt"], MERGES), "merges"))
+
+
+def neural_text(spark: SparkSession, sf_dir: str, pairs: DataFrame) -> DataFrame:
+    """Pairs as joint subwords, those under the vocabulary threshold split again: what neural models read."""
+    def make():
+        return subword.vocab_threshold(views.curated(spark, sf_dir), ["src", "tgt"], merges(spark, sf_dir), VOCAB_THRESHOLD)
+
+    return subword.subword_strings(pairs, merges(spark, sf_dir), keep(spark, sf_dir, "subword-vocab", make))
+
+
+def neural_curated(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return keep(spark, sf_dir, "neural-curated", lambda: written(neural_text(spark, sf_dir, views.curated(spark, sf_dir)), "neural-curated"))
+
+
+def neural_heldout(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return keep(spark, sf_dir, "neural-heldout", lambda: written(neural_text(spark, sf_dir, views.heldout(spark, sf_dir)), "neural-heldout"))
+
+
 def neural_lms(spark: SparkSession, sf_dir: str) -> tuple:
     def make():
-        pairs = views.curated(spark, sf_dir)
+        pairs = neural_curated(spark, sf_dir)
         found = []
         for side in ("src", "tgt"):
-            model = neural_lm.NeuralLM(neural_lm.learn_vocab(pairs, side, 1000), emb=24, hidden=32)
+            model = neural_lm.NeuralLM(neural_lm.learn_vocab(pairs, side, 2000), emb=24, hidden=32)
             found.append(neural_lm.fit(pairs, model, side, rounds=2, local_steps=40, batch=32, lr=0.01)[0])
         return tuple(found)
 
@@ -97,13 +130,14 @@ def neural_lms(spark: SparkSession, sf_dir: str) -> tuple:
 
 
 def neural_tms(spark: SparkSession, sf_dir: str) -> tuple:
+    """Both directions; the perplexity on the held-out pairs sets the rate after each checkpoint."""
     def make():
-        pairs = views.curated(spark, sf_dir)
+        pairs, dev = neural_curated(spark, sf_dir), neural_heldout(spark, sf_dir)
         found = []
         for a, b in (("src", "tgt"), ("tgt", "src")):
-            vocab = (neural_lm.learn_vocab(pairs, a, 1000), neural_lm.learn_vocab(pairs, b, 1000))
+            vocab = (neural_lm.learn_vocab(pairs, a, 2000), neural_lm.learn_vocab(pairs, b, 2000))
             model = neural_tm.NeuralTM(*vocab, layers=1, width=32, ff=64, heads=2)
-            found.append(neural_tm.fit(pairs, model, a, b, rounds=2, local_steps=60, batch=32, lr=0.005)[0])
+            found.append(neural_tm.fit(pairs, model, a, b, rounds=2, local_steps=60, batch=32, lr=0.005, dev=dev)[0])
         return tuple(found)
 
     return keep(spark, sf_dir, "ntm", make)
@@ -112,17 +146,31 @@ def neural_tms(spark: SparkSession, sf_dir: str) -> tuple:
 def noisy_subwords(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The noisy pairs with s_src and s_tgt, segmented once."""
     def make():
-        merges = subword.learn_merges(views.curated(spark, sf_dir), ["src", "tgt"], MERGES)
-        return written(subword.with_subwords(views.noisy(spark, sf_dir), merges), "noisy-subwords")
+        return written(subword.with_subwords(views.noisy(spark, sf_dir), merges(spark, sf_dir)), "noisy-subwords")
 
     return keep(spark, sf_dir, "noisy-subwords", make)
 
 
 def candidates(spark: SparkSession, sf_dir: str, system: System = SYSTEMS["w4_1"]) -> DataFrame:
-    """The noisy pairs with ``rejected_by`` after the base rules of a system."""
+    """The noisy pairs with ``rejected_by`` after the base rules of a system, judged and written once per set of rules."""
+    name = f"candidates-{system.until}{''.join(system.drop)}{system.subwords}"
+    return keep(spark, sf_dir, name, lambda: written(_candidates(spark, sf_dir, system), name))
+
+
+def _candidates(spark: SparkSession, sf_dir: str, system: System) -> DataFrame:
     pairs = noisy_subwords(spark, sf_dir) if system.subwords else views.noisy(spark, sf_dir)
     judged = rules.cascade(pairs, system.until, subwords=system.subwords, without=system.drop)
-    return judged.select("pair_id", "src", "tgt", "cls", "n_src", "n_tgt", "rejected_by")
+    subwords = ["s_src", "s_tgt"] if system.subwords else []
+    return judged.select("pair_id", "src", "tgt", "cls", "n_src", "n_tgt", *subwords, "rejected_by", rules.word_token_ratio().alias("alpha_ok"))
+
+
+def retrained(spark: SparkSession, sf_dir: str, drop: tuple[str, ...] = (), subwords: bool = True) -> tuple[DataFrame, DataFrame]:
+    """Lexicons of the curated pairs and the best of the noisy ones by the neural translation models."""
+    def make():
+        ranked = rank.combine(scored(spark, sf_dir, ("ntm",), drop, subwords), SCORES["ntm"])
+        return lexicon.retrain(views.curated(spark, sf_dir), ranked, max(1, int(ranked.count() * RETRAIN_SHARE)))
+
+    return keep(spark, sf_dir, f"relex{''.join(drop)}{subwords}", make)
 
 
 def scored(spark: SparkSession, sf_dir: str, models: tuple[str, ...], drop: tuple[str, ...] = (), subwords: bool = True) -> DataFrame:
@@ -131,20 +179,16 @@ def scored(spark: SparkSession, sf_dir: str, models: tuple[str, ...], drop: tupl
     def make(model):
         alive = candidates(spark, sf_dir, System(drop=drop, subwords=subwords)).where("rejected_by IS NULL").select("pair_id", "src", "tgt")
         if model == "lm":
-            found = count_lm.score_pairs(alive, *count_lms(spark, sf_dir))
+            found = count_lm.score_pairs(masked(alive, "src", "tgt"), *count_lms(spark, sf_dir))
         elif model == "lex":
             found = lexicon.score_both(alive, *lexicons(spark, sf_dir))
         elif model == "relex":
-            pseudo = scored(spark, sf_dir, ("ntm",), drop, subwords)
-            ranked = rank.combine(pseudo, SCORES["ntm"])
-            k = max(1, int(ranked.count() * RETRAIN_SHARE))
-            tables = lexicon.retrain(views.curated(spark, sf_dir), ranked, k)
-            found = lexicon.score_both(alive, *tables)
+            found = lexicon.score_both(alive, *retrained(spark, sf_dir, drop, subwords))
             found = found.withColumnsRenamed({"lp_lex_s2t": "lp_relex_s2t", "lp_lex_t2s": "lp_relex_t2s"})
         elif model == "nlm":
-            found = neural_lm.score_pairs(alive, *neural_lms(spark, sf_dir))
+            found = neural_lm.score_pairs(neural_text(spark, sf_dir, alive), *neural_lms(spark, sf_dir))
         else:
-            found = neural_tm.score_both(alive, *neural_tms(spark, sf_dir))
+            found = neural_tm.score_both(neural_text(spark, sf_dir, alive), *neural_tms(spark, sf_dir))
         return found.select("pair_id", *SCORES[model])
 
     alive = candidates(spark, sf_dir, System(drop=drop, subwords=subwords)).where("rejected_by IS NULL")
@@ -164,20 +208,25 @@ def judged(spark: SparkSession, sf_dir: str, system: System) -> DataFrame:
     else:
         found = base.where("rejected_by IS NULL").select("pair_id", (-rank.random_score(1, F.col("pair_id"))).alias("score"))
     out = base.join(found, "pair_id", "left")
-    if "R7" in system.extra:
-        kept = rules.with_stats(base.select("pair_id", "src", "tgt")).where(rules.word_token_ratio()).select("pair_id", F.lit(True).alias("__ok"))
-        out = out.join(kept, "pair_id", "left").withColumn(
-            "rejected_by", F.coalesce("rejected_by", F.when(F.col("__ok").isNull(), F.lit("R7")))
-        ).drop("__ok")
+    if "R7" in system.extra:  # the statistics that the base rules made are still there
+        out = out.withColumn("rejected_by", F.coalesce("rejected_by", F.when(~F.coalesce(F.col("alpha_ok"), F.lit(False)), F.lit("R7"))))
     if "R8" in system.extra:
+        out = written(out, "before-redundancy")
         alive = out.where("rejected_by IS NULL").select("pair_id", "src", "tgt")
         lost = dedup.near_dedup(alive).where("redundant").select("pair_id", F.lit(True).alias("__r"))
         out = out.join(lost, "pair_id", "left").withColumn("rejected_by", F.coalesce("rejected_by", F.when(F.col("__r"), F.lit("R8")))).drop("__r")
     return rank.penalize(out)
 
 
-def selection(spark: SparkSession, sf_dir: str, name: str, budget: str = "small", system: System | None = None) -> DataFrame:
-    """The pairs that a system selects within a budget; rejected pairs are never taken."""
-    pairs = written(judged(spark, sf_dir, system or SYSTEMS[name]), f"judged-{name}")
+def selection(spark: SparkSession, sf_dir: str, name: str, budget: str = "small", system: System | None = None, places: int | None = None) -> DataFrame:
+    """The pairs that a system selects within a budget; rejected pairs are never taken. ``places`` rounds scores first, so
+    that another engine finds the same ties."""
+    system = system or SYSTEMS[name]
+
+    def make():
+        rows = judged(spark, sf_dir, system)
+        return written(rows if places is None else rows.withColumn("score", F.round("score", places)), f"judged-{name}")
+
+    pairs = keep(spark, sf_dir, f"judged-{system}-{places}", make)
     tokens = rank.budget_of(views.noisy(spark, sf_dir), BUDGETS[budget])
     return rank.subsample(pairs.where("rejected_by IS NULL"), tokens)

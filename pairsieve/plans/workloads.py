@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import replace
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from pairsieve.functions import sql
@@ -40,11 +40,12 @@ def prep_unescape_pages(spark, d):
 
 
 def prep_casing_model(spark, d):
-    return prep.learn_casing(views.sentences(spark, d).where("lang = 'en'"), ["text"])
+    """One model of the casing of all languages, as of both sides of a corpus."""
+    return prep.learn_casing(views.sentences(spark, d), ["text"])
 
 
 def prep_casing_apply(spark, d):
-    s = views.sentences(spark, d).where("lang = 'en'").select((F.col("doc_id") * 100000 + F.col("sn")).alias("pair_id"), "text")
+    s = views.sentences(spark, d).select((F.col("doc_id") * 100000 + F.col("sn")).alias("pair_id"), "text")
     return prep.apply_casing(s, "text", prep_casing_model(spark, d)).select("pair_id", F.md5("text").alias("text_md5"))
 
 
@@ -69,7 +70,7 @@ def prep_pipeline(spark, d):
 
 
 def prep_learn_merges(spark, d):
-    return subword.learn_merges(views.curated(spark, d), ["src", "tgt"], systems.MERGES)
+    return systems.merges(spark, d)
 
 
 def prep_segment(spark, d):
@@ -157,7 +158,8 @@ def w12_tokenization_hides_copies(spark, d):
 
 
 def _survivors(spark, d):
-    return rules.filtered(views.bitext_planted(spark, d)).select("pair_id", "src", "tgt")
+    """What the cascade leaves of the planted pairs, judged once per input."""
+    return views.once(spark, d, "survivors", lambda: rules.filtered(views.bitext_planted(spark, d)).select("pair_id", "src", "tgt"))
 
 
 def _dedup(**how):
@@ -176,7 +178,7 @@ def dedup_exact_pair(spark, d):
 
 
 def dedup_by_score(spark, d):
-    scored = rank.combine(lexicon.score_both(_survivors(spark, d), *systems.lexicons(spark, d)), systems.SCORES["lex"])
+    scored = _r(rank.combine(lexicon.score_both(_survivors(spark, d), *systems.lexicons(spark, d)), systems.SCORES["lex"]), "score")
     return dedup.near_dedup(written(scored, "scored"), order="score").select("pair_id", "redundant")
 
 
@@ -253,12 +255,15 @@ def corpus_cube(spark, d):
 
 def _lm_train(spark, d):
     """Target sides of the curated pairs, repetitions dropped, numbers masked."""
-    rows = prep.drop_repetitions(views.curated(spark, d).select("pair_id", F.col("tgt").alias("text")))
-    return rows.select("pair_id", F.array_join(tx.mask_numbers(F.split("text", " ")), " ").alias("text"))
+    return systems.lm_text(views.curated(spark, d), "tgt")
 
 
 def _lm(spark, d):
-    return systems.keep(spark, d, "lm-tgt", lambda: count_lm.train(_lm_train(spark, d), n=3))
+    return systems.count_lms(spark, d)[1]
+
+
+def _lm_held(spark, d):
+    return systems.masked(views.heldout(spark, d).select("pair_id", F.col("tgt").alias("text")), "text")
 
 
 def lm_ngram_counts(spark, d):
@@ -266,92 +271,140 @@ def lm_ngram_counts(spark, d):
 
 
 def lm_discounts(spark, d):
-    counts = count_lm.adjusted(count_lm.ngrams(_lm_train(spark, d), n=3), 3)
+    counts = count_lm.adjusted(count_lm.ngrams(_lm_train(spark, d), n=5), 5)
     return count_lm.discounts_of(counts)
 
 
 def lm_score_pairs(spark, d):
-    pairs = views.bitext_planted(spark, d).select("pair_id", "tgt")
+    pairs = systems.masked(views.bitext_planted(spark, d).select("pair_id", "tgt"), "tgt")
     return _r(count_lm.score(pairs, _lm(spark, d), "tgt"), "lp")
 
 
+def lm_pair_score(spark, d):
+    """The mean of both sides' log probabilities of the noisy survivors of R1 to R6 (without R5, as the SQL form)."""
+    scored = rank.combine(systems.scored(spark, d, ("lm",), subwords=False), systems.SCORES["lm"])
+    return _r(scored.select("pair_id", *systems.SCORES["lm"], "score"), *systems.SCORES["lm"], "score")
+
+
+def lm_perplexity_src(spark, d):
+    held = systems.masked(views.heldout(spark, d).select("pair_id", F.col("src").alias("text")), "text")
+    return _r(count_lm.perplexity(held, systems.count_lms(spark, d)[0]), "lp", "perplexity")
+
+
 def lm_perplexity(spark, d):
-    return _r(count_lm.perplexity(views.heldout(spark, d).select("pair_id", F.col("tgt").alias("text")), _lm(spark, d)), "lp", "perplexity")
+    return _r(count_lm.perplexity(_lm_held(spark, d), _lm(spark, d)), "lp", "perplexity")
 
 
-def lm_order5_perplexity(spark, d):
-    """The full order with pruned single trigrams, on the held-out targets."""
-    lm = count_lm.train(_lm_train(spark, d), n=5)
-    return _r(count_lm.perplexity(views.heldout(spark, d).select("pair_id", F.col("tgt").alias("text")), lm), "lp", "perplexity")
+def lm_trigram_perplexity(spark, d):
+    """A lower order beside the default of five, on the held-out targets."""
+    rows = None
+    for n in (2, 3, 4, 5):
+        lm = _lm(spark, d) if n == 5 else count_lm.train(_lm_train(spark, d), n=n)
+        one = count_lm.perplexity(_lm_held(spark, d), lm).select(F.lit(n).alias("n"), "tokens", "perplexity")
+        rows = one if rows is None else rows.union(one)
+    return _r(rows, "perplexity")
 
 
 def lm_smoothing_variants(spark, d):
     """Perplexity of the held-out targets by smoothing and pruning."""
-    dev = views.heldout(spark, d).select("pair_id", F.col("tgt").alias("text"))
+    dev = _lm_held(spark, d)
     rows = None
     for name, how in {
         "modified": {}, "one_discount": {"smoothing": "kn"}, "add_k": {"smoothing": "add_k"}, "unpruned": {"prune": {}}, "pruned_from_3": {"prune_min_order": 3},
     }.items():
-        one = count_lm.perplexity(dev, count_lm.train(_lm_train(spark, d), n=3, **how)).select(F.lit(name).alias("model"), "tokens", "perplexity")
+        one = count_lm.perplexity(dev, count_lm.train(_lm_train(spark, d), **how)).select(F.lit(name).alias("model"), "tokens", "perplexity")
         rows = one if rows is None else rows.union(one)
     return _r(rows, "perplexity")
 
 
+def _ablation(spark, d, lang):
+    """(dev, clean, noisy) sentences of a language, numbers masked, repetitions dropped from what trains."""
+    key = (F.col("doc_id") * 100000 + F.col("sn")).alias("pair_id")
+
+    def part(name):
+        return views.lm_sentences(spark, d, name).where(F.col("lang") == lang)
+
+    clean, noise = (systems.masked(prep.drop_repetitions(part(name).select("text")), "text") for name in ("train", "noise"))
+    return systems.masked(part("dev").select(key, "text"), "text"), clean, clean.union(noise)
+
+
 def w5_noise_ablation(spark, d):
-    """Count models of English with and without noisy text: perplexity on the clean dev set."""
-    dev = views.lm_sentences(spark, d, "dev").where("lang = 'en'").select((F.col("doc_id") * 100000 + F.col("sn")).alias("pair_id"), "text")
-    clean = prep.drop_repetitions(views.lm_sentences(spark, d, "train").where("lang = 'en'").select("text"))
-    noise = prep.drop_repetitions(views.lm_sentences(spark, d, "noise").where("lang = 'en'").select("text"))
+    """Count models of both languages with and without noisy text: perplexity on the clean dev set."""
     rows = None
-    for name, corpus in {"clean": clean, "noisy": clean.union(noise)}.items():
-        one = count_lm.perplexity(dev, count_lm.train(corpus, n=3)).select(F.lit(name).alias("corpus"), "tokens", "perplexity")
-        rows = one if rows is None else rows.union(one)
+    for lang in ("de", "en"):
+        dev, *corpora = _ablation(spark, d, lang)
+        for name, corpus in zip(("clean", "noisy"), corpora):
+            one = count_lm.perplexity(dev, count_lm.train(corpus)).select(F.lit(lang).alias("lang"), F.lit(name).alias("corpus"), "tokens", "perplexity")
+            rows = one if rows is None else rows.union(one)
     return _r(rows, "perplexity")
 
 
 def w10_more_sources(spark, d):
-    """Does training text from more sources lower the perplexity? English, 4 and 16 sources."""
-    dev = views.lm_sentences(spark, d, "dev").where("lang = 'en'").select((F.col("doc_id") * 100000 + F.col("sn")).alias("pair_id"), "text")
-    train = views.lm_sentences(spark, d, "train").where("lang = 'en'")
+    """Does training text from more sources lower the perplexity? Each language, 4 and 16 sources."""
     rows = None
-    for most in (4, 16):
-        chosen = train.where(F.regexp_extract("source", "([0-9]+)$", 1).cast("int") < most).select("text")
-        one = count_lm.perplexity(dev, count_lm.train(chosen, n=3)).select(F.lit(most).alias("sources"), "tokens", "perplexity")
-        rows = one if rows is None else rows.union(one)
+    for lang in ("de", "en"):
+        dev, _, _ = _ablation(spark, d, lang)
+        train = views.lm_sentences(spark, d, "train").where(F.col("lang") == lang)
+        for most in (4, 16):
+            chosen = train.where(F.regexp_extract("source", "([0-9]+)$", 1).cast("int") < most).select("text")
+            lm = count_lm.train(systems.masked(prep.drop_repetitions(chosen), "text"))
+            one = count_lm.perplexity(dev, lm).select(F.lit(lang).alias("lang"), F.lit(most).alias("sources"), "tokens", "perplexity")
+            rows = one if rows is None else rows.union(one)
     return _r(rows, "perplexity")
 
 
 def w5_noise_ablation_neural(spark, d):
-    """The same with recurrent models."""
+    """The same with recurrent models, on subwords."""
     from pairsieve.operators import neural_lm
 
-    key = (F.col("doc_id") * 100000 + F.col("sn")).alias("pair_id")
-    dev = views.lm_sentences(spark, d, "dev").where("lang = 'en' AND n <= 50").select(key, "text")
-    clean = prep.drop_repetitions(views.lm_sentences(spark, d, "train").where("lang = 'en' AND n <= 50").select("text"))
-    noise = prep.drop_repetitions(views.lm_sentences(spark, d, "noise").where("lang = 'en' AND n <= 50").select("text"))
     rows = None
-    for name, corpus in {"clean": clean, "noisy": clean.union(noise)}.items():
-        corpus = written(corpus, "lm-corpus")
-        model = neural_lm.NeuralLM(neural_lm.learn_vocab(corpus, "text", 1000), emb=16, hidden=24, layers=1)
-        trained, _ = neural_lm.fit(corpus, model, rounds=2, local_steps=30, batch=32, lr=0.01)
-        one = neural_lm.perplexity(dev, trained).select(F.lit(name).alias("corpus"), "tokens", "perplexity")
-        rows = one if rows is None else rows.union(one)
+    for lang in ("de", "en"):
+        dev, *corpora = _ablation(spark, d, lang)
+        merges = subword.learn_merges(corpora[0], ["text"], systems.MERGES)
+        vocab = subword.vocab_threshold(corpora[0], ["text"], merges, systems.VOCAB_THRESHOLD)
+
+        def cut(df):
+            keyed = df if "pair_id" in df.columns else df.withColumn("pair_id", F.monotonically_increasing_id())
+            return written(subword.subword_strings(written(keyed, "keyed"), merges, vocab, ("text",)), "lm-subwords")
+
+        dev = cut(dev)
+        for name, corpus in zip(("clean", "noisy"), corpora):
+            corpus = cut(corpus)
+            model = neural_lm.NeuralLM(neural_lm.learn_vocab(corpus, "text", 2000), emb=16, hidden=24, layers=1)
+            trained, _ = neural_lm.fit(corpus, model, rounds=2, local_steps=30, batch=32, lr=0.01)
+            one = neural_lm.perplexity(dev, trained).select(F.lit(lang).alias("lang"), F.lit(name).alias("corpus"), "tokens", "perplexity")
+            rows = one if rows is None else rows.union(one)
     return rows
 
 
 def w5_noise_selection(spark, d):
-    """Language models with and without noise joined to two fixed lexicon scores: how clean is what they select?"""
-    noisy = views.noisy(spark, d)
-    clean_text = views.curated(spark, d)
+    """Language models of both kinds, trained with and without noise, joined to two fixed lexicon scores: how clean is what they
+    select, and how well does a system trained on it translate?"""
+    from pairsieve.operators import neural_lm
+
+    noisy, curated = views.noisy(spark, d), views.curated(spark, d)
+    base = systems.scored(spark, d, ("lex",))
     rows = None
-    for name, corpus in {"clean": clean_text.select("src", "tgt"), "noisy": clean_text.select("src", "tgt").union(noisy.select("src", "tgt"))}.items():
-        models = [count_lm.train(corpus.select(F.col(side).alias("text")), n=3) for side in ("src", "tgt")]
-        scored = count_lm.score_pairs(systems.scored(spark, d, ("lex",)), *models)
-        ranked = written(rank.combine(scored, systems.SCORES["lm"] + systems.SCORES["lex"]), "ranked")
-        chosen = rank.subsample(ranked, rank.budget_of(noisy, systems.BUDGETS["small"]))
-        share = F.avg(F.col("cls").isin("clean", "exact_dup", "near_dup").cast("double"))
-        one = chosen.agg(F.lit(name).alias("corpus"), F.count(F.lit(1)).alias("pairs"), share.alias("clean_share"))
-        rows = one if rows is None else rows.union(one)
+    for name in ("clean", "noisy"):
+        corpus = curated.select("pair_id", "src", "tgt")
+        if name == "noisy":
+            corpus = corpus.union(noisy.select("pair_id", "src", "tgt"))
+        models = [count_lm.train(systems.lm_text(corpus, side)) for side in ("src", "tgt")]
+        alive = systems.masked(base.select("pair_id", "src", "tgt"), "src", "tgt")
+        found = {"lm": count_lm.score_pairs(alive, *models)}
+        text = written(systems.neural_text(spark, d, corpus), "neural-corpus")
+        recurrent = []
+        for side in ("src", "tgt"):
+            model = neural_lm.NeuralLM(neural_lm.learn_vocab(text, side, 2000), emb=24, hidden=32)
+            recurrent.append(neural_lm.fit(text, model, side, rounds=2, local_steps=40, batch=32, lr=0.01)[0])
+        found["nlm"] = neural_lm.score_pairs(systems.neural_text(spark, d, base.select("pair_id", "src", "tgt")), *recurrent)
+        for kind, scores in found.items():
+            met = base.join(scores.select("pair_id", *systems.SCORES[kind]), "pair_id")
+            ranked = written(rank.combine(met, systems.SCORES[kind] + systems.SCORES["lex"]), "ranked")
+            chosen = written(rank.subsample(ranked, rank.budget_of(noisy, systems.BUDGETS["large"])), "chosen")
+            one = chosen.agg(F.lit(kind).alias("model"), F.lit(name).alias("corpus"), F.count(F.lit(1)).alias("pairs"), _clean_share().alias("clean_share"))
+            one = one.crossJoin(_quality(spark, d, chosen).select("bleu", "ter"))  # single rows
+            rows = one if rows is None else rows.union(one)
     return rows
 
 
@@ -359,11 +412,11 @@ def w5_noise_selection(spark, d):
 
 
 def lex_train_s2t(spark, d):
-    return _r(systems.lexicons(spark, d)[0].where("t >= 0.001"), "t")
+    return _r(systems.lexicons(spark, d)[0], "t")
 
 
 def lex_train_t2s(spark, d):
-    return _r(systems.lexicons(spark, d)[1].where("t >= 0.001"), "t")
+    return _r(systems.lexicons(spark, d)[1], "t")
 
 
 def lex_score_pairs(spark, d):
@@ -386,11 +439,10 @@ def lex_accuracy(spark, d):
 
 
 def lex_retrain(spark, d):
-    """Accuracy of the lexicon before and after the best ranked noisy pairs joined its training data."""
-    ranked = rank.combine(systems.scored(spark, d, ("lex",)), systems.SCORES["lex"]).select("pair_id", "src", "tgt", "score")
-    k = max(1, int(ranked.count() * systems.RETRAIN_SHARE))
-    again, _ = lexicon.retrain(views.curated(spark, d), ranked, k)
+    """Accuracy of the lexicon before and after the noisy pairs that the neural translation models rank best joined its
+    training data."""
     truth = planted_truth(spark, d)
+    again = systems.retrained(spark, d)[0]
     one = measures.lexicon_accuracy(systems.lexicons(spark, d)[0], truth).select(F.lit("curated").alias("data"), "words", "accuracy")
     return _r(one.union(measures.lexicon_accuracy(again, truth).select(F.lit("retrained").alias("data"), "words", "accuracy")), "accuracy")
 
@@ -410,7 +462,7 @@ def neural_lm_perplexity(spark, d):
     from pairsieve.operators import neural_lm
 
     src, tgt = systems.neural_lms(spark, d)
-    held = views.heldout(spark, d)
+    held = systems.neural_heldout(spark, d)
     return neural_lm.perplexity(held, src, "src").withColumn("side", F.lit("src")).union(
         neural_lm.perplexity(held, tgt, "tgt").withColumn("side", F.lit("tgt"))
     )
@@ -466,12 +518,13 @@ def select_agreement(spark, d):
 
 
 def w7_by_domain(spark, d):
-    """The count system's ranking evaluated per domain: pairs by the source of the document that they come from."""
-    chosen = systems.selection(spark, d, "count", "large")
-    base = views.base_origin(spark, d)
-    return chosen.join(base, "pair_id").groupBy("source").agg(
-        F.count(F.lit(1)).alias("pairs"), F.avg(F.col("cls").isin("clean", "exact_dup", "near_dup").cast("double")).alias("clean_share")
-    )
+    """The three handed-in rankings per domain: pairs by the source of the document that they come from."""
+    base, rows = written(views.base_origin(spark, d), "origin"), None
+    for name in ("count", "neural", "neural_dedup"):
+        chosen = systems.selection(spark, d, name, "large").join(base, "pair_id")
+        one = chosen.groupBy(F.lit(name).alias("system"), "source").agg(F.count(F.lit(1)).alias("pairs"), _clean_share().alias("clean_share"))
+        rows = one if rows is None else rows.union(one)
+    return rows
 
 
 def select_random(spark, d):
@@ -479,21 +532,48 @@ def select_random(spark, d):
     return rank.random_subsample(pairs, rank.budget_of(pairs, 0.02)).select("pair_id")
 
 
-def _prefixes(budget):
-    """Random sampling after growing prefixes of the rules: what is selected, and how clean it is."""
+def _clean_share():
+    return F.avg(F.col("cls").isin("clean", "exact_dup", "near_dup").cast("double"))
+
+
+def _quality(spark, d, chosen, evaluators=("monotone",)):
+    """evaluator, bleu and ter of translations of the held-out pairs by systems trained on ``chosen`` alone."""
+    model, rows = decoder.train(chosen.select("pair_id", "src", "tgt")), None
+    for name in evaluators:
+        out = written(decoder.translate(views.heldout(spark, d), model, monotone=name == "monotone"), "translated")
+        one = measures.bleu(out).crossJoin(measures.ter(out)).select(F.lit(name).alias("evaluator"), "bleu", "ter")  # single rows
+        rows = one if rows is None else rows.union(one)
+    return _r(rows, "bleu", "ter")
+
+
+PREFIXES = {"unfiltered": 0, "R1-R5": 5, "R1-R6": 6, "R1-R7": 7, "R1-R8": 8}
+#: The same without R5.
+PLAIN = {"unfiltered": "unfiltered", "R1-R5": "R1-R4", "R1-R6": "R1-R4 R6", "R1-R7": "R1-R4 R6-R7", "R1-R8": "R1-R4 R6-R8"}
+
+
+def _pool(spark, d, subwords=True):
+    """The noisy pairs after all rules, with the number of the rule that each breaks (9: none)."""
+    noisy = systems.noisy_subwords(spark, d) if subwords else views.noisy(spark, d)
+    name = f"prefix-pool{subwords}"
+    make = lambda: written(with_redundancy(rules.cascade(noisy, subwords=subwords)), name)
+    return systems.keep(spark, d, name, make).withColumn("broken", F.coalesce(F.substring("rejected_by", 2, 1).cast("int"), F.lit(9)))
+
+
+def _prefixes(budget, subwords=True):
+    """Random sampling after growing prefixes of the rules: what is selected, how clean it is, and how well a
+    system trained on it translates."""
 
     def query(spark, d):
-        noisy = systems.noisy_subwords(spark, d)
-        tokens = rank.budget_of(noisy, systems.BUDGETS[budget])
-        judged = written(with_redundancy(rules.cascade(noisy, subwords=True)), "judged")
-        rows = None
-        for name, last in {"unfiltered": 0, "R1-R5": 5, "R1-R6": 6, "R1-R7": 7, "R1-R8": 8}.items():
-            broken = F.coalesce(F.substring("rejected_by", 2, 1).cast("int"), F.lit(9))
-            chosen = rank.random_subsample(judged.where(broken > last), tokens)
+        tokens = rank.budget_of(views.noisy(spark, d), systems.BUDGETS[budget])
+        pool, rows = _pool(spark, d, subwords), None
+        for name, last in PREFIXES.items():
+            chosen = rank.random_subsample(pool.where(F.col("broken") > last), tokens)
             one = chosen.agg(
-                F.lit(name).alias("rules"), F.count(F.lit(1)).alias("pairs"), F.sum(tx.n_tokens(F.col("tgt"))).cast("long").alias("tgt_tokens"),
-                F.avg(F.col("cls").isin("clean", "exact_dup", "near_dup").cast("double")).alias("clean_share"),
+                F.lit(name if subwords else PLAIN[name]).alias("rules"), F.count(F.lit(1)).alias("pairs"), F.sum(tx.n_tokens(F.col("tgt"))).cast("long").alias("tgt_tokens"), _clean_share().alias("clean_share"),
             )
+            if subwords:
+                found = w2_extrinsic(spark, d).where((F.col("budget") == budget) & (F.col("rules") == name) & (F.col("evaluator") == "monotone"))
+                one = one.crossJoin(found.select("bleu", "ter"))  # single rows
             rows = one if rows is None else rows.union(one)
         return _r(rows, "clean_share")
 
@@ -503,15 +583,36 @@ def _prefixes(budget):
 def _row(name, budget="small"):
     def query(spark, d):
         chosen = written(systems.selection(spark, d, name, budget), f"selection-{name}")
-        share = F.avg(F.col("cls").isin("clean", "exact_dup", "near_dup").cast("double"))
-        return chosen.agg(
+        one = chosen.agg(
             F.lit(name).alias("system"), F.count(F.lit(1)).alias("pairs"), F.sum("n_tgt").cast("long").alias("tgt_tokens"),
-            F.avg("n_tgt").alias("mean_tokens"), share.alias("clean_share"),
+            F.avg("n_tgt").alias("mean_tokens"), _clean_share().alias("clean_share"),
         )
+        return one.crossJoin(_quality(spark, d, chosen).select("bleu", "ter"))  # single rows
+
+    return query
+
+
+def _plain_row(name, budget="small"):
+    """A row without R5 and without the translation measures: what plain SQL can say of a system of rules, lexicon and count
+    models."""
+
+    def query(spark, d):
+        chosen = systems.selection(spark, d, name, budget, replace(systems.SYSTEMS[name], subwords=False), places=6)
+        return _r(chosen.agg(
+            F.lit(name).alias("system"), F.count(F.lit(1)).alias("pairs"), F.sum("n_tgt").cast("long").alias("tgt_tokens"),
+            F.avg("n_tgt").alias("mean_tokens"), _clean_share().alias("clean_share"),
+        ), "mean_tokens", "clean_share")
 
     return query
 
 
+def select_budget_subwords(spark, d):
+    """A budget in subwords of the target side, as the reference's own selections were cut."""
+    pairs = systems.judged(spark, d, systems.SYSTEMS["w4_4"]).where("rejected_by IS NULL")
+    total = systems.noisy_subwords(spark, d).agg(F.sum("s_tgt")).first()[0] or 0
+    return rank.subsample(written(pairs, "ranked"), int(total * systems.BUDGETS["large"]), unit="subwords").select("pair_id", "s_tgt")
+
+
 def w6_copy_ablation(spark, d):
     """With and without the copy rule, ranked by counts or by neural models: share of copies selected."""
     rows = None
@@ -542,21 +643,70 @@ def w9_selected_length(spark, d):
 
 
 def w2_extrinsic(spark, d):
-    """Translation quality of random selections without rules and after all rules, by two evaluators."""
-    noisy = systems.noisy_subwords(spark, d)
-    tokens = rank.budget_of(noisy, systems.BUDGETS["large"])
-    judged = written(with_redundancy(rules.cascade(noisy, subwords=True)), "judged")
-    held = views.heldout(spark, d)
-    rows = None
-    for name, pool in {"unfiltered": judged, "R1-R8": judged.where("rejected_by IS NULL")}.items():
-        chosen = written(rank.random_subsample(pool, tokens).select("pair_id", "src", "tgt"), "chosen")
-        for evaluator in (True, False):
-            out = written(decoder.translate(held, chosen, monotone=evaluator), "translated")
-            one = measures.bleu(out).crossJoin(measures.ter(out)).select(  # single rows
-                F.lit(name).alias("rules"), F.lit("monotone" if evaluator else "swapping").alias("evaluator"), "bleu", "ter"
-            )
+    """Translation quality of random selections after every prefix of the rules at both budgets, by two evaluators."""
+    return systems.keep(spark, d, "extrinsic", lambda: written(_extrinsic(spark, d), "extrinsic"))
+
+
+def _extrinsic(spark, d):
+    pool, rows = _pool(spark, d), None
+    for budget, share in systems.BUDGETS.items():
+        tokens = rank.budget_of(views.noisy(spark, d), share)
+        for name, last in PREFIXES.items():
+            chosen = written(rank.random_subsample(pool.where(F.col("broken") > last), tokens).select("pair_id", "src", "tgt"), "chosen")
+            one = _quality(spark, d, chosen, ("monotone", "swapping")).select(F.lit(budget).alias("budget"), F.lit(name).alias("rules"), "evaluator", "bleu", "ter")
             rows = one if rows is None else rows.union(one)
-    return _r(rows, "bleu", "ter")
+    return rows
+
+
+def _spearman(rows, a, b):
+    """Rank correlation of two measures of the same few systems, ties by the mean rank; null without spread."""
+    both = rows.select(*[(F.rank().over(Window.orderBy(c)) + (F.count(F.lit(1)).over(Window.partitionBy(c)) - 1) / 2).alias(k) for c, k in ((a, "x"), (b, "y"))])
+    return both.agg(F.count(F.lit(1)).alias("systems"), F.corr("x", "y").alias("correlation"))
+
+
+def w2_evaluators_agree(spark, d):
+    """Do two evaluators order the random selections alike? Rank correlation of their BLEU and of their TER."""
+    rows = w2_extrinsic(spark, d)  # twenty rows
+    met = rows.where("evaluator = 'monotone'").alias("a").join(rows.where("evaluator = 'swapping'").alias("b"), ["budget", "rules"])
+    both = [_spearman(met.select(F.col(f"a.{m}").alias("x0"), F.col(f"b.{m}").alias("y0")), "x0", "y0").withColumn("measure", F.lit(m)) for m in ("bleu", "ter")]
+    return _r(both[0].union(both[1]), "correlation")
+
+
+def w2_neural_evaluator(spark, d):
+    """A small attention model trained on a selection alone: checkpoints by BLEU on one half of the held-out pairs, beam 12 on the
+    other. Random selections without rules and after all rules, subwords without a vocabulary threshold."""
+    from pairsieve.operators import neural_lm, neural_tm
+
+    pool, merges = _pool(spark, d), systems.merges(spark, d)
+    tokens = rank.budget_of(views.noisy(spark, d), systems.BUDGETS["large"])
+    held = subword.subword_strings(views.heldout(spark, d), merges)
+    dev, test = (written(held.where(views.md5_mod(F.col("pair_id"), 2) == k), "half") for k in (0, 1))
+    rows = None
+    for name in ("unfiltered", "R1-R8"):
+        chosen = rank.random_subsample(pool.where(F.col("broken") > PREFIXES[name]), tokens).select("pair_id", "src", "tgt")
+        text = written(subword.subword_strings(written(chosen, "chosen"), merges).where("src != '' AND tgt != ''"), "chosen-subwords")
+        vocab = (neural_lm.learn_vocab(text, "src", 2000), neural_lm.learn_vocab(text, "tgt", 2000))
+        model = neural_tm.NeuralTM(*vocab, layers=3, width=32, ff=64, heads=2)
+        trained, losses = neural_tm.fit(text, model, rounds=2, local_steps=30, batch=16, lr=0.005, dev=dev, select="bleu")
+        out = written(neural_tm.translate(test, trained, joiner=subword.END), "translated")
+        one = measures.bleu(out).crossJoin(measures.ter(out)).select(F.lit(name).alias("rules"), F.lit(losses[-1] if losses else None).cast("double").alias("loss"), "bleu", "ter")
+        rows = one if rows is None else rows.union(one)
+    return _r(rows, "loss", "bleu", "ter")
+
+
+def measure_training_time(spark, d):
+    """Seconds for the same few steps of the small evaluator and of one twice as deep and wide."""
+    import time
+
+    from pairsieve.operators import neural_lm, neural_tm
+
+    text, found = systems.neural_curated(spark, d), []
+    vocab = (neural_lm.learn_vocab(text, "src", 2000), neural_lm.learn_vocab(text, "tgt", 2000))
+    for name, layers, width in (("small", 3, 32), ("large", 6, 64)):
+        began = time.time()
+        neural_tm.fit(text, neural_tm.NeuralTM(*vocab, layers=layers, width=width, ff=2 * width, heads=2), rounds=1, local_steps=5, batch=16)
+        found.append((name, layers, width, time.time() - began))
+    return spark.createDataFrame(found, "model string, layers int, width int, seconds double")
 
 
 # Measures
@@ -602,16 +752,33 @@ def sql_verdict(spark, d):
     return spark.sql("SELECT pair_id, rejected_by FROM planted_verdicts")
 
 
+def _sql_views(spark, d):
+    judged = written(_r(_lex_judged(spark, d), "score"), "ranked")
+    sql.ranking_views(spark, judged, rank.budget_of(views.noisy(spark, d), systems.BUDGETS["large"]), "pf")
+
+
+def sql_ranked(spark, d):
+    """The full ranking through the SQL view."""
+    _sql_views(spark, d)
+    return spark.sql("SELECT pair_id, CAST(rank AS BIGINT) AS rank FROM pf_ranked")
+
+
+def sql_selected(spark, d):
+    """The selection through the SQL view."""
+    _sql_views(spark, d)
+    return spark.sql("SELECT pair_id FROM pf_selected")
+
+
 def queries() -> dict:
     found = [
         prep_normalize, prep_tokenize, prep_unescape_pages, prep_casing_model, prep_casing_apply, prep_mask_numbers, prep_drop_repetitions,
         prep_pipeline, prep_learn_merges, prep_segment, rule_max_subwords, cascade_verdict, cascade_funnel_subwords, rule_overlap,
         w8_copy_histogram, w12_tokenization_hides_copies, dedup_exact, dedup_exact_pair, dedup_by_score, dedup_documents, dedup_cost,
-        dedup_incremental, dedup_part_names, lm_ngram_counts, lm_discounts, lm_score_pairs, lm_perplexity, lm_order5_perplexity,
+        dedup_incremental, dedup_part_names, lm_ngram_counts, lm_discounts, lm_score_pairs, lm_pair_score, lm_perplexity, lm_perplexity_src, lm_trigram_perplexity,
         lm_smoothing_variants, w5_noise_ablation, w10_more_sources, lex_train_s2t, lex_train_t2s, lex_score_pairs, lex_likelihood, lex_accuracy,
         lex_retrain, neural_lm_score, neural_tm_score, neural_lm_perplexity, rank_combine, rank_combine_normalized, rank_penalized, rank_full,
         select_random, select_agreement, dedup_turns, dedup_pages, star_names, corpus_cube, w5_noise_ablation_neural, w5_noise_selection,
-        w7_by_domain, w6_copy_ablation, w7_submissions, w9_selected_length, w2_extrinsic, measure_bleu, measure_ter, measure_ter_no_shifts,
+        w7_by_domain, w6_copy_ablation, w7_submissions, w9_selected_length, w2_extrinsic, w2_evaluators_agree, w2_neural_evaluator, measure_training_time, select_budget_subwords, measure_bleu, measure_ter, measure_ter_no_shifts,
         measure_noise_pr, measure_auc, measure_selected_length,
     ]
     out = {f.__name__: f for f in found} | {k: _rule(v) for k, v in RULES.items()}
@@ -622,6 +789,8 @@ def queries() -> dict:
     }
     out |= {"select_budget_small": _select("small"), "select_budget_large": _select("large")}
     out |= {"w2_prefix_random": _prefixes("small"), "w3_prefix_random": _prefixes("large")}
-    out |= streams.queries() | {"sql_verdict": sql_verdict}
+    out |= {"w2_prefix_random_plain": _prefixes("small", False), "w3_prefix_random_plain": _prefixes("large", False)}
+    out |= {f"w4_{k}_plain": _plain_row(f"w4_{k}") for k in (1, 2, 4, 6, 7, 8)} | {f"w4_{k}_plain_large": _plain_row(f"w4_{k}", "large") for k in (1, 2, 4, 6, 7, 8)}
+    out |= streams.queries() | {"sql_verdict": sql_verdict, "sql_ranked": sql_ranked, "sql_selected": sql_selected}
     out |= {f"w4_{k}": _row(f"w4_{k}") for k in range(1, 15)} | {f"w4_{k}_large": _row(f"w4_{k}", "large") for k in range(1, 15)}
     return out

@@ -110,7 +110,8 @@ def test_keyed_state_finds_first_owners(spark, tmp_path):
 @pytest.mark.parametrize(
     "name",
     ["w2_prefix_random", "w4_8", "w4_11_large", "w6_copy_ablation", "w9_selected_length", "w5_noise_selection", "w7_by_domain", "w7_submissions",
-     "stream_funnel", "stream_exact_dedup", "cascade_funnel_subwords", "prep_segment", "lm_smoothing_variants", "w2_extrinsic", "dedup_by_score"],
+     "stream_funnel", "stream_exact_dedup", "cascade_funnel_subwords", "prep_segment", "lm_smoothing_variants", "w2_neural_evaluator", "select_budget_subwords",
+     "stream_sliding_funnel", "stream_session_funnel"],
 )
 def test_query_without_sql_has_rows(spark, small, name):
     assert workloads.queries()[name](spark, small).count() > 0
@@ -162,5 +163,56 @@ def test_systems_and_prefixes_run_the_subword_rule(spark, small, monkeypatch):
     seen = []
     whole = rules.cascade
     monkeypatch.setattr(workloads.rules, "cascade", lambda *a, **how: seen.append(how.get("subwords")) or whole(*a, **how))
-    workloads._prefixes("large")(spark, small)
+    workloads._pool(spark, small)
     assert seen == [True]
+
+
+def test_a_decoder_trained_on_clean_pairs_translates_better(spark, medium):
+    """Slices of the models by joins: planted words come out right, and a selection of noise does worse."""
+    from pairsieve.operators import measures
+    from pairsieve.plans import decoder
+
+    held, noisy = views.heldout(spark, medium), views.noisy(spark, medium)
+    found = {}
+    for name, rows in {"clean": views.curated(spark, medium), "copies": noisy.where("cls IN ('copy', 'near_copy')")}.items():
+        model = decoder.train(rows.select("pair_id", "src", "tgt"))
+        out = decoder.translate(held, model)
+        assert out.count() == held.count()
+        found[name] = measures.bleu(out).first().bleu
+    assert found["clean"] > 60 and found["clean"] > found["copies"] + 30
+
+
+def test_decoder_edges(spark):
+    from pairsieve.plans import decoder
+
+    model = decoder.train(spark.createDataFrame([(1, "eins zwei", "one two"), (2, "eins", "one"), (3, "zwei", "two")], "pair_id long, src string, tgt string"))
+    held = spark.createDataFrame([(1, "zwei eins neu", "x"), (2, "", "y"), (3, None, "z")], "pair_id long, src string, tgt string")
+    for monotone in (True, False):
+        got = {r.seg_id: r.hyp for r in decoder.translate(held, model, monotone=monotone).collect()}
+        assert set(got[1].split()) == {"one", "two", "neu"} and got[2] == got[3] == ""
+
+
+def test_sql_views_and_lexicon_function(spark):
+    from pairsieve.functions import sql
+    from pairsieve.operators import lexicon
+
+    table = spark.createDataFrame([("a", "A", 0.5), ("", "A", 0.1)], "f string, e string, t double")
+    sql.register_models(spark, lexicon=table)
+    pairs = spark.createDataFrame([(1, "a", "A"), (2, "b c", "A B")], "pair_id long, src string, tgt string")
+    want = {r.pair_id: r.lp_lex_s2t for r in lexicon.score(pairs, table).collect()}
+    got = {r.pair_id: r.lp for r in pairs.select("pair_id", F.expr("pf_lex_score(src, tgt) AS lp")).collect()}
+    assert got == pytest.approx(want)
+    with pytest.raises(ValueError):
+        sql.register_models(spark, lexicon=table, most=1)
+    judged = spark.createDataFrame([(1, "a", "A b", -2.0, None), (2, "a", "A", -1.0, None), (3, "a", "A", -1001.0, "R1")], "pair_id long, src string, tgt string, score double, rejected_by string")
+    sql.ranking_views(spark, judged, 2, "t")
+    assert [r.pair_id for r in spark.sql("SELECT pair_id FROM t_ranked ORDER BY rank").collect()] == [2, 1, 3]
+    assert {r.pair_id for r in spark.sql("SELECT pair_id FROM t_selected").collect()} == {2} and spark.table("t_scores").count() == 3
+
+
+def test_evaluators_are_compared_by_ranks(spark):
+    from pairsieve.plans import workloads
+
+    rows = spark.createDataFrame([(1.0, 10.0), (2.0, 30.0), (3.0, 20.0), (3.0, 40.0)], "a double, b double")
+    got = workloads._spearman(rows, "a", "b").first()
+    assert got.systems == 4 and got.correlation == pytest.approx(0.632455532)
