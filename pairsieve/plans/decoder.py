@@ -49,7 +49,7 @@ def translate(heldout: DataFrame, decoder: Decoder, beam: int = 12, monotone: bo
     ``monotone=False`` two neighbouring words may also swap, which makes a second, slower evaluator.
     """
     bound_arrow(heldout.sparkSession)
-    reach = 1 if monotone else 2
+    reach = 1 if monotone else 3  # a swap before and a swap behind
     words = heldout.select(F.col("pair_id").alias("seg_id"), F.posexplode(F.split(F.trim(F.coalesce("src", F.lit(""))), r"\s+")).alias("at", "f")).where("f != ''")
     met = words.join(decoder.best, "f", "left").select("seg_id", "at", F.coalesce("e", "f").alias("e"), F.coalesce("lt", F.lit(COPIED)).alias("lt"))
     options = written(met, "decoder-places")
