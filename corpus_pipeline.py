@@ -24,8 +24,9 @@ def without_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def without_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Links by similarity: five-word shingles, 0.8 or more."""
-    return simhash.drop_near_copies(docs, find=simhash.similar_texts)
+    """Links of SimHash fingerprints (three-word shingles, two bits at most, as in op8) and links by similarity (five-word
+    shingles, 0.8 or more), which fingerprints alone would lose in part."""
+    return simhash.drop_near_copies(docs, find=simhash.near_or_similar_texts)
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

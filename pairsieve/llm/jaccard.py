@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from pairsieve.llm.components import components
 from pairsieve.llm.texts import checked_broadcast
-from pairsieve.runtime import bound_arrow, written
+from pairsieve.runtime import bound_arrow, release, written
 
 #: Least index, as a fraction.
 LEAST = (4, 5)
@@ -127,8 +127,9 @@ def verified(pairs: DataFrame, sets_of, least: tuple[int, int]) -> DataFrame:
     return pairs.join(left.hint("merge"), "a").join(right.hint("merge"), "b").where(reached).select("a", "b")
 
 
-def links(sets_of, least: tuple[int, int] = LEAST) -> DataFrame:
-    """Edges (a, b) with the components of all pairs of sets at or over the index; no edge is below it.
+def links(sets_of, least: tuple[int, int] = LEAST, known: DataFrame | None = None) -> DataFrame:
+    """Edges (a, b) with the components of all pairs of sets at or over the index; no edge is below it but those of ``known``
+    (a, b), which belong to the result: pairs that they join are not compared across components again.
 
     ``sets_of(nodes)`` gives the rows (node, h: distinct longs) of a table of nodes, or all of them for None. Rows of
     one node have equal sets.
@@ -142,10 +143,14 @@ def links(sets_of, least: tuple[int, int] = LEAST) -> DataFrame:
     star = shared.join(hubs, "e").where(F.col("node") != F.col("hub.node"))
     star = star.where(may_reach(F.col("n"), F.col("at"), F.col("hub.n"), F.col("hub.at"), least))
     first = written(verified(star.select(F.col("hub.node").alias("a"), F.col("node").alias("b")), sets_of, least), "links")
+    if known is not None:
+        first = first.union(known.select("a", "b"))
+    release(first.sparkSession)
 
     tagged = shared.join(components(first), "node", "left").withColumn("root", F.coalesce("root", "node"))
     apart = tagged.groupBy("e").agg(F.min("root").alias("x"), F.max("root").alias("y")).where("x != y").select("e")
     tagged = written(tagged.join(apart, "e", "left_semi"), "tagged", by="e")
+    release(tagged.sparkSession)
     x, y = tagged.alias("x"), tagged.alias("y")
     across = (F.col("x.e") == F.col("y.e")) & (F.col("x.node") < F.col("y.node")) & (F.col("x.root") != F.col("y.root"))
     reach = may_reach(F.col("x.n"), F.col("x.at"), F.col("y.n"), F.col("y.at"), least)

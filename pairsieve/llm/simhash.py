@@ -9,7 +9,7 @@ choice; one table per choice groups the distinct fingerprints by the bands that
 group differs in 22 bits at most, so its size has a proven bound.
 
 ``similar_texts`` is for links by similarity (five-word shingles, 0.8 or more) and is exact: it finds all pairs
-whose sets of distinct shingles have that Jaccard index, and no others (``jaccard.py``).
+whose sets of distinct shingles have that Jaccard index, and no others (``jaccard.py``). ``near_or_similar_texts`` has the links of both.
 
 Within a group, bits are stored as planes (one word of a plane holds one bit of 64 fingerprints),
 distances of whole blocks are added up in carry-save counters, and a block is left as soon as every lane
@@ -35,7 +35,7 @@ from pyspark.sql import types as T
 from pairsieve.llm import jaccard
 from pairsieve.llm.components import components
 from pairsieve.llm.texts import lower_ascii, words_of
-from pairsieve.runtime import bound_arrow, written
+from pairsieve.runtime import bound_arrow, release, written
 
 #: Groups over this size are cut again by the bits on which they may still differ.
 SPLIT_OVER = 4096
@@ -352,8 +352,9 @@ def near_copies(docs: DataFrame, text: str = "text", shingle: int = 3, radius: i
     return _grouped(rows, "fp0", tables, radius, 1).withColumnRenamed("fp0", "fp")
 
 
-def similar_texts(docs: DataFrame, text: str = "text", shingle: int = 5, least: tuple[int, int] = jaccard.LEAST) -> DataFrame:
-    """doc_id, code, root and component_id of every row, for links by similarity; vertices are distinct texts.
+def similar_texts(docs: DataFrame, text: str = "text", shingle: int = 5, least: tuple[int, int] = jaccard.LEAST, known: DataFrame | None = None) -> DataFrame:
+    """doc_id, code, root and component_id of every row, for links by similarity and the links ``known`` (a, b: codes) besides;
+    vertices are distinct texts.
 
     A text of fewer words than ``shingle`` has one shingle, all of it; texts without words are one vertex's equals.
     """
@@ -366,16 +367,27 @@ def similar_texts(docs: DataFrame, text: str = "text", shingle: int = 5, least:
         hashed = split.select("node", F.array_distinct(shingle_hashes(F.col("words"), shingle)).alias("h"))
         return hashed.select("node", F.when(F.size("h") > 0, F.col("h")).otherwise(F.array(F.xxhash64(F.lit("")))).alias("h"))
 
-    roots = components(jaccard.links(sets_of, least))
+    roots = components(jaccard.links(sets_of, least, known))
     rows = docs.select("doc_id", F.xxhash64(lowered).alias("code"))
     rooted = rows.join(roots.withColumnRenamed("node", "code"), "code", "left").withColumn("root", F.coalesce("root", "code"))
     named = written(rooted.groupBy("root").agg(F.min("doc_id").alias("component_id")), "components")
     return rooted.join(named, "root").select("doc_id", "code", "root", "component_id")
 
 
+def near_or_similar_texts(docs: DataFrame, text: str = "text") -> DataFrame:
+    """doc_id, code, root and component_id of every row, for the links of ``near_copies`` and those of ``similar_texts`` together: a
+    component is what either kind, or both by turns, can reach."""
+    found = written(near_copies(docs, text).select("code", "root").distinct(), "near-codes")
+    first = found.groupBy("root").agg(F.min("code").alias("b"))
+    known = written(found.join(first, "root").where("code != b").select(F.col("code").alias("a"), "b").distinct(), "near-links")
+    release(docs.sparkSession)
+    return similar_texts(docs, text, known=known)
+
+
 def drop_near_copies(docs: DataFrame, text: str = "text", find=near_copies, **how) -> DataFrame:
     """The rows that stay: of each component the one with the least doc_id (null ids last), with all
-    its columns. Of rows with one doc_id and one lower-cased text, one stays. ``find`` is near_copies or similar_texts."""
+    its columns. Of rows with one doc_id and one lower-cased text, one stays. ``find`` is near_copies, similar_texts or
+    near_or_similar_texts."""
     found = written(find(docs, text, **how), "near-copies")
     order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "code")
     best = found.groupBy("root").agg(F.min(order).alias("x"))
