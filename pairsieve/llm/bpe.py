@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_type
 
-from pairsieve.runtime import bound_arrow, repeatable
+from pairsieve.runtime import bound_arrow, lean, repeatable
 
 # The white space of the pre-token pattern (Unicode White_Space) and the pattern itself.
 _SPACE = r"\t-\r \x{85}\x{A0}\x{1680}\x{2000}-\x{200A}\x{2028}\x{2029}\x{202F}\x{205F}\x{3000}"
@@ -302,7 +302,7 @@ def number_words(docs: DataFrame, spec_json: str, text: str, keep: list[str]) ->
         if place:
             yield lists()
 
-    return ready.mapInArrow(number, schema)
+    return ready.mapInArrow(lean(number), schema)
 
 
 def encode_lists(numbered: DataFrame, spec_json) -> DataFrame:
@@ -331,7 +331,7 @@ def encode_lists(numbered: DataFrame, spec_json) -> DataFrame:
             columns = [batch.column("block"), batch.column("places"), pack(sizes, bounds), pack(ids, np.concatenate([[0], np.cumsum(sizes)])[bounds])]
             yield pa.RecordBatch.from_arrays(columns, ["block", "places", "sizes", "ids"])
 
-    return numbered.sortWithinPartitions("dest").mapInArrow(encode, "block long, places binary, sizes binary, ids binary")
+    return numbered.sortWithinPartitions("dest").mapInArrow(lean(encode), "block long, places binary, sizes binary, ids binary")
 
 
 def _coded(docs: DataFrame, path: str, text: str, keep: list[str], kinds: list[T.StructField], make) -> DataFrame:
@@ -405,7 +405,7 @@ def decode(coded: DataFrame, path: str, ids: str = "ids", out: str = "decoded")
             texts = list(decoder.texts(flat, bounds - bounds[0]))
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(texts, pa.string())], [*batch.schema.names, out])
 
-    return coded.mapInArrow(run, schema)
+    return coded.mapInArrow(lean(run), schema)
 
 
 def round_trip_digest(docs: DataFrame, path: str, text: str = "text") -> DataFrame:

@@ -25,7 +25,7 @@ from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
 from pairsieve.llm.texts import lower_ascii, spare
-from pairsieve.runtime import bound_arrow
+from pairsieve.runtime import bound_arrow, lean
 
 #: Bytes of texts and rows that one table may hold before its share is split.
 TABLE_BYTES = 48 << 20
@@ -170,8 +170,8 @@ def _distinct(docs: DataFrame, text: str, order: str, limit: int) -> DataFrame:
         F.xxhash64(lower_ascii(F.col(text))).alias(code),
         F.lit(1).cast("long").alias(rows),
     )
-    folded = start.mapInArrow(lambda b: rows_of(fold(entries(b), limit // 2)), schema)
-    return folded.repartition(F.col(f"`{code}`")).mapInArrow(lambda b: rows_of(grace(entries(b), limit)), schema)
+    folded = start.mapInArrow(lean(lambda b: rows_of(fold(entries(b), limit // 2))), schema)
+    return folded.repartition(F.col(f"`{code}`")).mapInArrow(lean(lambda b: rows_of(grace(entries(b), limit))), schema)
 
 
 def copy_groups(docs: DataFrame, text: str = "text", limit: int = TABLE_BYTES) -> DataFrame:

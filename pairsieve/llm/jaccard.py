@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from pairsieve.llm.components import components
 from pairsieve.llm.texts import checked_broadcast
-from pairsieve.runtime import bound_arrow, release, written
+from pairsieve.runtime import bound_arrow, lean, release, written
 
 #: Least index, as a fraction.
 LEAST = (4, 5)
@@ -68,7 +68,7 @@ def prefixes(sets: DataFrame, least: tuple[int, int] = LEAST) -> DataFrame:
                 ["e", "node", "n", "at"],
             )
 
-    return sets.mapInArrow(first, "e long, node long, n int, at int")
+    return sets.mapInArrow(lean(first), "e long, node long, n int, at int")
 
 
 def may_reach(n: Column, at: Column, m: Column, also: Column, least: tuple[int, int]) -> Column:
@@ -99,7 +99,7 @@ def sketches(sets: DataFrame) -> DataFrame:
             lists = pa.ListArray.from_arrays(pa.array(np.arange(0, SKETCH * len(sizes) + 1, SKETCH, np.int32)), pa.array(found.ravel()))
             yield pa.RecordBatch.from_arrays([batch.column("node"), pa.array(sizes, pa.int32()), lists], ["node", "n", "s"])
 
-    return sets.mapInArrow(sketch, "node long, n int, s array<bigint>")
+    return sets.mapInArrow(lean(sketch), "node long, n int, s array<bigint>")
 
 
 def nodes_of(pairs: DataFrame) -> DataFrame:

@@ -35,7 +35,7 @@ from pyspark.sql import types as T
 from pairsieve.llm import jaccard
 from pairsieve.llm.components import components
 from pairsieve.llm.texts import lower_ascii, words_of
-from pairsieve.runtime import bound_arrow, release, written
+from pairsieve.runtime import bound_arrow, lean, release, written
 
 #: Groups over this size are cut again by the bits on which they may still differ.
 SPLIT_OVER = 4096
@@ -100,7 +100,7 @@ def fingerprints(docs: DataFrame, text: str = "text", shingle: int = 3, words: i
             )
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return hashed.mapInArrow(majority, f"doc_id {kind}, code long" + "".join(f", fp{k} long" for k in range(words)))
+    return hashed.mapInArrow(lean(majority), f"doc_id {kind}, code long" + "".join(f", fp{k} long" for k in range(words)))
 
 
 def band_masks(radius: int, bands: int = 6) -> list[int]:
@@ -329,7 +329,7 @@ def candidate_links(prints: DataFrame, tables: list[tuple[int, int]], radius: in
         if waiting:
             yield out(*small_links(waiting))
 
-    return keyed.mapInArrow(compare, "a long, b long")
+    return keyed.mapInArrow(lean(compare), "a long, b long")
 
 
 def _grouped(rows: DataFrame, node: str, tables, radius: int, words: int) -> DataFrame:

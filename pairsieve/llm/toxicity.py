@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from pairsieve.llm.texts import id_share, spare
-from pairsieve.runtime import bound_arrow, written
+from pairsieve.runtime import bound_arrow, lean, trim, written
 
 BITS = 20
 #: Most labelled rows that the model learns from.
@@ -81,6 +81,44 @@ class Ftrl:
         self.n[at] += g * g
 
 
+def learned(batches):
+    """(at, w) of the model that the rows (id, label, at) of all batches make; features are held about once."""
+    trim()
+    held, docs_with = [], np.zeros(1 << BITS, np.int32)
+    for batch in batches:
+        lists = batch.column("at")
+        bounds, values = lists.offsets.to_numpy(), lists.values.to_numpy()
+        docs_with += np.bincount(values[bounds[0] : bounds[-1]], minlength=1 << BITS).astype(np.int32)  # once in a row
+        held.append((batch.column("id").to_pylist(), batch.column("label").to_pylist(), bounds, values))
+        del batch, lists, bounds, values
+    rows, bias = [], np.array([1 << BITS], np.int32)
+    held.reverse()
+    while held:  # a batch goes once its rows have their own features
+        ids, labels, bounds, values = held.pop()
+        at = None
+        for id_, label, x, y in zip(ids, labels, bounds[:-1], bounds[1:]):
+            at = values[x:y]
+            rows.append((id_, label, int(y - x), np.concatenate([at[docs_with[at] >= LEAST_DOCS], bias])))
+        del ids, labels, bounds, values, at
+    rows.sort(key=lambda r: (r[0] * 2654435761 % (1 << 32), r[0], r[2]))
+    model = Ftrl(L1_UNIT * math.sqrt(len(rows)))
+    positive = sum(r[1] for r in rows)
+    if 0 < positive < len(rows):
+        for _ in range(EPOCHS):
+            for _, label, _, at in rows:
+                model.learn(at, label)
+        rows.clear()
+        all_of = range(0, (1 << BITS) + 1, 1 << 16)
+        w = np.concatenate([model.weights(np.arange(x, min(x + (1 << 16), (1 << BITS) + 1))) for x in all_of])
+    else:
+        w = np.zeros((1 << BITS) + 1)
+        w[-1] = 35.0 if positive else -35.0
+    kept = np.flatnonzero(w)
+    if not len(kept) or kept[-1] != 1 << BITS:
+        kept = np.append(kept, 1 << BITS)
+    yield pa.RecordBatch.from_arrays([pa.array(kept), pa.array(w[kept])], ["at", "w"])
+
+
 def train(docs: DataFrame, labels: DataFrame, text: str = "text", held_out_share: int = 1) -> tuple[np.ndarray, np.ndarray]:
     """(indices, weights) of the model: non-zero coordinates, the bias last.
 
@@ -112,34 +150,7 @@ def train(docs: DataFrame, labels: DataFrame, text: str = "text", held_out_share
             )
             yield pa.RecordBatch.from_arrays([batch.column("id"), batch.column("label"), lists], ["id", "label", "at"])
 
-    def learn(batches):
-        rows = []
-        for batch in batches:
-            lists = batch.column("at")
-            bounds, values = lists.offsets.to_numpy(), lists.values.to_numpy()
-            ids = batch.column("id").to_pylist()
-            rows += zip(ids, batch.column("label").to_pylist(), (values[x:y] for x, y in zip(bounds[:-1], bounds[1:])))
-        rows.sort(key=lambda r: (r[0] * 2654435761 % (1 << 32), r[0], len(r[2])))
-        model, bias = Ftrl(L1_UNIT * math.sqrt(len(rows))), np.array([1 << BITS], np.int32)
-        docs_with = np.zeros(1 << BITS, np.int32)
-        for _, _, at in rows:
-            docs_with[at] += 1
-        rows = [(i, label, np.concatenate([at[docs_with[at] >= LEAST_DOCS], bias])) for i, label, at in rows]
-        positive = sum(r[1] for r in rows)
-        if 0 < positive < len(rows):
-            for _ in range(EPOCHS):
-                for _, label, at in rows:
-                    model.learn(at, label)
-            w = model.weights(np.arange((1 << BITS) + 1))
-        else:
-            w = np.zeros((1 << BITS) + 1)
-            w[-1] = 35.0 if positive else -35.0
-        kept = np.flatnonzero(w)
-        if not len(kept) or kept[-1] != 1 << BITS:
-            kept = np.append(kept, 1 << BITS)
-        yield pa.RecordBatch.from_arrays([pa.array(kept), pa.array(w[kept])], ["at", "w"])
-
-    packed = written(rows.mapInArrow(compact, "id long, label int, at array<int>"), "toxicity-sample")
+    packed = written(rows.mapInArrow(lean(compact), "id long, label int, at array<int>"), "toxicity-sample")
     order = [F.xxhash64("id").alias("h"), F.col("id"), F.size("at").alias("n")]
     used, last = 0, None
     for r in packed.select(*order).orderBy("h", "id", "n").limit(TRAIN_ROWS).collect():  # three numbers a row
@@ -150,8 +161,8 @@ def train(docs: DataFrame, labels: DataFrame, text: str = "text", held_out_share
     if last is None:
         return np.array([1 << BITS]), np.array([-35.0])
     within = (F.xxhash64("id") < last[0]) | ((F.xxhash64("id") == last[0]) & (F.col("id") <= last[1]))
-    packed = packed.where(within).repartition(1)
-    model = packed.mapInArrow(learn, "at long, w double").toArrow()
+    packed = packed.where(within).coalesce(1)  # read where they lie; the learner orders them
+    model = packed.mapInArrow(lean(learned), "at long, w double").toArrow()
     if not model.num_rows:
         return np.array([1 << BITS]), np.array([-35.0])
     return model["at"].to_numpy(), model["w"].to_numpy()
@@ -188,7 +199,7 @@ def scored(docs: DataFrame, model: tuple[np.ndarray, np.ndarray], text: str = "t
             scores = 1 / (1 + np.exp(-np.clip(sums, -35, 35)))
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(scores)], schema.names)
 
-    return ready.mapInArrow(score, schema)
+    return ready.mapInArrow(lean(score), schema)
 
 
 def drop_toxic(docs: DataFrame, labels: DataFrame, text: str = "text", at: float = REJECT_AT) -> DataFrame:

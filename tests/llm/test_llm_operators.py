@@ -774,3 +774,31 @@ def test_sketches_never_differ_more_than_the_sets(spark):
             apart = len(set(x.tolist()) ^ set(y.tolist()))
             bits = sum(((a ^ b) & (2**64 - 1)).bit_count() for a, b in zip(got[i][1], got[j][1]))
             assert bits <= apart and (i == j) <= (bits == 0)
+
+
+def test_toxicity_learner_holds_features_about_once():
+    """The learning task once held all features twice, which took an executor of the pipeline over its memory."""
+    import tracemalloc
+
+    import numpy as np
+    import pyarrow as pa
+
+    from pairsieve.llm import toxicity
+
+    rows, width, parts = 100, 4000, 20
+
+    def batches():
+        for k in range(parts):
+            values = np.tile(np.arange(width, dtype=np.int32), rows)
+            lists = pa.ListArray.from_arrays(pa.array(np.arange(0, rows * width + 1, width, np.int32)), pa.array(values))
+            ids = pa.array(np.arange(k * rows, (k + 1) * rows))
+            yield pa.RecordBatch.from_arrays([ids, pa.array(np.zeros(rows, np.int32)), lists], ["id", "label", "at"])
+
+    tracemalloc.start()
+    try:
+        out = list(toxicity.learned(batches()))
+        peak = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert out[0].column("w").to_pylist() == [-35.0]
+    assert peak < 1.25 * 4 * rows * width * parts + (32 << 20)
