@@ -233,3 +233,30 @@ def test_subword_strings_spell_the_words_again(spark):
     cut = subword.subword_strings(pairs, subword.learn_merges(pairs, ["src", "tgt"], 3))
     got = {x.pair_id: ["".join(t.split()).replace(subword.END, " ").strip() for t in (x.src, x.tgt)] for x in cut.collect()}
     assert got == {1: ["lower lowest", "low"], 2: ["", "new lower"]}
+
+
+def test_counts_of_all_orders_come_from_the_longest(spark):
+    """w5_noise_ablation, w10_more_sources: text once gave a row per position and order."""
+    lines, n = [*CORPUS, "x", "a b a b a b", "<s> x <s> a b"], 3
+    raw, left = {}, {}
+    for line in lines:
+        t = ["<s>", *line.split(" "), "</s>"]
+        for i in range(1, len(t)):
+            for k in range(1, min(n, i + 1) + 1):
+                gram = tuple(t[i - k + 1 : i + 1])
+                raw[gram] = raw.get(gram, 0) + 1
+                if k > 1:
+                    left.setdefault(gram[1:], set()).add(gram[0])
+    keeps = lambda g: len(g) == n or (len(g) > 1 and g[0] == "<s>") or g not in left
+    want = {(len(g), " ".join(g[:-1]), g[-1]): (c, c if keeps(g) else len(left[g])) for g, c in raw.items()}
+    got = count_lm.counted(text_frame(spark, lines), n=n).collect()
+    assert {(r.k, r.h, r.w): (r.c, r.a) for r in got} == want and len(got) == len(want)
+
+
+def test_language_model_sentences_are_built_once(spark, small):
+    from pairsieve.sources import views
+
+    one, two = (views.lm_sentences(spark, small, "train") for _ in range(2))
+    assert sorted(one.inputFiles()) == sorted(two.inputFiles())
+    assert not any("documents.parquet" in f for f in one.inputFiles())
+    assert one.count() > 0
