@@ -260,3 +260,17 @@ def test_language_model_sentences_are_built_once(spark, small):
     assert sorted(one.inputFiles()) == sorted(two.inputFiles())
     assert not any("documents.parquet" in f for f in one.inputFiles())
     assert one.count() > 0
+
+
+def test_texts_in_one_row_group_take_all_cores(spark, small):
+    """The documents are one file with one row group; all splits of it but one are empty."""
+    from pairsieve.sources import views
+
+    sizes = views.sentences(spark, small).rdd.mapPartitions(lambda rows: [sum(1 for _ in rows)]).collect()
+    assert sum(n > 0 for n in sizes) >= spark.sparkContext.defaultParallelism
+    old = views.pieces_of(spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "lang", "text"))
+    text = views.tx.token_string(views.tx.replace_hash(old.piece))
+    old = old.select("doc_id", (old.sn + 1).alias("sn"), "lang", text.alias("text")).where("text != ''")
+    old = old.withColumn("n", views.tx.n_tokens(old.text))
+    now = views.sentences(spark, small)
+    assert now.exceptAll(old).count() == 0 == old.exceptAll(now).count() and now.count() > 0

@@ -70,3 +70,18 @@ def test_attention_model_learns_a_word_map(spark):
     assert out[1] == ["two"] and len(out[0]) == 2
     both = neural_tm.score_both(rows.limit(3), trained, trained)
     assert {"lp_ntm_s2t", "lp_ntm_t2s"} <= set(both.columns) and both.count() == 3
+
+
+def test_scoring_of_few_bytes_takes_all_cores(spark):
+    """A small table in one partition is scored by several tasks, in one pass over both sides."""
+    rows = spark.range(64).selectExpr("id AS pair_id", "concat('a b ', id % 3) AS src", "concat('b ', id % 2) AS tgt").coalesce(1)
+    vocab = ["a", "b", "0", "1", "2"]
+    lm, tm = neural_lm.NeuralLM(vocab, emb=4, hidden=4, layers=1), neural_tm.NeuralTM(vocab, vocab, layers=1, width=8, ff=8, heads=2)
+    for found, names, alone in (
+        (neural_lm.score_pairs(rows, lm, lm), ("lp_nlm_src", "lp_nlm_tgt"), lambda a, b: (lm.log_probs([a])[0], lm.log_probs([b])[0])),
+        (neural_tm.score_both(rows, tm, tm), ("lp_ntm_s2t", "lp_ntm_t2s"), lambda a, b: (tm.log_probs([(a, b)])[0], tm.log_probs([(b, a)])[0])),
+    ):
+        assert found.rdd.getNumPartitions() >= spark.sparkContext.defaultParallelism
+        assert found.columns == ["pair_id", "src", "tgt", *names]
+        for r in found.orderBy("pair_id").collect()[:6]:
+            assert [r[n] for n in names] == pytest.approx(alone(r.src.split(), r.tgt.split()), rel=1e-4)
