@@ -72,6 +72,53 @@ def test_attention_model_learns_a_word_map(spark):
     assert {"lp_ntm_s2t", "lp_ntm_t2s"} <= set(both.columns) and both.count() == 3
 
 
+def plain_translation(model, source, beam, longest):
+    """Beam search of one source, every hypothesis decoded from its start at every step."""
+    place, _ = model.places()
+    p = {k: nn.Tensor(v) for k, v in model.params.items()}
+    memory, mask = model.encode(p, np.array([[*neural_lm.numbers(source, place), neural_lm.STOP]]))
+    live, done = [(0.0, [neural_lm.START])], []
+    for _ in range(min(longest, 2 * len(source) + 10)):
+        many = nn.Tensor(np.repeat(memory.value, len(live), 0))
+        x = model.decode(p, many, np.repeat(mask, len(live), 0), np.array([h for _, h in live])).value[:, -1]
+        logs = x - np.log(np.exp(x).sum(-1, keepdims=True))
+        logs[:, [neural_lm.PAD, neural_lm.START]] = -1e9
+        total = (logs + np.array([[v] for v, _ in live])).ravel()
+        fresh = [(total[b], [*live[b // logs.shape[1]][1], int(b % logs.shape[1])]) for b in np.argsort(-total, kind="stable")[:beam]]
+        done += [x for x in fresh if x[1][-1] == neural_lm.STOP]
+        live = [x for x in fresh if x[1][-1] != neural_lm.STOP]
+        if not live or len(done) >= beam:
+            break
+    words = ["", "", "", "<unk>", *model.tgt_vocab]
+    return [words[k] for k in max(done or live, key=lambda x: x[0] / len(x[1]))[1][1:] if k != neural_lm.STOP]
+
+
+def test_sources_side_by_side_translate_as_alone(monkeypatch):
+    """Sources of one batch end at different steps; none is decoded from its start again at each step."""
+    vocab = [f"w{k}" for k in range(30)]
+    model = neural_tm.NeuralTM(vocab, vocab, layers=2, width=16, ff=24, heads=2, seed=5)
+    random = np.random.default_rng(6)
+    sources = [[vocab[k] for k in random.integers(0, 30, n)] for n in (0, 1, 2, 3, 5, 8, 9, 12, 12, 20)] + [["unknown", "w1"]]
+    model.params["out_b"][neural_lm.STOP] = 1.0
+    expected = [plain_translation(model, s, 5, 25) for s in sources]
+    assert len({len(x) for x in expected}) > 3
+
+    def again(*_):
+        raise AssertionError("decoded from the start")
+
+    monkeypatch.setattr(model, "decode", again)
+    monkeypatch.setattr(neural_tm, "SIDE_BY_SIDE", 4)
+    assert model.translate(sources, 5, 25) == expected
+
+
+def test_largest_values_as_a_stable_sort_finds_them():
+    random = np.random.default_rng(7)
+    for size in (1, 5, 12, 31, 400, 401, 5000):
+        for kinds in (3, 50, 10**6):  # many ties, few, hardly any
+            total = random.integers(0, kinds, size).astype(float)
+            assert neural_tm.largest(total, 12).tolist() == np.argsort(-total, kind="stable")[:12].tolist()
+
+
 def test_scoring_of_few_bytes_takes_all_cores(spark):
     """A small table in one partition is scored by several tasks, in one pass over both sides."""
     rows = spark.range(64).selectExpr("id AS pair_id", "concat('a b ', id % 3) AS src", "concat('b ', id % 2) AS tgt").coalesce(1)
