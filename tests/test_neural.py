@@ -132,3 +132,22 @@ def test_scoring_of_few_bytes_takes_all_cores(spark):
         assert found.columns == ["pair_id", "src", "tgt", *names]
         for r in found.orderBy("pair_id").collect()[:6]:
             assert [r[n] for n in names] == pytest.approx(alone(r.src.split(), r.tgt.split()), rel=1e-4)
+
+
+def test_inner_tensors_go_while_gradients_are_passed_on():
+    """Only the leaves keep gradients; of a long chain a few tensors live at a time."""
+    import tracemalloc
+
+    leaf = nn.Tensor(np.ones((250, 1000)))  # 2 MB
+    tracemalloc.start()
+    top = leaf
+    for _ in range(20):
+        top = top * 1.01
+    inner = top.parents[0]
+    tracemalloc.reset_peak()
+    before = tracemalloc.get_traced_memory()[0]
+    top.backward()
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert leaf.grad == pytest.approx(np.full((250, 1000), 1.01**20)) and inner.grad is None
+    assert peak - before < 20e6  # with all inner gradients over 40 MB
