@@ -13,7 +13,8 @@ So the pairs drawn are a fixed share of the corpus at every size (ROUNDS * STEPS
 
 The unigram base is add-half smoothing over training tokens. Counts of the most frequent words (a
 checked size) are broadcast; rarer words are joined by shuffle. Null texts are empty: one end token. Very long texts are
-scored whole, in stretches of whole rows. Words with equal counts (ties) rank by the word. Repeated rows are scored each time.
+scored whole, in stretches of whole rows. Workers split texts themselves, a stretch at a time, since rows of words from Spark cost
+more CPU than all else; bytes that are no UTF-8 are replaced before. Words with equal counts (ties) rank by the word. Repeated rows are scored each time.
 A null id counts as remainder 0. Extra columns are ignored. Empty tables give empty results; without training rows all
 classes are equally likely.
 """
@@ -24,12 +25,13 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pairsieve.llm.texts import frequent_rows, id_share, lower_ascii, words_of
-from pairsieve.runtime import bound_arrow, repeatable, written
+from pairsieve.llm.texts import frequent_rows, id_share, split_words, stretches
+from pairsieve.runtime import bound_arrow, lean, repeatable, written
 
 VOCAB, RARE = 2048, 512
 #: Letters at the end of a rare word that choose its class.
@@ -39,7 +41,8 @@ DIM, ROUNDS, STEPS, BATCH, NOISE, RATE = 24, 3, 250, 2048, 96, 0.1
 SHARD_PAIRS, GROUP = 40_000_000, 64
 #: Bytes of words and counts that are broadcast.
 TABLE_BYTES = 24 << 20
-SLICE_WORDS = 500_000
+#: Bytes of texts that a worker splits at once to count words, and to count pairs or score.
+COUNT_BYTES, SLICE_BYTES = 16 << 20, 4 << 20
 
 END, CLASSES = VOCAB + RARE, VOCAB + RARE + 1
 START = CLASSES  # a context only
@@ -53,23 +56,15 @@ class Classes:
     """Classes and counts of words inside a worker."""
 
     def __init__(self, top: list[str], counts: dict[str, int] | None = None):
-        self.top = {w: k for k, w in enumerate(top)}
+        self.top = pa.array(top, pa.string())
         self.counts = counts or {}
 
-    def slices(self, words: pa.ListArray):
-        """(first row, end row, distinct words, codes, row of each word) for stretches of rows."""
-        offsets = words.offsets.to_numpy().astype(np.int64)
-        row = 0
-        while row < len(words):
-            end = max(row + 1, int(np.searchsorted(offsets, offsets[row] + SLICE_WORDS, "right")) - 1)
-            coded = words.values.slice(offsets[row], offsets[end] - offsets[row]).dictionary_encode()
-            bounds = offsets[row : end + 1] - offsets[row]
-            yield row, end, coded.dictionary.to_pylist(), coded.indices.to_numpy(), bounds
-            row = end
-
-    def of(self, distinct: list[str]) -> np.ndarray:
-        get = self.top.get
-        return np.fromiter((k if (k := get(w, -1)) >= 0 else rare_class(w) for w in distinct), np.int64, len(distinct))
+    def of(self, distinct: pa.Array) -> np.ndarray:
+        """The class of each word; ``rare_class`` by the distinct endings."""
+        found = pc.index_in(distinct, value_set=self.top).fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64)
+        endings = pc.utf8_slice_codeunits(distinct, -ENDING, None).dictionary_encode()
+        kinds = np.array([rare_class(w) for w in endings.dictionary.to_pylist()], np.int64)
+        return np.where(found >= 0, found, kinds[endings.indices.to_numpy()])
 
     @staticmethod
     def chain(classes: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -86,16 +81,29 @@ class Classes:
         return context, target, ends
 
 
-def token_rows(docs: DataFrame, text: str, parts: int, held: int) -> DataFrame:
-    return docs.select(
-        "doc_id", (id_share(F.col("doc_id"), parts) == held).alias("held_out"), words_of(lower_ascii(F.col(text))).alias("words")
-    )
+def coded_words(text: pa.Array) -> tuple[pa.Array, np.ndarray, np.ndarray]:
+    """(distinct words, code of each word, first word of each row and the end) of texts."""
+    words, bounds = split_words(text)
+    coded = words.dictionary_encode()
+    return coded.dictionary, coded.indices.to_numpy(), bounds
+
+
+def text_rows(docs: DataFrame, text: str, parts: int, held: int) -> DataFrame:
+    valid = F.make_valid_utf8(F.coalesce(F.col(text).cast("string"), F.lit("")))
+    return docs.select("doc_id", (id_share(F.col("doc_id"), parts) == held).alias("held_out"), valid.alias("text"))
 
 
 def word_counts(rows: DataFrame) -> DataFrame:
     """(word, n) over the training rows, written to the shared folder."""
-    words = rows.where(~F.col("held_out")).select(F.explode("words").alias("word"))
-    return written(words.groupBy("word").agg(F.count(F.lit(1)).alias("n")), "word-counts")
+
+    def count(batches):
+        for batch in stretches(batches, "text", COUNT_BYTES):
+            found = pc.value_counts(split_words(batch.column("text"))[0])
+            for k in range(0, len(found), 100_000):
+                yield pa.RecordBatch.from_arrays(found.slice(k, 100_000).flatten(), ["word", "n"])
+
+    words = rows.where(~F.col("held_out")).select("text").mapInArrow(lean(count), "word string, n long")
+    return written(words.groupBy("word").agg(F.sum("n").alias("n")), "word-counts")
 
 
 def pair_counts(rows: DataFrame, top: list[str], shards: int) -> DataFrame:
@@ -106,20 +114,19 @@ def pair_counts(rows: DataFrame, top: list[str], shards: int) -> DataFrame:
     shared = rows.sparkSession.sparkContext.broadcast(top)
 
     def count(batches):
-        classes, keys, n = Classes(shared.value), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        classes, sums = Classes(shared.value), np.zeros((CLASSES + 1) * CLASSES, np.int64)
         shard = TaskContext.get().partitionId() % shards
-        for batch in batches:
-            for _, _, distinct, codes, bounds in classes.slices(batch.column("words")):
-                context, target, _ = classes.chain(classes.of(distinct)[codes], bounds)
-                fresh, times = np.unique(context * CLASSES + target, return_counts=True)
-                keys, where = np.unique(np.concatenate([keys, fresh]), return_inverse=True)
-                n = np.bincount(where, np.concatenate([n, times]), len(keys)).astype(np.int64)
+        for batch in stretches(batches, "text", SLICE_BYTES):
+            distinct, codes, bounds = coded_words(batch.column("text"))
+            context, target, _ = classes.chain(classes.of(distinct)[codes], bounds)
+            np.add.at(sums, context * CLASSES + target, 1)
+        keys = np.flatnonzero(sums)
         for k in range(0, len(keys), 100_000):
             part = keys[k : k + 100_000]
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part), shard)), pa.array(part), pa.array(n[k : k + 100_000])], ["shard", "key", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part), shard)), pa.array(part), pa.array(sums[part])], ["shard", "key", "n"])
 
-    ready = repeatable(rows).where(~F.col("held_out")).select("words")
-    return written(ready.mapInArrow(count, "shard long, key long, n long").groupBy("shard", "key").agg(F.sum("n").alias("n")), "pairs")
+    ready = repeatable(rows).where(~F.col("held_out")).select("text")
+    return written(ready.mapInArrow(lean(count), "shard long, key long, n long").groupBy("shard", "key").agg(F.sum("n").alias("n")), "pairs")
 
 
 class LogBilinear:
@@ -251,7 +258,7 @@ def scores(docs: DataFrame, text: str = "text", parts: int = 5, held: int = 1, l
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of every row."""
     spark = docs.sparkSession
     bound_arrow(spark)
-    rows = token_rows(docs, text, parts, held)
+    rows = text_rows(docs, text, parts, held)
     counts = word_counts(rows)
     trained = rows.where(~F.col("held_out")).count()
     sums = counts.agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("v")).first()
@@ -285,38 +292,37 @@ def scores(docs: DataFrame, text: str = "text", parts: int = 5, held: int = 1, l
         weights, top, known_counts, log_within = sent.value
         table = LogBilinear(*weights).log_probs()
         classes = Classes(top, known_counts)
-        for batch in batches:
-            for a, b, distinct_words, codes, bounds in classes.slices(batch.column("words")):
-                get = classes.counts.get
-                seen = np.fromiter((get(w, -1) for w in distinct_words), np.int64, len(distinct_words))
-                kind = classes.of(distinct_words)
-                # A word that is not in the broadcast table waits for the join.
-                waits = seen < 0
-                log_count = np.where(waits, 0.0, np.log10(np.maximum(seen, 0) + 0.5))
-                inside = np.where(kind < VOCAB, 0.0, log_count - log_within[kind])
-                context, target, ends = classes.chain(kind[codes], bounds)
-                n = np.diff(bounds)
-                owner = np.repeat(np.arange(b - a), n)
-
-                def per_row(x, owner=owner, rows=b - a):
-                    return np.bincount(owner, x, minlength=rows)
-
-                lbl = np.add.reduceat(table[context, target].astype(np.float64), np.concatenate([[0], ends[:-1] + 1]))
-                late = waits[codes]
-                late_bounds = np.concatenate([[0], np.cumsum(per_row(late.astype(float)).astype(np.int64))])
-                late_words = pa.array(distinct_words, pa.string()).take(pa.array(codes[late]))
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        batch.column("doc_id").slice(a, b - a),
-                        batch.column("held_out").slice(a, b - a),
-                        pa.array(n + 1),
-                        pa.array(per_row((seen > 0)[codes].astype(float)).astype(np.int64) + (trained > 0)),
-                        pa.array(per_row(log_count[codes]) + np.log10(trained + 0.5) - (n + 1) * base_low),
-                        pa.array(lbl + per_row(inside[codes])),
-                        pa.ListArray.from_arrays(pa.array(late_bounds.astype(np.int32)), late_words),
-                    ],
-                    ["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score", "late"],
-                )
+        for batch in stretches(batches, "text", SLICE_BYTES):
+            distinct, codes, bounds = coded_words(batch.column("text"))
+            get = classes.counts.get
+            seen = np.fromiter((get(w, -1) for w in distinct.to_pylist()), np.int64, len(distinct))
+            kind = classes.of(distinct)
+            # A word that is not in the broadcast table waits for the join.
+            waits = seen < 0
+            log_count = np.where(waits, 0.0, np.log10(np.maximum(seen, 0) + 0.5))
+            inside = np.where(kind < VOCAB, 0.0, log_count - log_within[kind])
+            context, target, ends = classes.chain(kind[codes], bounds)
+            n = np.diff(bounds)
+            owner = np.repeat(np.arange(len(n)), n)
+
+            def per_row(x, owner=owner, rows=len(n)):
+                return np.bincount(owner, x, minlength=rows)
+
+            lbl = np.add.reduceat(table[context, target].astype(np.float64), np.concatenate([[0], ends[:-1] + 1]))
+            late = waits[codes]
+            late_bounds = np.concatenate([[0], np.cumsum(per_row(late.astype(float)).astype(np.int64))])
+            yield pa.RecordBatch.from_arrays(
+                [
+                    batch.column("doc_id"),
+                    batch.column("held_out"),
+                    pa.array(n + 1),
+                    pa.array(per_row((seen > 0)[codes].astype(float)).astype(np.int64) + (trained > 0)),
+                    pa.array(per_row(log_count[codes]) + np.log10(trained + 0.5) - (n + 1) * base_low),
+                    pa.array(lbl + per_row(inside[codes])),
+                    pa.ListArray.from_arrays(pa.array(late_bounds.astype(np.int32)), distinct.take(pa.array(codes[late]))),
+                ],
+                ["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score", "late"],
+            )
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     first = rows.mapInArrow(

@@ -4,7 +4,9 @@ from __future__ import annotations
 
 import string
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -22,6 +24,36 @@ def words_of(text: Column) -> Column:
     return F.array_remove(F.split(F.coalesce(text, F.lit("")), BLANK), "")
 
 
+def split_words(text: pa.Array) -> tuple[pa.Array, np.ndarray]:
+    """``words_of(lower_ascii(text))`` inside a worker: all words, and where those of each row begin, with the end."""
+    trimmed = pc.ascii_trim_whitespace(pc.ascii_lower(text.cast(pa.string()).fill_null("")))
+    split = pc.ascii_split_whitespace(trimmed)
+    words, sizes = split.flatten(), np.diff(split.offsets.to_numpy().astype(np.int64))
+    void = pc.binary_length(trimmed).to_numpy(zero_copy_only=False) == 0  # one empty word each
+    if void.any():
+        sizes, words = np.where(void, 0, sizes), words.filter(pc.greater(pc.binary_length(words), 0))
+    return words, np.concatenate([[0], np.cumsum(sizes)])
+
+
+def stretches(batches, column: str, size: int):
+    """The rows of Arrow batches in batches of about ``size`` bytes of a text column, of one row at least."""
+    held, used = [], 0
+    for batch in batches:
+        ends = np.cumsum(pc.binary_length(batch.column(column)).fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64) + 16)
+        row, before = 0, 0
+        while row < batch.num_rows:
+            end = int(np.searchsorted(ends, before + size - used, "right"))
+            if end == batch.num_rows:
+                held.append(batch.slice(row))
+                used += int(ends[-1]) - before
+                break
+            end = max(end, row if held else row + 1)
+            yield pa.concat_batches([*held, batch.slice(row, end - row)])
+            held, used, row, before = [], 0, end, int(ends[end - 1]) if end else 0
+    if held:
+        yield pa.concat_batches(held)
+
+
 def id_share(doc_id: Column, parts: int) -> Column:
     """crc32 of the id as text, modulo ``parts``; null ids give 0."""
     return F.coalesce(F.crc32(doc_id.cast("string")) % parts, F.lit(0))

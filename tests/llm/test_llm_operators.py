@@ -8,10 +8,12 @@ import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
+from pyspark.sql import functions as F
 
-from pairsieve.llm import bpe, components, exact_dedup, html_extract, jaccard, lm, mixing, quality, queries, records, shards, simhash, toxicity
+from pairsieve.llm import bpe, components, exact_dedup, html_extract, jaccard, lm, mixing, quality, queries, records, shards, simhash, texts, toxicity
 
 BLANKS = re.compile(r"[^\x20\x09-\x0D]+")
 LOWER = str.maketrans(string.ascii_uppercase, string.ascii_lowercase)
@@ -429,6 +431,29 @@ def test_language_model_of_awkward_rows(awkward, empty):
     assert lm.scores(empty).count() == 0
 
 
+def test_workers_split_texts_as_spark_does(spark):
+    """Words of rows in stretches of any size equal the column expression's; op6 runs no split or explode in Spark."""
+    odd = ["", None, " ", "A  b", "\x0bÄ\x0c\r\nÉZ\t", "x\x1cy\x1d\x85z\xa0w\u2003v", "K\u212a \x00 \U0001f600q", "\x1f", *(f"w{k} " * k for k in range(40))]
+    frame = spark.createDataFrame(list(enumerate(odd)), "doc_id long, text string").coalesce(1)
+    want = [r.words for r in frame.orderBy("doc_id").select(texts.words_of(texts.lower_ascii(F.col("text"))).alias("words")).collect()]
+    batches = pa.table({"doc_id": range(len(odd)), "text": pa.array(odd, pa.string())}).to_batches(max_chunksize=7)
+    for size in (1, 100, 1 << 20):
+        got, seen = [], 0
+        for batch in texts.stretches(batches, "text", size):
+            words, bounds = texts.split_words(batch.column("text"))
+            got += [words.slice(x, y - x).to_pylist() for x, y in zip(bounds, bounds[1:])]
+            seen += 1
+        assert got == want and (seen == len(odd) if size == 1 else seen < len(odd))
+    assert "split" not in lm.text_rows(frame, "text", 5, 1)._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_language_model_of_bytes_that_are_no_text(spark):
+    rows = [(k, b"a \xff\xfe b" if k % 2 else "a \ufffd\ufffd b".encode()) for k in range(20)]
+    frame = spark.createDataFrame(rows, "doc_id long, raw binary").select("doc_id", F.col("raw").cast("string").alias("text"))
+    got = lm.scores(frame).collect()
+    assert {(r.n_tokens, r.n_known) for r in got} == {(4, 4)} and len({round(r.base_score, 9) for r in got}) == 1
+
+
 def test_class_probabilities_add_up():
     unigram = np.full(lm.CLASSES, 1 / lm.CLASSES)
     model = lm.LogBilinear.start(unigram)
