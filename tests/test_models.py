@@ -103,6 +103,25 @@ def plain_em(pairs, iters):
     return t
 
 
+@pytest.mark.parametrize("cells", [lexicon.CELLS, 3])
+def test_lexicon_scores_in_tasks_equal_the_join(spark, monkeypatch, cells):
+    """Blank and null sides, repeated and unknown words, null source word or not; stretches of any size."""
+    rows = [(1, "a b", "x y x"), (2, "a a c", "y q"), (3, "", "x"), (4, "a", ""), (5, None, "x"), (6, "  a   b ", " y "), (7, "z", "q q"), (8, "b", None)]
+    pairs = spark.createDataFrame(rows, "pair_id long, src string, tgt string")
+    table = spark.createDataFrame([("a", "x", 0.5), ("a", "y", 0.25), ("b", "y", 1.0), ("", "x", 0.1), ("x", "a", 0.3)], "f string, e string, t double")
+    monkeypatch.setattr(lexicon, "CELLS", cells)
+    for null in (True, False):
+        found = {r.pair_id: r.lp_lex_s2t for r in lexicon.score(pairs, table, null=null).collect()}
+        with monkeypatch.context() as m:
+            m.setattr(lexicon, "HELD_WORDS", 1)
+            joined = {r.pair_id: r.lp_lex_s2t for r in lexicon.score(pairs, table, null=null).collect()}
+        assert found.keys() == joined.keys() and {1, 2, 6, 7} <= found.keys()
+        for k, v in joined.items():
+            assert found[k] == v or found[k] == pytest.approx(v, abs=1e-12)
+    # The lexicon went to the tasks: no join of its words.
+    assert "Join" not in lexicon.score(pairs, table)._jdf.queryExecution().optimizedPlan().toString()
+
+
 def test_lexicon_equals_a_plain_version(spark):
     table, history = lexicon.train(pair_frame(spark), iters=4, trace=True)
     want = plain_em(PAIRS, 4)
