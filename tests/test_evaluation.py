@@ -67,6 +67,25 @@ def test_held_models_translate_as_joined_ones(spark, small, monotone):
     assert found[0] == found[1] and found[0]
 
 
+def test_models_of_large_selections_go_to_the_tasks(spark, monkeypatch):
+    """600,000 bigrams are held, and their counts are right whatever a task forgets between; more rows or words are joined."""
+    grams = spark.range(600_000).selectExpr("concat('w', id % 1000) AS h", "concat('w', id div 1000) AS w", "id % 7 + 1 AS c")
+    best = spark.createDataFrame([("a", "w1", -1.0), ("a", "w0", -1.0), ("b", "w2", -0.5)], "f string, e string, lt double")
+    held = decoder._held(best, grams).value
+    number = {w: k for k, w in enumerate(held.words)}
+    assert held.rows(number["a"], held.option_keys, held.option_logs) in ([("w0", -1.0), ("w1", -1.0)], [("w1", -1.0), ("w0", -1.0)])
+    monkeypatch.setattr(decoder, "MET_ROWS", 1500)
+    follow = decoder.Follow(held, number)
+    for h in (3, 5, 8, 3, 999, 3):
+        assert follow.get(f"w{h}", {}) == {f"w{k}": (1000 * k + h) % 7 + 1 for k in range(600)} and follow.used <= 1502
+        assert held.totals[f"w{h}"] == sum((1000 * k + h) % 7 + 1 for k in range(600))
+    assert follow.get("b", {}) == follow.get("unknown", {}) == {} and "b" not in held.totals
+    for name, bound in (("HELD_ROWS", 500_000), ("HELD_WORDS", 900)):
+        with monkeypatch.context() as m:
+            m.setattr(decoder, name, bound)
+            assert decoder._held(best, grams) is None
+
+
 def test_a_table_of_prefixes_trains_its_own_selections_alone(spark, small, monkeypatch):
     monkeypatch.setattr(systems, "_kept", {})
     trained, train = [], decoder.train
