@@ -2,6 +2,7 @@ import numpy as np
 import pytest
 
 from pairsieve.operators import neural_lm, neural_tm, nn
+from pairsieve.plans import systems
 
 
 def check_gradients(model, batch, names):
@@ -151,3 +152,54 @@ def test_inner_tensors_go_while_gradients_are_passed_on():
     tracemalloc.stop()
     assert leaf.grad == pytest.approx(np.full((250, 1000), 1.01**20)) and inner.grad is None
     assert peak - before < 20e6  # with all inner gradients over 40 MB
+
+
+def test_training_reads_every_row(spark, tmp_path, monkeypatch):
+    """A round packs each row of the corpus, also of one that is larger than the steps of all shards."""
+    seen = str(tmp_path / "seen")
+    rows = spark.range(1003).selectExpr("array(cast(id as string)) AS t")
+
+    def pack(picked):
+        with open(seen, "a") as out:
+            out.write("".join(f"{r[0][0]}\n" for r in picked))
+        return len(picked)
+
+    def loss(p, batch, random=None):
+        return p["w"] * np.float32(batch), batch
+
+    for most in (1, 3):
+        open(seen, "w").close()
+        monkeypatch.setattr(nn, "MOST_AVERAGES", most)
+        _, history = nn.fit(rows, {"w": np.ones((), np.float32)}, loss, pack, rounds=2, local_steps=4, batch=10)
+        found = open(seen).read().split()
+        assert len(history) == 2 and sorted(found, key=int) == [str(k // 2) for k in range(2006)]
+
+
+def test_gradients_of_long_rows_by_parts(monkeypatch):
+    model = neural_lm.NeuralLM(["a", "b", "c"], emb=5, hidden=4, layers=2, dropout=0.0)
+    rows = [(list("abcab"),), (list("ca"),), (list("bbc"),)]
+
+    def pack(picked):
+        return neural_lm.padded([[1, *neural_lm.numbers(r[0], model.place()), 2] for r in picked])
+
+    whole = nn.gradients(model.loss, model.params, pack(rows))
+    monkeypatch.setattr(nn, "PLACES", 7)
+    parts = nn.batch_gradients(model.loss, model.params, pack, rows)
+    assert parts[0] == pytest.approx(whole[0], rel=1e-5)
+    assert all(parts[1][k] == pytest.approx(g, abs=1e-5) for k, g in whole[1].items())
+
+
+def test_models_of_both_sides_read_every_pair(spark, tmp_path, monkeypatch):
+    """The models that rank pairs are trained on all pairs, also on more than one round of steps would draw."""
+    seen, whole = str(tmp_path / "seen"), neural_lm.padded
+
+    def padded(rows):
+        with open(seen, "a") as out:
+            out.write("".join(f"{r}\n" for r in rows))
+        return whole(rows)
+
+    monkeypatch.setattr(neural_lm, "padded", padded)
+    pairs = spark.range(3000).selectExpr("id AS pair_id", "concat('a', id div 60, ' b', id % 60) AS src", "concat('x', id div 60, ' y', id % 60, ' z') AS tgt")
+    systems.trained_lms(pairs)
+    found = open(seen).read().split("\n")
+    assert len({r for r in found if r.count(",") == 3}) == 3000 and len({r for r in found if r.count(",") == 4}) == 3000
