@@ -293,3 +293,22 @@ def test_texts_in_one_row_group_take_all_cores(spark, small):
     old = old.withColumn("n", views.tx.n_tokens(old.text))
     now = views.sentences(spark, small)
     assert now.exceptAll(old).count() == 0 == old.exceptAll(now).count() and now.count() > 0
+
+
+def test_all_orders_take_one_shuffle(spark):
+    """w5_noise_ablation: every order had a shuffle of its own. Control characters do not part n-grams that end alike."""
+    lines = [*CORPUS, "a \1 b", "\0 a \1\1 b \0\1", "a b", "\1\2 b"]
+    counts = count_lm.counted(text_frame(spark, lines), n=4)
+    assert counts._jdf.queryExecution().executedPlan().toString().count("Exchange") <= 1
+    got = {(r.k, r.h, r.w): r.c for r in counts.collect()}
+    want = defaultdict(int)
+    for line in lines:
+        t = ["<s>", *line.split(" "), "</s>"]
+        for i in range(1, len(t)):
+            for k in range(1, min(4, i + 1) + 1):
+                want[(k, " ".join(t[i - k + 1 : i]), t[i])] += 1
+    assert got == want
+    lm = count_lm.train(text_frame(spark, lines), n=4)
+    p = plain_kn(lines, 4, {3: 1})
+    for r in lm.ngrams.collect():
+        assert r.p == pytest.approx(p((*(r.h.split(" ") if r.k > 1 else ()), r.w)), abs=1e-9)
