@@ -203,3 +203,16 @@ def test_models_of_both_sides_read_every_pair(spark, tmp_path, monkeypatch):
     systems.trained_lms(pairs)
     found = open(seen).read().split("\n")
     assert len({r for r in found if r.count(",") == 3}) == 3000 and len({r for r in found if r.count(",") == 4}) == 3000
+
+
+def test_output_layer_by_chunks_equals_the_whole(monkeypatch):
+    monkeypatch.setattr(nn, "CHUNK", 3)
+    random = np.random.default_rng(5)
+    x, w, b, target = random.normal(size=(8, 4)), random.normal(size=(4, 6)), random.normal(size=6), random.integers(0, 6, 8)
+    one, two = ([nn.Tensor(v) for v in (x, w, b)] for _ in range(2))
+    whole = (one[0] @ one[1] + one[2]).cross_entropy(target, np.ones(8))
+    parts = nn.output_loss(*two, target)
+    assert parts.value == pytest.approx(whole.value)
+    whole.backward()
+    parts.backward()
+    assert all(t.grad == pytest.approx(s.grad) for s, t in zip(one, two))
